@@ -213,21 +213,23 @@ def near_duplicates(docs: DataFrame, link_at: int = LINK_AT) -> DataFrame:
 
 
 #: Leaders of a bucket in a round: GROWTH to the power of the round.
-GROWTH = 8
+GROWTH = 16
 
 
 def _links(docs: DataFrame, classes: DataFrame, scratch: Scratch, link_at: int) -> DataFrame:
-    """Confirmed links (a, b) between class representatives."""
-    spark = docs.sparkSession
+    """Confirmed links (a, b) between class representatives.
+
+    The first round makes narrow pairs, at most one for each member of a bucket. Later rounds confirm inside the join on the bucket, in the
+    first bucket that a pair shares, so only links come out of it, however many members a group has."""
     entries = classes.select(F.explode("bands").alias("bucket"), "id", "n")
     shared = entries.groupBy("bucket").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo < hi").select("bucket")
     members = scratch.save(entries.join(shared, "bucket", "left_semi"), "members-0")
     # texts of those that meet others, one for each class
     reps = members.select("id").distinct().join(classes.select("id", "rep"), "id").select(F.col("rep").alias("doc_id")).distinct()
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").join(reps, "doc_id", "left_semi").select("text")
-    sets = scratch.save(shingle_sets(texts).dropDuplicates(["id"]), "sets")
-    empty = spark.createDataFrame([], "a binary, b binary")
-    links, tested, labels = empty, empty, None
+    sets = shingle_sets(texts).dropDuplicates(["id"]).join(classes.select("id", "bands"), "id")
+    sets = scratch.save(sets, "sets")
+    links = labels = None
     for k in range(64):
         if members.isEmpty():
             break
@@ -239,21 +241,26 @@ def _links(docs: DataFrame, classes: DataFrame, scratch: Scratch, link_at: int)
         salt = F.pmod(F.xxhash64("id"), F.lit(GROWTH**k))
         leaders = at.groupBy("bucket", salt.alias("salt")).agg(F.min(F.struct("id", "n", "label")).alias("lead"))
         leaders = scratch.save(leaders.select("bucket", F.col("lead.id").alias("lead"), F.col("lead.n").alias("lead_n"), F.col("lead.label").alias("lead_label")), f"leaders-{k}")
-        pairs = at.join(leaders, "bucket").filter((F.col("label") != F.col("lead_label")) & (100 * F.least("n", "lead_n") >= link_at * F.greatest("n", "lead_n")))
-        pairs = pairs.select(F.least("id", "lead").alias("a"), F.greatest("id", "lead").alias("b")).distinct()
-        if k:
-            pairs = pairs.join(tested, ["a", "b"], "left_anti")
-        pairs = scratch.save(pairs, f"pairs-{k}")
-        tested = pairs if not k else tested.union(pairs)
-        sa, sb = sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa")), sets.select(F.col("id").alias("b"), F.col("shingles").alias("sb"))
-        both = F.size(F.array_intersect("sa", "sb"))
-        confirmed = pairs.join(sa, "a").join(sb, "b").filter(100 * both >= link_at * (F.size("sa") + F.size("sb") - both)).select("a", "b")
-        confirmed = scratch.save(confirmed, f"links-{k}")
-        links = confirmed if not k else links.union(confirmed)
+        may = (F.col("label") != F.col("lead_label")) & (100 * F.least("n", "lead_n") >= link_at * F.greatest("n", "lead_n"))
+        both = F.size(F.array_intersect("lead_set", "shingles"))
+        linked = 100 * both >= link_at * (F.col("n") + F.col("lead_n") - both)
+        if not k:
+            pairs = at.join(leaders, "bucket").filter(may).select(F.least("id", "lead").alias("a"), F.greatest("id", "lead").alias("b")).distinct()
+            left, right = sets.select(F.col("id").alias("a"), F.col("shingles").alias("lead_set")), sets.select(F.col("id").alias("b"), "shingles")
+            rows = pairs.join(left, "a").join(right, "b").withColumn("n", F.size("shingles")).withColumn("lead_n", F.size("lead_set")).filter(linked)
+        else:
+            wide = at.join(sets, "id").select("bucket", "id", "n", "label", "shingles", "bands")
+            heads = leaders.join(sets, leaders["lead"] == sets["id"]).select(F.col("bucket").alias("at"), "lead", "lead_n", "lead_label", F.col("shingles").alias("lead_set"), F.col("bands").alias("lead_bands"))
+            first = F.element_at("bands", F.array_position(F.zip_with("bands", "lead_bands", lambda x, y: x == y), True).cast("int"))
+            # a pair of two leaders is met from either side: one is enough
+            rows = wide.join(heads, (F.col("bucket") == F.col("at")) & may & (first == F.col("bucket")) & linked)
+            rows = rows.select(F.least("id", "lead").alias("a"), F.greatest("id", "lead").alias("b")).distinct()
+        confirmed = scratch.save(rows.select("a", "b"), f"links-{k}")
+        links = confirmed if links is None else links.union(confirmed)
         members = scratch.save(at.join(leaders.select("bucket", F.col("lead").alias("id")), ["bucket", "id"], "left_anti").select("bucket", "id", "n"), f"members-{k + 1}")
-        scratch.drop(f"at-{k}", f"members-{k}", f"leaders-{k}")
+        scratch.drop(f"at-{k}", f"members-{k}", f"leaders-{k}", f"open-{k}")
         labels = _relabel(labels, confirmed, scratch, k)
-    return links
+    return docs.sparkSession.createDataFrame([], "a binary, b binary") if links is None else links
 
 
 def _relabel(labels: DataFrame | None, confirmed: DataFrame, scratch: Scratch, k: int) -> DataFrame:
