@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from ..operators import docfreq, querygen, scoring, signature, stats
 from ..sources import tables
+from .lineage import cut
 from .params import BASELINE, DEFAULT_LAYOUT, SearchParams, SignatureLayout
 
 TABLES = ("corpus", "slices", "code", "edges", "chars", "pairs", "coll")
@@ -29,15 +30,14 @@ class Index:
     layout: SignatureLayout = DEFAULT_LAYOUT
 
     @staticmethod
-    def build(docs: DataFrame, layout: SignatureLayout = DEFAULT_LAYOUT, persist: bool = True) -> Index:
-        """Registers a collection: nothing is segmented. Large collections are saved and loaded rather than persisted."""
-        keep = (lambda df: df.persist()) if persist else (lambda df: df)
+    def build(docs: DataFrame, layout: SignatureLayout = DEFAULT_LAYOUT) -> Index:
+        """Registers a collection: nothing is segmented. The tables are written once; `save` gives them a place and layout of their own."""
         docs = tables.dealt(docs)
-        corpus = keep(tables.corpus(docs))
+        corpus = cut(tables.corpus(docs))
         features = signature.doc_features(corpus, layout)
-        code = keep(signature.code_table(features, layout))
-        rows = keep(signature.slices(signature.doc_bits(features, code)))
-        return Index(corpus, rows, code, keep(stats.edge_stats(tables.spaced_words(docs))), keep(stats.char_counts(corpus)), keep(stats.pair_counts(corpus)), keep(stats.collection_stats(corpus)), layout)
+        code = cut(signature.code_table(features, layout))
+        rows = cut(signature.slices(signature.doc_bits(features, code)))
+        return Index(corpus, rows, code, cut(stats.edge_stats(tables.spaced_words(docs))), cut(stats.char_counts(corpus)), cut(stats.pair_counts(corpus)), cut(stats.collection_stats(corpus)), layout)
 
     def save(self, path: str, files: int = 64) -> None:
         """Tables under a path. Slices lie by bucket, sorted by bit, so a probe reads the row groups of its bits; the corpus lies by ord,
@@ -57,10 +57,6 @@ class Index:
         layout = SignatureLayout(**json.loads(spark.read.json(f"{path}/layout").first()["layout"]))
         return Index(*[spark.read.parquet(f"{path}/{name}") for name in TABLES], layout)
 
-    def unpersist(self) -> None:
-        for name in TABLES:
-            getattr(self, name).unpersist()
-
     def estimates(self, terms: DataFrame, p: SearchParams) -> DataFrame:
         """Document frequencies without touching the slices."""
         ln = docfreq.occurrence_probability(terms, stats.char_probs(self.chars), stats.char_given_prev(self.pairs), stats.class_probs(self.chars), stats.char_in_class(self.chars), stats.class_transitions(self.pairs), p.df_form)
@@ -81,33 +77,32 @@ class SearchResult:
 def weigh_terms(index: Index, terms: DataFrame, p: SearchParams) -> tuple[DataFrame, DataFrame]:
     """Weighted terms with `selected`, and hits (term, ord) of those that are. Estimates pick the terms; then the signature file is
     probed for these alone, and its counts replace their estimates (policy hybrid)."""
-    terms = terms.persist()
     all_selected = p.beta == 1.0 and p.beta_mode != "printed"
     if all_selected and p.df_policy != "estimate":
         wanted = signature.term_bits(terms, index.code, index.layout)
-        hits = signature.probe(index.slices, wanted).persist()
-        return scoring.weighted(terms, docfreq.df_signature(hits), index.coll, p.kq).withColumn("selected", F.lit(True)).persist(), hits
+        hits = cut(signature.probe(index.slices, wanted))
+        return cut(scoring.weighted(terms, docfreq.df_signature(hits), index.coll, p.kq).withColumn("selected", F.lit(True))), hits
     guess = scoring.weighted(terms, index.estimates(terms, p), index.coll, p.kq)
-    chosen = scoring.select_terms(guess, p).persist()
+    chosen = cut(scoring.select_terms(guess, p))
     wanted = signature.term_bits(chosen.filter("selected").select("term"), index.code, index.layout)
-    hits = signature.probe(index.slices, wanted).persist()
+    hits = cut(signature.probe(index.slices, wanted))
     if p.df_policy == "estimate":
         return chosen, hits
     counted = docfreq.df_signature(hits).select("term", F.col("df").cast("double").alias("seen"))
     known = chosen.join(F.broadcast(counted), "term", "left").filter("not selected or seen is not null")
     rows = known.select("query_id", "term", "qf", F.when(F.col("selected"), F.col("seen")).otherwise(F.col("df")).alias("df"), "selected")
     rows = rows.crossJoin(F.broadcast(index.coll.select("n_docs"))).withColumn("idf", scoring.idf(F.col("df"), F.col("n_docs")))
-    return rows.select("query_id", "term", "qf", "df", "idf", (F.col("idf") * scoring.query_weight(F.col("qf"), p.kq)).alias("w"), "selected").persist(), hits
+    return cut(rows.select("query_id", "term", "qf", "df", "idf", (F.col("idf") * scoring.query_weight(F.col("qf"), p.kq)).alias("w"), "selected")), hits
 
 
 def search(requests: DataFrame, index: Index, p: SearchParams = BASELINE, terms: DataFrame | None = None) -> SearchResult:
     """Ranks documents for a set of requests (query_id, request), or for terms (query_id, term, qf) made elsewhere."""
-    terms = querygen.query_terms(requests, index.edges, p.threshold) if terms is None else terms
+    terms = cut(querygen.query_terms(requests, index.edges, p.threshold)) if terms is None else terms
     weights, hits = weigh_terms(index, terms, p)
-    cands = scoring.prerank(scoring.upper_bounds(hits, weights, p)).persist()
-    opened = evaluate(index, cands, weights, p).persist()
+    cands = cut(scoring.prerank(scoring.upper_bounds(hits, weights, p)))
+    opened = cut(evaluate(index, cands, weights, p))
     all_ = cands.join(opened.select("query_id", "ord", "rel"), ["query_id", "ord"], "left")
-    stop = scoring.stop_step(all_, p).persist()
+    stop = cut(scoring.stop_step(all_, p))
     answer = opened.join(F.broadcast(stop), "query_id").filter("pos <= l_star")
     per_query = weights.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_terms"), F.count_if("selected").alias("n_selected"))
     counted = cands.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_candidates"))
@@ -126,7 +121,7 @@ def evaluate(index: Index, cands: DataFrame, weights: DataFrame, p: SearchParams
         return open_(cands) if p.k else open_(cands.filter("pos <= 0"))
     first = max(p.growth * p.k, 1)
     if p.strategy == "two_shot":
-        head = open_(cands.filter(F.col("pos") <= first)).persist()
+        head = cut(open_(cands.filter(F.col("pos") <= first)))
         place = F.row_number().over(scoring.Window.partitionBy("query_id").orderBy(F.desc("rel"), "ord"))
         kth = head.withColumn("nth", place).filter(F.col("nth") == p.k).select("query_id", F.col("rel").alias("theta"))
         tail = cands.filter(F.col("pos") > first).join(F.broadcast(kth), "query_id", "left")
@@ -135,7 +130,7 @@ def evaluate(index: Index, cands: DataFrame, weights: DataFrame, p: SearchParams
         return head.unionByName(open_(tail.filter(F.col("theta").isNull() | still).drop("theta")))
     opened, low, high = None, 0, first
     while True:  # a ranking of n candidates takes log(n / first) rounds
-        step = open_(cands.filter((F.col("pos") > low) & (F.col("pos") <= high))).persist()
+        step = cut(open_(cands.filter((F.col("pos") > low) & (F.col("pos") <= high))))
         opened = step if opened is None else opened.unionByName(step)
         all_ = cands.join(opened.select("query_id", "ord", "rel"), ["query_id", "ord"], "left")
         if scoring.stop_step(all_, p).filter(F.col("l_star") > high).isEmpty():

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..operators import docfreq, querygen, scoring, signature, stats
 from ..sources import tables
+from .lineage import cut
 from .params import BASELINE, DEFAULT_LAYOUT, SearchParams, SignatureLayout
 from .search import Index, SearchResult, search, weigh_terms
 
@@ -27,9 +28,9 @@ class Workbench:
         self.spark, self.sf_dir, self._kept = spark, sf_dir, {}
 
     def kept(self, key, make) -> DataFrame:
-        """A small or often used table, persisted on first use; lost parts are made again from the inputs."""
+        """An often used table, written on first use."""
         if key not in self._kept:
-            self._kept[key] = make().persist()
+            self._kept[key] = cut(make())
         return self._kept[key]
 
     def table(self, name: str) -> DataFrame:
@@ -37,7 +38,9 @@ class Workbench:
 
     @property
     def docs(self) -> DataFrame:
-        return tables.dealt(self.table("documents"))
+        if "docs" not in self._kept:
+            self._kept["docs"] = tables.dealt(self.table("documents"))
+        return self._kept["docs"]
 
     @property
     def benchmark(self) -> DataFrame:

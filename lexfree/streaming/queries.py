@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 from ..functions.chars import char_array, char_class, run_on
 from ..operators import signature, stats
+from ..plans.lineage import shared_root
 from ..plans.params import DEFAULT_LAYOUT
 from ..sources import tables
 
@@ -33,8 +34,7 @@ def stream_of(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def checkpoint_path(spark: SparkSession, name: str) -> str:
-    root = spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints/lexfree"
-    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex[:12]}"
+    return f"{shared_root(spark)}/{name}-{uuid.uuid4().hex[:12]}"
 
 
 def drained(df: DataFrame, mode: str = "complete") -> DataFrame:
