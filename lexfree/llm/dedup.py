@@ -219,16 +219,15 @@ GROWTH = 16
 def _links(docs: DataFrame, classes: DataFrame, scratch: Scratch, link_at: int) -> DataFrame:
     """Confirmed links (a, b) between class representatives.
 
-    The first round makes narrow pairs, at most one for each member of a bucket. Later rounds confirm inside the join on the bucket, in the
-    first bucket that a pair shares, so only links come out of it, however many members a group has."""
+    The first round makes narrow pairs, at most one for each member of a bucket. Later rounds confirm whole cells of members and leaders at
+    once, so only links come out, however many members a group has."""
     entries = classes.select(F.explode("bands").alias("bucket"), "id", "n")
     shared = entries.groupBy("bucket").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo < hi").select("bucket")
     members = scratch.save(entries.join(shared, "bucket", "left_semi"), "members-0")
     # texts of those that meet others, one for each class
     reps = members.select("id").distinct().join(classes.select("id", "rep"), "id").select(F.col("rep").alias("doc_id")).distinct()
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").join(reps, "doc_id", "left_semi").select("text")
-    sets = shingle_sets(texts).dropDuplicates(["id"]).join(classes.select("id", "bands"), "id")
-    sets = scratch.save(sets, "sets")
+    sets = scratch.save(shingle_sets(texts).dropDuplicates(["id"]), "sets")
     links = labels = None
     for k in range(64):
         if members.isEmpty():
@@ -249,12 +248,7 @@ def _links(docs: DataFrame, classes: DataFrame, scratch: Scratch, link_at: int)
             left, right = sets.select(F.col("id").alias("a"), F.col("shingles").alias("lead_set")), sets.select(F.col("id").alias("b"), "shingles")
             rows = pairs.join(left, "a").join(right, "b").withColumn("n", F.size("shingles")).withColumn("lead_n", F.size("lead_set")).filter(linked)
         else:
-            wide = at.join(sets, "id").select("bucket", "id", "n", "label", "shingles", "bands")
-            heads = leaders.join(sets, leaders["lead"] == sets["id"]).select(F.col("bucket").alias("at"), "lead", "lead_n", "lead_label", F.col("shingles").alias("lead_set"), F.col("bands").alias("lead_bands"))
-            first = F.element_at("bands", F.array_position(F.zip_with("bands", "lead_bands", lambda x, y: x == y), True).cast("int"))
-            # a pair of two leaders is met from either side: one is enough
-            rows = wide.join(heads, (F.col("bucket") == F.col("at")) & may & (first == F.col("bucket")) & linked)
-            rows = rows.select(F.least("id", "lead").alias("a"), F.greatest("id", "lead").alias("b")).distinct()
+            rows = _confirm_in_cells(at, leaders, sets, scratch, link_at, k)
         confirmed = scratch.save(rows.select("a", "b"), f"links-{k}")
         links = confirmed if links is None else links.union(confirmed)
         members = scratch.save(at.join(leaders.select("bucket", F.col("lead").alias("id")), ["bucket", "id"], "left_anti").select("bucket", "id", "n"), f"members-{k + 1}")
@@ -263,6 +257,59 @@ def _links(docs: DataFrame, classes: DataFrame, scratch: Scratch, link_at: int)
     return docs.sparkSession.createDataFrame([], "a binary, b binary") if links is None else links
 
 
+#: Members, and leaders, of one bucket in a cell; rows of small buckets that share one.
+CELL, HEADS, ROWS_A_CELL = 1024, 512, 2048
+
+
+def _confirm_in_cells(at: DataFrame, leaders: DataFrame, sets: DataFrame, scratch: Scratch, link_at: int, k: int) -> DataFrame:
+    """Links (a, b) between members and leaders of a bucket that are of different components.
+
+    A large bucket is cut into cells of about CELL members and HEADS leaders; small buckets share cells. So a task holds a bounded
+    number of sets at a time, and counts of shared shingles come from one pass over the members' sets for each leader."""
+    sizes = at.groupBy("bucket").agg(F.count(F.lit(1)).alias("m")).join(leaders.groupBy("bucket").agg(F.count(F.lit(1)).alias("h")), "bucket")
+    small = max(1, at.count() // ROWS_A_CELL)
+    cell = F.when(F.col("m") <= CELL, F.pmod(F.xxhash64("bucket"), F.lit(small))).otherwise(F.col("bucket"))
+    ceil = lambda c, n: F.ceil(F.col(c) / n).cast("int")
+    sizes = scratch.save(sizes.select("bucket", cell.alias("cell"), ceil("m", CELL).alias("m_parts"), ceil("h", HEADS).alias("h_parts")), f"sizes-{k}")
+    parts = lambda c: F.explode(F.sequence(F.lit(0), F.col(c) - 1))
+    part = lambda c, n: F.pmod(F.xxhash64(c, F.lit(7)), F.col(n)).cast("int")
+    members = at.join(sizes, "bucket").select("bucket", "id", "label", "cell", part("id", "m_parts").alias("mp"), parts("h_parts").alias("hp")).join(sets, "id")
+    heads = leaders.join(sizes, "bucket").select("bucket", F.col("lead").alias("id"), F.col("lead_label").alias("label"), "cell", parts("m_parts").alias("mp"), part("lead", "h_parts").alias("hp")).join(sets, "id")
+    heads = heads.select(*[F.col(c).alias(f"h_{c}") for c in heads.columns])  # names of their own: both sides come from the same tables
+
+    def confirm(m, h):
+        import pandas as pd
+
+        out: list[tuple[bytes, bytes]] = []
+        h = h.rename(columns=lambda c: c.removeprefix("h_"))
+        known, _ = pd.factorize(pd.concat([m["label"], h["label"]]))
+        m_label, h_label = known[: len(m)], known[len(m) :]
+        in_bucket = m.groupby("bucket").indices
+        for bucket, chosen in h.groupby("bucket").indices.items():
+            rows = in_bucket.get(bucket)
+            if rows is None:
+                continue
+            own = [m["shingles"].iat[i] for i in rows]
+            n = np.array([len(x) for x in own])
+            vocabulary, place = np.unique(np.concatenate(own), return_inverse=True)
+            starts = np.concatenate([[0], np.cumsum(n)[:-1]])
+            for j in chosen:
+                other = m_label[rows] != h_label[j]
+                if not other.any():
+                    continue
+                lead = h["shingles"].iat[j]
+                spots = np.minimum(np.searchsorted(vocabulary, lead), len(vocabulary) - 1)
+                mark = np.zeros(len(vocabulary), np.int32)
+                mark[spots[vocabulary[spots] == lead]] = 1
+                both = np.add.reduceat(mark[place], starts)
+                for i in rows[other & (100 * both >= link_at * (n + len(lead) - both))]:
+                    out.append(tuple(sorted((m["id"].iat[i], h["id"].iat[j]))))
+        return pd.DataFrame(sorted(set(out)), columns=["a", "b"])
+
+    keys = ["cell", "mp", "hp"]
+    return members.groupBy(*keys).cogroup(heads.groupBy(*[f"h_{c}" for c in keys])).applyInPandas(confirm, "a binary, b binary").distinct()
+
+
 def _relabel(labels: DataFrame | None, confirmed: DataFrame, scratch: Scratch, k: int) -> DataFrame:
     """Labels of nodes after new links: equal labels are surely of one component; the other way round need not hold, which costs
     comparisons but no link."""
