@@ -61,7 +61,7 @@ def _(s: SparkSession, d: str) -> DataFrame:
 
 @_op("interval_events", "SELECT a.event_type, count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR GROUP BY a.event_type")
 def _(s: SparkSession, d: str) -> DataFrame:
-    rows = read(s, d, "events").select("user_id", "event_type", F.unix_micros("ts").alias("us"))
+    rows = read(s, d, "events").select("user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
     return banded(rows, rows.drop("event_type"), "us", 3_600_000_000, ["user_id"]).filter("r_us > us").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
 
 

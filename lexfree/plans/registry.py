@@ -397,6 +397,8 @@ for _name, (_f, _sql) in {**RELATIONAL, **STREAMING}.items():
     query(_name, _sql)(lambda b, f=_f: f(b.spark, b.sf_dir))
 
 
+_SQL["stream_registration"] = _SQL["slice_counts"]  # hash placement: batches and a rebuild give the same slices
+
 # ---- the driver's view ----
 
 
