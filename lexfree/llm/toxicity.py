@@ -16,6 +16,8 @@ from .common import Scratch, held_out, slices, spread
 #: Labelled rows that the grammar is learned from, at most (about; drawn by a hash of the id), of either kind.
 FIT_ROWS = 6_000
 SHORTEST, LONGEST = 4, 10
+#: A mark is taken up if chance would favour it so with probability exp(-UNLIKELY), and this share of its documents is of label 1.
+UNLIKELY, PUREST = 16.0, 0.7
 
 # Closed word classes of English, French, German and Spanish.
 TARGETS = frozenset("you your yours yourself u he she they them his her their tu te toi ton ta tes vous votre vos il elle ils du dich dir dein deine ihr euch er sie ihn usted ustedes tú ti tus su él ella ellos".split())
@@ -126,7 +128,7 @@ def _sample(docs: DataFrame, labels: DataFrame, label: str, fit_rows: int, scrat
 def learn(docs: DataFrame, labels: DataFrame, label: str = "toxic", fit_rows: int = FIT_ROWS) -> Grammar:
     """The grammar's words and weights, from labels (doc_id, label) of docs that are not held out.
 
-    A word beginning (or whole word) is taken up where documents that hold it are nearly all of label 1 and too many for chance;
+    A word beginning (or whole word) is taken up where documents that hold it are mostly of label 1 and too many of them for chance;
     its weight is the logarithm of the odds, in [0.5, 3]. The clauses' weights become a probability by a logistic regression on the
     same sample. Counts are summed over the partitions, and only beginnings that may be taken up reach the driver."""
     scratch = Scratch(docs.sparkSession, "toxicity")
@@ -151,10 +153,13 @@ def learn(docs: DataFrame, labels: DataFrame, label: str = "toxic", fit_rows: in
         yield pd.DataFrame([(k, a, c) for k, (a, c) in seen.items()], columns=["mark", "clean", "toxic"])
 
     sums = sample.select("text", "y").mapInPandas(count, "mark string, clean bigint, toxic bigint").groupBy("mark").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
-    least = max(4, math.ceil(0.004 * n[1]))
     odds = F.log((F.col("toxic") + 0.5) / (n[1] + 1)) - F.log((F.col("clean") + 0.5) / (n[0] + 1))
-    # rows of the sample bound these: each takes `least` documents of label 1
-    good = sums.filter((F.col("toxic") >= least) & (odds > 2.2) & (F.col("toxic") >= 4 * F.col("clean") * n[1] / n[0])).withColumn("odds", odds).collect()
+    # how much the documents that hold a mark favour label 1, against drawing their labels by chance, in natural logs of the probability
+    p, both = n[1] / (n[0] + n[1]), F.col("toxic") + F.col("clean")
+    share = F.col("toxic") / both
+    gain = F.col("toxic") * F.log(share / p) + F.when(F.col("clean") > 0, F.col("clean") * F.log((1 - share) / (1 - p))).otherwise(0.0)
+    # few marks pass: there are some millions of them, of which chance takes up none
+    good = sums.filter((F.col("toxic") >= 4) & (share > max(PUREST, p)) & (odds > 2.0) & (gain > UNLIKELY)).withColumn("odds", odds).collect()
     stems: dict[str, float] = {}
     for r in sorted((r for r in good if r["mark"].endswith("*")), key=lambda r: len(r["mark"])):
         stem = r["mark"][:-1]
