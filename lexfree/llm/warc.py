@@ -51,7 +51,8 @@ def record(page_id, url, payload: bytes, digest: str, record_type: str, refers_t
     block = http + (payload if record_type == "response" else b"")
     name = lambda x: "none" if x is None else str(x)
     head = ["WARC/1.1", f"WARC-Type: {record_type}", f"WARC-Record-ID: <urn:page:{name(page_id)}>", "WARC-Date: 2000-01-01T00:00:00Z"]
-    head += [f"WARC-Target-URI: {_clean(url)}"] * (url is not None)
+    if isinstance(url, str):
+        head.append(f"WARC-Target-URI: {_clean(url)}")
     head += [f"WARC-Refers-To: <urn:page:{name(refers_to)}>", "WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"] * (record_type == "revisit")
     head += [f"WARC-Payload-Digest: sha256:{digest}", "Content-Type: application/http;msgtype=response", f"Content-Length: {len(block)}"]
     return "\r\n".join(head).encode() + b"\r\n\r\n" + block + b"\r\n\r\n"
@@ -213,7 +214,7 @@ def write_packages(pages: DataFrame, folder: str, scratch: Scratch, target_bytes
         size = 0
         for b in batches:
             for x in b.itertuples(index=False):
-                payload = b"" if x.html is None else x.html.encode("utf-8", "surrogatepass")
+                payload = b"" if not isinstance(x.html, str) else x.html.encode("utf-8", "surrogatepass")
                 held.append(record(None if pd.isna(x.page_id) else int(x.page_id), x.url, payload, x.payload_digest, x.record_type, None if pd.isna(x.refers_to) else int(x.refers_to)))
                 size += len(held[-1])
                 if size >= target_bytes:

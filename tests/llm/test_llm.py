@@ -115,7 +115,7 @@ def test_mixing_counts(spark, docs, odd, none):
         assert got[r["doc_id"]] == k
     assert mixing.replicate(none).isEmpty()
     rows = mixing.replicate(odd, {"a": 1.0, "b": 0.0}, total=10_000.0).collect()
-    assert rows and {r["source"] for r in rows} == {"a"} and all(0 <= r["copy_no"] < r["n_copies"] for r in rows)
+    assert 150 < len(rows) / 6 < 600 and {r["source"] for r in rows} == {"a"} and all(0 <= r["copy_no"] < r["n_copies"] for r in rows)
     keys = [r["shuffle_key"] for r in mixing.replicate(docs).select("shuffle_key").collect()]
     assert keys == sorted(keys)
 
