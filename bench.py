@@ -9,7 +9,7 @@ import time
 
 from pyspark.sql import SparkSession
 
-from lexfree.plans.params import BASELINE, COMBINED, RELAXED, SELECTED
+from lexfree.plans.params import BASELINE, COMBINED, RELAXED
 from lexfree.plans.workbench import workbench
 
 
@@ -32,12 +32,12 @@ def main() -> None:
     b = workbench(spark, sf_dir)
     timed("index_build", b.index)
     n = timed("query_terms", lambda: b.terms().select("query_id").distinct().count())
-    for name, p in (("search_topk", BASELINE), ("search_relaxed", RELAXED), ("search_selected", SELECTED), ("search_combined", COMBINED), ("search_k0", BASELINE.but(k=0))):
+    for name, p in (("search_combined", COMBINED), ("search_relaxed", RELAXED), ("search_topk", BASELINE)):
         result = timed(name, lambda p=p: (r := b.search(p), r.ranking.count())[0])
         row = result.counters.selectExpr("avg(n_terms) terms", "avg(n_candidates) candidates", "avg(l_star) l_star", "avg(n_opened) opened").first()
         counters[name] = {k: None if v is None else round(v, 2) for k, v in row.asDict().items()}
     m = re.search(r"sf([\d.]+)", sf_dir)
-    print(json.dumps({"metric": "batch of all benchmark requests, index and five searches", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": float(m[1]) if m else None, "requests": n, "counters": counters}))
+    print(json.dumps({"metric": "batch of all benchmark requests, index and three searches", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": float(m[1]) if m else None, "requests": n, "counters": counters}))
     spark.stop()
 
 
