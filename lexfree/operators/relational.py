@@ -20,6 +20,14 @@ def _op(name: str, sql: str | None = None):
     return add
 
 
+def _langs():
+    return Window.partitionBy("lang")
+
+
+def _users():
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
+
+
 def as_of(left: DataFrame, right: DataFrame, key: str, at: str, value: str) -> DataFrame:
     """left with the last value of right whose time is not after its own, by key: one sort of both sides together, no pairs."""
     rows = left.select(key, at, F.lit(1).alias("own"), F.struct(*left.columns).alias("row"), F.lit(None).cast(dict(right.dtypes)[value]).alias(value))
@@ -90,16 +98,14 @@ _op("pivot_lang_quality", "SELECT lang, count(*) FILTER (quality = 0) AS q0, cou
 _op("sketches_docs")(lambda s, d: read(s, d, "documents").groupBy("lang").agg(F.approx_count_distinct("source").alias("sources"), F.percentile_approx("n_chars", 0.5, 10000).alias("median")))
 _op("quantiles_docs", "SELECT lang, quantile_cont(n_chars, 0.5)::DOUBLE AS median FROM documents GROUP BY lang")(lambda s, d: read(s, d, "documents").groupBy("lang").agg(F.percentile("n_chars", 0.5).alias("median")))
 _op("win_rank_docs", "SELECT doc_id, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, ntile(4) OVER (PARTITION BY lang ORDER BY n_chars DESC, doc_id) AS quarter, round(percent_rank() OVER w, 9) AS pr FROM documents WINDOW w AS (PARTITION BY lang ORDER BY n_chars DESC)".replace("row_number() OVER w", "row_number() OVER (PARTITION BY lang ORDER BY n_chars DESC, doc_id)"))(
-    lambda s, d: read(s, d, "documents").select("doc_id", "lang", "n_chars").withColumns({"rn": F.row_number().over(_W.orderBy(F.desc("n_chars"), "doc_id")), "rk": F.rank().over(_W.orderBy(F.desc("n_chars"))), "dr": F.dense_rank().over(_W.orderBy(F.desc("n_chars"))), "quarter": F.ntile(4).over(_W.orderBy(F.desc("n_chars"), "doc_id")), "pr": F.round(F.percent_rank().over(_W.orderBy(F.desc("n_chars"))), 9)}).drop("lang", "n_chars"))
-_W = Window.partitionBy("lang")
+    lambda s, d: read(s, d, "documents").select("doc_id", "lang", "n_chars").withColumns({"rn": F.row_number().over(_langs().orderBy(F.desc("n_chars"), "doc_id")), "rk": F.rank().over(_langs().orderBy(F.desc("n_chars"))), "dr": F.dense_rank().over(_langs().orderBy(F.desc("n_chars"))), "quarter": F.ntile(4).over(_langs().orderBy(F.desc("n_chars"), "doc_id")), "pr": F.round(F.percent_rank().over(_langs().orderBy(F.desc("n_chars"))), 9)}).drop("lang", "n_chars"))
 _op("win_running", "SELECT o_orderkey, sum(1) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING)::BIGINT AS n_before, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderdate RANGE BETWEEN INTERVAL 30 DAY PRECEDING AND CURRENT ROW) AS last_month FROM orders")(
     lambda s, d: read(s, d, "orders").select("o_orderkey", F.sum(F.lit(1)).over(Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey").rowsBetween(Window.unboundedPreceding, 0)).alias("n_before"), F.count(F.lit(1)).over(Window.partitionBy("o_custkey").orderBy(F.unix_micros(F.col("o_orderdate").cast("timestamp"))).rangeBetween(-30 * 86_400_000_000, 0)).alias("last_month")))
 _op("win_lag", "SELECT event_id, lag(event_type) OVER w AS prev, lead(event_type) OVER w AS next, first_value(event_type) OVER w AS first FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")(
-    lambda s, d: read(s, d, "events").select("event_id", F.lag("event_type").over(_U).alias("prev"), F.lead("event_type").over(_U).alias("next"), F.first("event_type").over(_U).alias("first")))
-_U = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    lambda s, d: read(s, d, "events").select("event_id", F.lag("event_type").over(_users()).alias("prev"), F.lead("event_type").over(_users()).alias("next"), F.first("event_type").over(_users()).alias("first")))
 _op("topk_longest", "SELECT doc_id, n_chars FROM documents ORDER BY n_chars DESC, doc_id LIMIT 25")(lambda s, d: read(s, d, "documents").select("doc_id", "n_chars").orderBy(F.desc("n_chars"), "doc_id").limit(25))
 _op("topk_per_lang", "SELECT lang, doc_id, r FROM (SELECT lang, doc_id, row_number() OVER (PARTITION BY lang ORDER BY n_chars DESC, doc_id) AS r FROM documents) WHERE r <= 5")(
-    lambda s, d: read(s, d, "documents").withColumn("r", F.row_number().over(_W.orderBy(F.desc("n_chars"), "doc_id"))).filter("r <= 5").select("lang", "doc_id", "r"))
+    lambda s, d: read(s, d, "documents").withColumn("r", F.row_number().over(_langs().orderBy(F.desc("n_chars"), "doc_id"))).filter("r <= 5").select("lang", "doc_id", "r"))
 _op("page_offset", "SELECT doc_id FROM documents ORDER BY n_chars, doc_id LIMIT 10 OFFSET 30")(lambda s, d: read(s, d, "documents").orderBy("n_chars", "doc_id").offset(30).limit(10).select("doc_id"))
 
 
@@ -131,7 +137,7 @@ def _(s: SparkSession, d: str) -> DataFrame:
 
 _op("fn_json", "SELECT event_id, json_extract_string(props, '$.' || k) AS v FROM (SELECT event_id, props, list_sort(json_keys(props))[1] AS k FROM events)")(lambda s, d: read(s, d, "events").select("event_id", F.from_json("props", "map<string,string>").alias("m")).select("event_id", F.element_at("m", F.element_at(F.array_sort(F.map_keys("m")), 1)).alias("v")))
 _op("fn_struct", "SELECT lang, doc_id, n_chars FROM (SELECT lang, doc_id, n_chars, row_number() OVER (PARTITION BY lang ORDER BY n_chars DESC, doc_id) AS r FROM documents) WHERE r <= 2")(
-    lambda s, d: read(s, d, "documents").withColumn("r", F.row_number().over(_W.orderBy(F.desc("n_chars"), "doc_id"))).filter("r <= 2").groupBy("lang").agg(F.collect_list(F.struct("doc_id", "n_chars")).alias("rows")).select("lang", F.inline("rows")))
+    lambda s, d: read(s, d, "documents").withColumn("r", F.row_number().over(_langs().orderBy(F.desc("n_chars"), "doc_id"))).filter("r <= 2").groupBy("lang").agg(F.collect_list(F.struct("doc_id", "n_chars")).alias("rows")).select("lang", F.inline("rows")))
 _op("page_text", "SELECT page_id, trim(regexp_replace(regexp_replace(regexp_replace(coalesce(html, ''), '(?is)<script\\b.*?</script>|<style\\b.*?</style>|<!--.*?-->', ' ', 'g'), '<[^>]*>', ' ', 'g'), '\\s+', ' ', 'g')) AS body FROM pages")(lambda s, d: read(s, d, "pages").select("page_id", page_text().alias("body")))
 _op("dedup_exact", "SELECT min(doc_id) AS doc_id, count(*) AS n FROM documents GROUP BY md5(coalesce(text, ''))")(lambda s, d: read(s, d, "documents").groupBy(F.md5(text_of("text").cast("binary")).alias("h")).agg(F.min("doc_id").alias("doc_id"), F.count(F.lit(1)).alias("n")).drop("h"))
 

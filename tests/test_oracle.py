@@ -41,3 +41,12 @@ def test_query_equals_sql(spark, duck, name):
 def test_entry_and_registration(spark):
     assert entry.entry(spark).columns == ["query_id", "doc_id", "score", "rank"]
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_entry_module_needs_no_session():
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    code = "import __spark_entry__ as e; assert len(e.queries()) > 100 and e.oracle_sql()"
+    subprocess.run([sys.executable, "-c", code], cwd=Path(entry.__file__).parent, check=True)
