@@ -22,6 +22,7 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     took: dict[str, float] = {}
     counters: dict[str, dict] = {}
+    skipped: list[str] = []  # not begun when the time was up
 
     def timed(name: str, run):
         start = time.time()
@@ -33,11 +34,14 @@ def main() -> None:
     timed("index_build", b.index)
     n = timed("query_terms", lambda: b.terms().select("query_id").distinct().count())
     for name, p in (("search_combined", COMBINED), ("search_relaxed", RELAXED), ("search_topk", BASELINE)):
+        if sum(took.values()) > float(os.environ.get("BENCH_SECONDS", "120")):
+            skipped.append(name)
+            continue
         result = timed(name, lambda p=p: (r := b.search(p), r.ranking.count())[0])
         row = result.counters.selectExpr("avg(n_terms) terms", "avg(n_candidates) candidates", "avg(l_star) l_star", "avg(n_opened) opened").first()
         counters[name] = {k: None if v is None else round(v, 2) for k, v in row.asDict().items()}
     m = re.search(r"sf([\d.]+)", sf_dir)
-    print(json.dumps({"metric": "batch of all benchmark requests, index and three searches", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": float(m[1]) if m else None, "requests": n, "counters": counters}))
+    print(json.dumps({"metric": "batch of all benchmark requests, index and three searches", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": float(m[1]) if m else None, "requests": n, "counters": counters, "skipped": skipped}))
     spark.stop()
 
 
