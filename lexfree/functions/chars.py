@@ -43,9 +43,13 @@ def char_array(col: str | Column) -> Column:
 
 
 def gram_array(col: str | Column, n: int) -> Column:
-    """Overlapping n-grams in order; none in a shorter text."""
+    """Overlapping n-grams in order; none in a shorter text. Built from the characters by one pass for each place, since a substring by
+    position reads its text from the beginning, which costs the square of a text's length."""
     col = F.col(col) if isinstance(col, str) else col
-    grams = F.transform(F.sequence(F.lit(1), F.length(col) - (n - 1)), lambda i: F.substring(col, i, F.lit(n)))
+    chars, count = char_array(col), F.greatest(F.length(col) - (n - 1), F.lit(0))
+    grams = F.slice(chars, 1, count)
+    for k in range(2, n + 1):
+        grams = F.zip_with(grams, F.slice(chars, k, count), lambda a, b: F.concat(a, b))
     return F.when(F.length(col) >= n, grams).otherwise(F.array().cast("array<string>"))
 
 

@@ -89,3 +89,13 @@ def test_odd_requests(spark, bench):
 def test_length_correction_keeps_the_bound(bench):
     out = scoring.length_corrected(bench.evaluated(), bench.weights(), bench.corpus, bench.index().coll, 0.2)
     assert out.filter("rel > ub").isEmpty()
+
+
+def test_grams_equal_brute_force(spark):
+    from lexfree.functions.chars import gram_array
+
+    texts = ["", "a", "ab", "abc", "平和維持", "a😀b😀", "é" * 5, "xy" * 3000, None]
+    rows = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "id int, t string")
+    for n in (1, 2, 3):
+        got = {r.id: r.g for r in rows.select("id", gram_array("t", n).alias("g")).collect()}
+        assert got == {i: [t[k : k + n] for k in range(len(t) - n + 1)] if t else [] for i, t in enumerate(texts)}
