@@ -14,6 +14,8 @@ from lexfree.llm.common import Scratch, shared_root, table
 from lexfree.llm.queries import default_tokenizer
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
+#: Per cent of similarity, on shingles of five words, from which the near-dedup stage links documents; op5_near_dedup has its own 85.
+LINK_AT = 80
 
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -22,8 +24,8 @@ def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def without_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates, that with the smallest id; rows without an id stay."""
-    gone = Scratch(spark, "duplicates").save(dedup.near_duplicates(docs).filter("not kept").select("doc_id").distinct(), "gone")
+    """One document of each group of near duplicates (LINK_AT), that with the smallest id; rows without an id stay."""
+    gone = Scratch(spark, "duplicates").save(dedup.near_duplicates(docs, link_at=LINK_AT).filter("not kept").select("doc_id").distinct(), "gone")
     return docs.join(gone, "doc_id", "left_anti").select(*COLUMNS)
 
 

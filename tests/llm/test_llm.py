@@ -353,3 +353,15 @@ def test_pipeline_runs(spark, docs):
     rows = corpus_pipeline.run(spark, SMALL).collect()
     check_packing(rows, [[0] * r["length"] for r in rows])
     assert {r["doc_id"] for r in rows} <= {r["doc_id"] for r in docs.collect()}
+
+
+def test_pipeline_links_near_copies_from_80_per_cent(spark):
+    import corpus_pipeline
+
+    rows = []
+    for i, changed in enumerate((10, 11, 12)):  # of 100 shingles: similarity 90/110, 89/111 and 88/112
+        words = [f"d{i}w{k}" for k in range(104)]
+        rows += [(2 * i, " ".join(words)), (2 * i + 1, " ".join(words[:-changed] + [f"x{i}y{k}" for k in range(changed)]))]
+    docs = spark.createDataFrame([(i, t, "en", "a", len(t)) for i, t in rows], "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    assert sorted(r["doc_id"] for r in corpus_pipeline.without_near_duplicates(spark, docs, SMALL).collect()) == [0, 2, 4, 5]
+    assert dedup.near_duplicates(docs.select("doc_id", "text")).filter("not kept").isEmpty()  # op5 stays at 85
