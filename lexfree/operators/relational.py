@@ -4,10 +4,11 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..sources.tables import page_text, read, text_of, words_of
+from ..sources.tables import dealt, page_text, read, text_of, words_of
 
 RELATIONAL: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str | None]] = {}
 
@@ -168,3 +169,60 @@ def _(s: SparkSession, d: str) -> DataFrame:
     scored = rows.crossJoin(F.broadcast(q)).select("vec_id", F.round(dot.cast("double"), 6).alias("score"))
     top = scored.orderBy(F.desc("score"), "vec_id").limit(20)
     return top.withColumn("rank", F.row_number().over(Window.orderBy(F.desc("score"), "vec_id")))
+
+
+#: Vectors of rows, and of queries, in a block.
+ROW_BLOCK, QUERY_BLOCK = 4096, 512
+
+
+def vector_blocks(vectors: DataFrame, size: int) -> DataFrame:
+    """dims, ids and x (all components in one list, each vector of length 1) of at most size vectors of one dimension count."""
+    import pandas as pd
+
+    def pack(batches):
+        for batch in batches:
+            for dims, rows in batch.groupby(batch["embedding"].map(len)):
+                for k in range(0, len(rows), size):
+                    part = rows.iloc[k : k + size]
+                    x = np.stack([np.asarray(v, np.float64) for v in part["embedding"]])
+                    x = x / np.abs(x).max(axis=1, keepdims=True)
+                    x = x / np.sqrt((x * x).sum(axis=1, keepdims=True))
+                    yield pd.DataFrame({"dims": [dims], "ids": [part["vec_id"].to_numpy()], "x": [x.reshape(-1)]})
+
+    return vectors.mapInPandas(pack, "dims int, ids array<bigint>, x array<double>")
+
+
+def cosine_topk(vectors: DataFrame, k: int = 20, every: int = 20) -> DataFrame:
+    """query_id, vec_id, score, rank: for each row whose vec_id is divisible by every, the k rows nearest by cosine among all rows, its own too.
+
+    Each block of queries meets each block of rows and sends on k rows a query; ties go to the smaller vec_id. Rows with a null id, without a
+    vector, or with null, non-finite or only zero components take no part; vectors meet those of as many dimensions. Rows of one id
+    ask together."""
+    import pandas as pd
+
+    from ..plans.lineage import cut
+
+    x = F.transform("embedding", lambda v: v.cast("double"))
+    sound = F.forall("embedding", lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf"))) & F.exists("embedding", lambda v: v != 0)
+    rows = dealt(vectors.select(F.col("vec_id").cast("bigint").alias("vec_id"), x.alias("embedding"))).filter(F.col("vec_id").isNotNull() & sound)
+    blocks = cut(vector_blocks(rows, ROW_BLOCK))
+    asked = cut(vector_blocks(rows.filter(F.col("vec_id") % every == 0), QUERY_BLOCK)).select(F.col("dims").alias("q_dims"), F.col("ids").alias("q_ids"), F.col("x").alias("q"))
+
+    def best(batches):
+        for batch in batches:
+            for b in batch.itertuples(index=False):
+                ids = np.asarray(b.ids)
+                scores = np.asarray(b.q).reshape(-1, b.dims) @ np.asarray(b.x).reshape(-1, b.dims).T
+                scores = np.round(np.clip(scores, -1, 1), 6) + 0.0
+                for query, own in zip(b.q_ids, scores, strict=True):
+                    at = np.arange(len(own)) if len(own) <= k else np.flatnonzero(own >= np.partition(own, -k)[-k])
+                    at = at[np.lexsort((ids[at], -own[at]))][:k]
+                    yield pd.DataFrame({"query_id": query, "vec_id": ids[at], "score": own[at]})
+
+    pairs = asked.crossJoin(blocks).filter("q_dims = dims").mapInPandas(best, "query_id bigint, vec_id bigint, score double")
+    rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
+    return pairs.withColumn("rank", rank).filter(F.col("rank") <= k)
+
+
+_op("embedding_topk", "SELECT query_id, vec_id, score, r::INT AS rank FROM (SELECT query_id, vec_id, score, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS r FROM (SELECT q.vec_id AS query_id, e.vec_id, round(list_cosine_similarity(e.embedding::DOUBLE[], q.embedding::DOUBLE[]), 6) + 0.0::DOUBLE AS score FROM embeddings e, embeddings q WHERE q.vec_id % 20 = 0)) WHERE r <= 20")(
+    lambda s, d: cosine_topk(read(s, d, "embeddings")))

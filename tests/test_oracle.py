@@ -50,3 +50,20 @@ def test_entry_module_needs_no_session():
 
     code = "import __spark_entry__ as e; assert len(e.queries()) > 100 and e.oracle_sql()"
     subprocess.run([sys.executable, "-c", code], cwd=Path(entry.__file__).parent, check=True)
+
+
+def test_embedding_topk_asks_with_every_twentieth_vector(spark, duck):
+    import numpy as np
+
+    test_query_equals_sql(spark, duck, "embedding_topk")
+    rows = spark.read.parquet(f"{SMALL}/embeddings.parquet").filter("vec_id > 0")  # no vector 0 is needed
+    ids = {r["vec_id"]: np.asarray(r["embedding"], float) for r in rows.collect()}
+    from lexfree.operators import relational
+
+    got = {}
+    for r in relational.cosine_topk(rows).collect():
+        got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"]))
+    assert set(got) == {i for i in ids if i % 20 == 0}
+    for q, found in got.items():
+        order = sorted((-round(float(v @ ids[q] / np.sqrt((v @ v) * (ids[q] @ ids[q]))), 6), i) for i, v in ids.items())[:20]
+        assert [v for _, v in sorted(found)] == [i for _, i in order]
