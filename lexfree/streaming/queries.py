@@ -27,10 +27,18 @@ def _op(name: str, sql: str | None = None):
     return add
 
 
-def stream_of(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """A table's files as a stream; new files in its folder would follow."""
+def stream_of(spark: SparkSession, sf_dir: str, name: str, files: int | None = 1) -> DataFrame:
+    """A table's files as a stream; new files in its folder would follow.
+
+    files: of one batch; None takes all that are there at once, so that no row is late for a watermark which other files have moved on."""
     schema = tables.read(spark, sf_dir, name).schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("pathGlobFilter", f"{name}.parquet").parquet(sf_dir)
+    reader = spark.readStream.schema(schema)
+    reader = reader if files is None else reader.option("maxFilesPerTrigger", files)
+    path = f"{sf_dir}/{name}.parquet"
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    if where.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(where).isDirectory():
+        return reader.parquet(path)
+    return reader.option("pathGlobFilter", f"{name}.parquet").parquet(sf_dir)
 
 
 def checkpoint_path(spark: SparkSession, name: str) -> str:
@@ -93,27 +101,27 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @_op("stream_tumbling", "SELECT time_bucket(INTERVAL 1 HOUR, ts)::TIMESTAMP AS start, event_type, count(*) AS n FROM events GROUP BY ALL")
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
-    e = stream_of(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour")
+    e = stream_of(spark, sf_dir, "events", files=None).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour")
     rows = e.groupBy(F.window("ts", "1 hour"), "event_type").agg(F.count(F.lit(1)).alias("n"))
     return drained(rows.select(F.col("window.start").alias("start"), "event_type", "n"))
 
 
 @_op("stream_sliding", "SELECT (time_bucket(INTERVAL 30 MINUTE, ts) - k * INTERVAL 30 MINUTE)::TIMESTAMP AS start, count(*) AS n FROM events, (VALUES (0), (1)) t(k) GROUP BY ALL")
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
-    e = stream_of(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour")
+    e = stream_of(spark, sf_dir, "events", files=None).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour")
     return drained(e.groupBy(F.window("ts", "1 hour", "30 minutes")).agg(F.count(F.lit(1)).alias("n")).select(F.col("window.start").alias("start"), "n"))
 
 
 @_op("stream_sessions", "SELECT user_id, min(ts)::TIMESTAMP AS start, count(*) AS n FROM (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 2 HOUR THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, s")
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
-    e = stream_of(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour")
+    e = stream_of(spark, sf_dir, "events", files=None).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour")
     rows = e.groupBy("user_id", F.session_window("ts", "2 hours")).agg(F.count(F.lit(1)).alias("n"))
     return drained(rows.select("user_id", F.col("session_window.start").alias("start"), "n"))
 
 
 @_op("stream_distinct", "SELECT DISTINCT user_id, event_type FROM events")
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
-    e = stream_of(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "3650 days")
+    e = stream_of(spark, sf_dir, "events", files=None).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "3650 days")
     return drained(e.dropDuplicatesWithinWatermark(["user_id", "event_type"]).select("user_id", "event_type"), "append")
 
 

@@ -99,3 +99,18 @@ def test_grams_equal_brute_force(spark):
     for n in (1, 2, 3):
         got = {r.id: r.g for r in rows.select("id", gram_array("t", n).alias("g")).collect()}
         assert got == {i: [t[k : k + n] for k in range(len(t) - n + 1)] if t else [] for i, t in enumerate(texts)}
+
+
+def test_streams_of_folders_are_whole(spark, tmp_path):
+    from lexfree.streaming.queries import STREAMING, drained
+
+    for name, key in (("documents", "doc_id"), ("events", "ts")):
+        rows = spark.read.parquet(f"{SMALL}/{name}.parquet")
+        rows.orderBy(F.desc(key)).coalesce(1).write.option("maxRecordsPerFile", -(-rows.count() // 3)).parquet(f"{tmp_path}/{name}.parquet")
+        assert len(list((tmp_path / f"{name}.parquet").glob("part-*"))) > 1
+    docs = drained(stream_of(spark, str(tmp_path), "documents").select("doc_id"), "append")
+    assert sorted(docs.collect()) == sorted(spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id").collect())
+    for name in ("stream_tumbling", "stream_sessions"):
+        f = STREAMING[name][0]
+        got = sorted(f(spark, str(tmp_path)).collect())
+        assert got and got == sorted(f(spark, SMALL).collect())
