@@ -214,10 +214,12 @@ def cosine_topk(vectors: DataFrame, k: int = 20, every: int = 20) -> DataFrame:
                 ids = np.asarray(b.ids)
                 scores = np.asarray(b.q).reshape(-1, b.dims) @ np.asarray(b.x).reshape(-1, b.dims).T
                 scores = np.round(np.clip(scores, -1, 1), 6) + 0.0
-                for query, own in zip(b.q_ids, scores, strict=True):
+                found = []
+                for own in scores:
                     at = np.arange(len(own)) if len(own) <= k else np.flatnonzero(own >= np.partition(own, -k)[-k])
-                    at = at[np.lexsort((ids[at], -own[at]))][:k]
-                    yield pd.DataFrame({"query_id": query, "vec_id": ids[at], "score": own[at]})
+                    found.append(at[np.lexsort((ids[at], -own[at]))][:k])
+                query, at = np.repeat(np.arange(len(found)), [len(x) for x in found]), np.concatenate(found)
+                yield pd.DataFrame({"query_id": np.asarray(b.q_ids)[query], "vec_id": ids[at], "score": scores[query, at]})
 
     pairs = asked.crossJoin(blocks).filter("q_dims = dims").mapInPandas(best, "query_id bigint, vec_id bigint, score double")
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
