@@ -211,6 +211,8 @@ def cosine_topk(vectors: DataFrame, k: int = 20, every: int = 20) -> DataFrame:
     def best(batches):
         for batch in batches:
             for b in batch.itertuples(index=False):
+                if b.q_dims != b.dims:  # not as a join key: one dimension count would put all pairs in one task
+                    continue
                 ids = np.asarray(b.ids)
                 scores = np.asarray(b.q).reshape(-1, b.dims) @ np.asarray(b.x).reshape(-1, b.dims).T
                 scores = np.round(np.clip(scores, -1, 1), 6) + 0.0
@@ -221,7 +223,7 @@ def cosine_topk(vectors: DataFrame, k: int = 20, every: int = 20) -> DataFrame:
                 query, at = np.repeat(np.arange(len(found)), [len(x) for x in found]), np.concatenate(found)
                 yield pd.DataFrame({"query_id": np.asarray(b.q_ids)[query], "vec_id": ids[at], "score": scores[query, at]})
 
-    pairs = asked.crossJoin(blocks).filter("q_dims = dims").mapInPandas(best, "query_id bigint, vec_id bigint, score double")
+    pairs = asked.crossJoin(blocks).mapInPandas(best, "query_id bigint, vec_id bigint, score double")
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return pairs.withColumn("rank", rank).filter(F.col("rank") <= k)
 
