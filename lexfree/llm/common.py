@@ -4,18 +4,26 @@ from __future__ import annotations
 
 import atexit
 import math
+import re
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: Groups with at least this share of all rows are told apart as hot; there are at most 1 / share of them.
 HOT_SHARE = 1 / 1000
+#: Rows that number_rows orders in one place.
+ROWS_A_BUCKET = 250_000
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir. Where it is unset, a session of one machine takes a folder of
+    its own, and a cluster is refused, since its machines share no local folder."""
     root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root and not re.match(r"local(\[|$)", spark.sparkContext.master):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
     return (root or "file:///tmp/checkpoints/lexfree").rstrip("/")
 
 
@@ -28,11 +36,14 @@ def delete_path(spark: SparkSession, path: str) -> None:
 class Scratch:
     """Tables written to the shared folder: they cut lineage and outlive executors.
 
-    `drop` removes a table that nothing reads any more; what is left goes when the driver ends."""
+    `drop` removes a table that nothing reads any more, `close` all of them; what is left goes when the driver ends."""
+
+    _open: list[Scratch] = []
 
     def __init__(self, spark: SparkSession, tag: str):
         self.spark, self.base = spark, f"{shared_root(spark)}/{tag}-{uuid.uuid4().hex[:12]}"
         atexit.register(self.close)
+        Scratch._open.append(self)
 
     def path(self, name: str) -> str:
         return f"{self.base}/{name}"
@@ -50,6 +61,17 @@ class Scratch:
             delete_path(self.spark, self.base)
         except Exception:  # the session may be gone already
             pass
+        atexit.unregister(self.close)
+        if self in Scratch._open:
+            Scratch._open.remove(self)
+
+
+@contextmanager
+def collected(into: list[Scratch]) -> Iterator[None]:
+    """Adds the Scratch objects that are made meanwhile to a list, whose owner closes them once their tables are no longer read."""
+    before = set(map(id, Scratch._open))
+    yield
+    into += [s for s in Scratch._open if id(s) not in before]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -57,9 +79,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def spread(df: DataFrame) -> DataFrame:
-    """Deals rows out where the scan has fewer splits than there are cores (a small file of one row group)."""
-    n = df.sparkSession.sparkContext.defaultParallelism
-    return df if df.rdd.getNumPartitions() >= n else df.repartition(n)
+    """Deals rows out where the scan has fewer splits than there are cores (a small file of one row group). The splits of a plain scan are
+    known without a job; a plan with a shuffle is dealt out already, and asking for its partitions would run it."""
+    n, plan = df.sparkSession.sparkContext.defaultParallelism, df._jdf.queryExecution().executedPlan()
+    shuffled = "Exchange" in plan.toString()
+    return df if shuffled or plan.execute().getNumPartitions() >= n else df.repartition(n)
 
 
 def held_out(doc_id: Column | str) -> Column:
@@ -74,12 +98,14 @@ def unit_hash(*cols: Column) -> Column:
     return F.conv(F.substring(F.md5(text.cast("binary")), 1, 13), 16, 10).cast("bigint") / F.lit(float(2**52))
 
 
-def number_rows(df: DataFrame, key: Column, order: list[Column], name: str, within: list[str] | None = None, buckets: int = 1024) -> DataFrame:
+def number_rows(df: DataFrame, key: Column, order: list[Column], name: str, within: list[str] | None = None, rows: int = 0) -> DataFrame:
     """Adds the gapless row number from 0 (for each value of `within`, columns of few values) by (hash bucket of key, order).
 
-    Counts of the buckets (at most buckets x values of `within` rows, so safe to broadcast) give each bucket's first number;
-    a window inside the bucket does the rest. No task sees more than its buckets, and the numbers depend on the rows alone."""
-    within = within or []
+    There is a bucket for each ROWS_A_BUCKET of `rows` (about how many rows df has), 1024 at least. Counts of the buckets (at 10^11 rows
+    some 400,000 for each value of `within`, ten megabytes, so safe to broadcast) give each bucket's first number; a window inside the bucket
+    does the rest. No task sees more than its buckets, and the numbers depend on the rows alone. The key should tell rows apart, so
+    that only equal rows share more than a bucket's part."""
+    within, buckets = within or [], max(1024, 1 << (max(rows, 1) // ROWS_A_BUCKET).bit_length())
     df = df.withColumn("_bucket", F.pmod(F.xxhash64(key), F.lit(buckets)).cast("int"))
     counts = df.groupBy(*within, "_bucket").agg(F.count(F.lit(1)).alias("_n"))
     first = F.coalesce(F.sum("_n").over(Window.partitionBy(*within).orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))

@@ -5,9 +5,10 @@ from __future__ import annotations
 import hashlib
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import count
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import Scratch, join_groups, slices, spread
@@ -122,8 +123,13 @@ def bands(signatures: np.ndarray) -> np.ndarray:
     return key.astype(np.int64)
 
 
+def row_key() -> Column:
+    """A hash of a row's id and text: equal for repeated rows alone, so rows of a text that many ids share are spread."""
+    return F.xxhash64(F.col("doc_id").cast("bigint"), F.coalesce("text", F.lit("")))
+
+
 def sketches(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, finger (digest of the set) and bands of every row of docs (doc_id, text); no finger without words."""
+    """doc_id, key (row_key), n_shingles, finger (digest of the set) and bands of every row of docs (doc_id, text); no finger without words."""
     import pyarrow as pa
 
     def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -135,10 +141,11 @@ def sketches(docs: DataFrame) -> DataFrame:
                 fingers = [finger(s) for s in sets]
                 flat = pa.array(keys.reshape(-1), pa.int64())
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, BANDS), pa.int32()), flat)
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.array([len(s) for s in sets], pa.int64()), pa.array(fingers, pa.binary()), lists], names=["doc_id", "n_shingles", "finger", "bands"])
+                own = [b.column(c).slice(i, j - i) for c in (0, 2)]
+                yield pa.RecordBatch.from_arrays([*own, pa.array([len(s) for s in sets], pa.int64()), pa.array(fingers, pa.binary()), lists], names=["doc_id", "key", "n_shingles", "finger", "bands"])
 
-    rows = docs.select(F.col("doc_id").cast("bigint"), "text")
-    return spread(rows).mapInArrow(sketch, "doc_id bigint, n_shingles bigint, finger binary, bands array<bigint>")
+    rows = docs.select(F.col("doc_id").cast("bigint"), "text", row_key().alias("key"))
+    return spread(rows).mapInArrow(sketch, "doc_id bigint, key bigint, n_shingles bigint, finger binary, bands array<bigint>")
 
 
 def shingle_sets(docs: DataFrame) -> DataFrame:
@@ -161,15 +168,16 @@ def components(links: DataFrame, scratch: Scratch, rounds: int = 50, name: str =
     Each round, a node takes the least label among its own and its neighbours', then its label's label. Rounds end when no label
     changes; labels halve their distance to the root each time, so chains take a logarithm of their length."""
     both = scratch.save(links.select("a", "b").union(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), f"{name}-both")
+    kind = both.schema["a"].dataType
     labels = scratch.save(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.first("a")).alias("label")), f"{name}-0")
     for k in range(1, rounds):
-        near = both.join(labels, both["b"] == labels["node"]).select(F.col("a").alias("node"), "label")
+        near = both.join(labels, both["b"] == labels["node"]).select(F.col("a").alias("node"), "label", F.lit(None).cast(kind).alias("old"))
         # the label's own label, and to the old label what its neighbours have: roots move as well as leaves
-        step = near.union(labels.select("node", "label")).groupBy("node").agg(F.min("label").alias("low"))
-        old = labels.select(F.col("node"), F.col("label").alias("old"))
-        step = step.join(old, "node")
+        step = near.union(labels.select("node", "label", F.col("label").alias("old"))).groupBy("node").agg(F.min("label").alias("low"), F.max("old").alias("old"))
+        step = scratch.save(step, f"{name}-near")
         hook = step.filter("low < old").groupBy(F.col("old").alias("root")).agg(F.min("low").alias("to"))
-        step = step.join(hook, step["node"] == hook["root"], "left").select("node", F.least("low", F.coalesce("to", "low")).alias("low"), "old")
+        # written first: both sides of the next join are then plain scans, of which Spark can split a hot label's rows
+        step = scratch.save(step.join(hook, step["node"] == hook["root"], "left").select("node", F.least("low", F.coalesce("to", "low")).alias("low"), "old"), f"{name}-step")
         jump = step.select(F.col("node").alias("at"), F.col("low").alias("further"))
         step = step.join(jump, step["low"] == jump["at"], "left").select("node", F.least("low", F.coalesce("further", "low")).alias("label"), "old")
         new = scratch.save(step, f"{name}-{k}")
@@ -179,7 +187,7 @@ def components(links: DataFrame, scratch: Scratch, rounds: int = 50, name: str =
             break
     else:
         raise RuntimeError("labels did not settle")
-    scratch.drop(f"{name}-both")
+    scratch.drop(f"{name}-both", f"{name}-near", f"{name}-step")
     return labels.select("node", F.col("label").alias("component"))
 
 
@@ -199,11 +207,8 @@ def near_duplicates(docs: DataFrame, link_at: int = LINK_AT) -> DataFrame:
     gives no rows. Other columns are left out."""
     scratch = Scratch(docs.sparkSession, "dedup")
     rows = scratch.save(sketches(docs.filter("doc_id is not null")), "sketches")
-    classes = rows.filter(F.col("finger").isNotNull()).groupBy(F.col("finger").alias("id")).agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("rows"), F.first("n_shingles").alias("n"), F.first("bands").alias("bands"))
-    classes = scratch.save(classes, "classes")
-    found = components(_links(docs, classes, scratch, link_at), scratch)
-    named = classes.select("id", "rep", "rows").join(found, F.col("id") == F.col("node"), "left").select("id", "rep", "rows", F.coalesce("component", "id").alias("component"))
-    first = named.groupBy("component").agg(F.min("rep").alias("component_id"), F.sum("rows").alias("size")).filter("size > 1")
+    classes, named = _components_of_classes(docs, rows, scratch, link_at)
+    first = named.groupBy("component").agg(F.min("doc_id").alias("component_id"), F.sum("rows").alias("size")).filter("size > 1")
     named = scratch.save(named.join(first, "component").select(F.hex("id").alias("key"), "rows", "component_id"), "named")
     rows = rows.select("doc_id", "n_shingles", F.hex("finger").alias("key"))
     out = join_groups(rows, named, "key", "rows", F.col("doc_id"))
@@ -212,6 +217,55 @@ def near_duplicates(docs: DataFrame, link_at: int = LINK_AT) -> DataFrame:
     return out.select("doc_id", "n_shingles", "key", "component_id").union(apart).select("doc_id", "n_shingles", component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"))
 
 
+def _components_of_classes(docs: DataFrame, rows: DataFrame, scratch: Scratch, link_at: int) -> tuple[DataFrame, DataFrame]:
+    """The classes (rows of one set) of sketched rows, and id, doc_id (the least), rows and component of each."""
+    least = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key"))
+    classes = rows.filter(F.col("finger").isNotNull()).groupBy(F.col("finger").alias("id")).agg(least.alias("rep"), F.count(F.lit(1)).alias("rows"), F.first("n_shingles").alias("n"), F.first("bands").alias("bands"))
+    classes = scratch.save(classes.select("id", F.col("rep.doc_id").alias("doc_id"), F.col("rep.key").alias("key"), "rows", "n", "bands"), "classes")
+    found = components(_links(docs, classes, scratch, link_at), scratch)
+    named = classes.select("id", "doc_id", "key", "rows").join(found, F.col("id") == F.col("node"), "left")
+    return classes, scratch.save(named.select("id", "doc_id", "key", "rows", F.coalesce("component", "id").alias("component")), "components")
+
+
+#: Rows of a filter (two numbers each) that may be broadcast; a longer one is joined by a shuffle.
+MOST_BROADCAST = 2_000_000
+
+
+def _marked(docs: DataFrame, keys: DataFrame, how: str) -> DataFrame:
+    """docs (with _dedup_id and _dedup_key) with or without the rows whose id and key are among keys: a written table of no_id, id, key."""
+    keys = F.broadcast(keys) if keys.count() <= MOST_BROADCAST else keys
+    return docs.join(keys, (docs["_dedup_id"].eqNullSafe(keys["id"])) & (docs["_dedup_key"] == keys["key"]), how)
+
+
+def without_near_duplicates(docs: DataFrame, link_at: int = LINK_AT) -> DataFrame:
+    """The rows of docs (doc_id, text and any other columns) that stay when one row of each group of near duplicates does.
+
+    Of a group, the row with the smallest id stays, null ids last, then that with the smallest hash of its text. Rows that repeat a row that
+    stays, id and text alike, go too, whatever their other columns hold; so of rows that share an id but not a text, each is judged by its
+    own text. Rows without words (null, empty, blanks) are linked with nothing and stay, repeated or not. An empty table stays empty.
+
+    Only ids and hashes of the rows that go are joined with the texts; they are broadcast up to MOST_BROADCAST."""
+    names, spark = docs.columns, docs.sparkSession
+    scratch, result = Scratch(spark, "dedup"), Scratch(spark, "duplicates")
+    rows = scratch.save(sketches(docs), "sketches")
+    _, named = _components_of_classes(docs, rows, scratch, link_at)
+    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")
+    stays = named.groupBy("component").agg(F.min(order).alias("stays"), F.sum("rows").alias("size")).filter("size > 1")
+    losers = scratch.save(named.join(stays, "component").select(F.hex("id").alias("finger"), "rows", F.col("stays.doc_id").alias("s_id"), F.col("stays.key").alias("s_key"), F.lit(True).alias("grouped")), "grouped")
+    held = join_groups(rows.filter("finger is not null").select("doc_id", "key", F.hex("finger").alias("finger")), losers, "finger", "rows", F.col("key")).filter("grouped")
+    own = F.col("doc_id").eqNullSafe(F.col("s_id")) & (F.col("key") == F.col("s_key"))
+    held = held.groupBy(F.col("doc_id").alias("id"), "key").agg(F.first(own).alias("own"), F.count(F.lit(1)).alias("n"))
+    held = result.save(held, "held")
+    scratch.close()
+    docs = docs.select("*", F.col("doc_id").cast("bigint").alias("_dedup_id"), row_key().alias("_dedup_key"))
+    gone, again = held.filter("not own").select("id", "key"), held.filter("own and n > 1").select("id", "key")
+    rest = _marked(docs, gone, "left_anti")
+    if again.isEmpty():
+        return rest.select(*names)
+    once = _marked(rest, again, "left_semi").dropDuplicates(["_dedup_id", "_dedup_key"])
+    return _marked(rest, again, "left_anti").select(*names).union(once.select(*names))
+
+
 #: Leaders of a bucket in a round: GROWTH to the power of the round.
 GROWTH = 16
 
@@ -222,14 +276,15 @@ def _links(docs: DataFrame, classes: DataFrame, scratch: Scratch, link_at: int)
     The first round makes narrow pairs, at most one for each member of a bucket. Later rounds confirm whole cells of members and leaders at
     once, so only links come out, however many members a group has."""
     entries = classes.select(F.explode("bands").alias("bucket"), "id", "n")
-    shared = entries.groupBy("bucket").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo < hi").select("bucket")
+    shared = classes.select(F.explode("bands").alias("bucket")).groupBy("bucket").agg(F.count(F.lit(1)).alias("members")).filter("members > 1").select("bucket")
     members = scratch.save(entries.join(shared, "bucket", "left_semi"), "members-0")
     # texts of those that meet others, one for each class
-    reps = members.select("id").distinct().join(classes.select("id", "rep"), "id").select(F.col("rep").alias("doc_id")).distinct()
-    texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").join(reps, "doc_id", "left_semi").select("text")
+    reps = members.select("id").distinct().join(classes.select("id", "key"), "id").select("key").distinct()
+    texts = docs.select("text", row_key().alias("key")).join(reps, "key", "left_semi").select("text")
     sets = scratch.save(shingle_sets(texts).dropDuplicates(["id"]), "sets")
     links = labels = None
-    for k in range(64):
+    for k in count():
+        # each round takes a leader at least from every open bucket, so this comes to an end
         if members.isEmpty():
             break
         at = members.withColumn("label", F.col("id")) if labels is None else members.join(labels, members["id"] == labels["node"], "left").select("bucket", "id", "n", F.coalesce("label", "id").alias("label"))
@@ -237,7 +292,7 @@ def _links(docs: DataFrame, classes: DataFrame, scratch: Scratch, link_at: int)
         # buckets of more than one component, and in them members that may still lead
         open_ = at.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo < hi").select("bucket")
         at = scratch.save(at.join(open_, "bucket", "left_semi"), f"open-{k}")
-        salt = F.pmod(F.xxhash64("id"), F.lit(GROWTH**k))
+        salt = F.pmod(F.xxhash64("id"), F.lit(GROWTH ** min(k, 15)))
         leaders = at.groupBy("bucket", salt.alias("salt")).agg(F.min(F.struct("id", "n", "label")).alias("lead"))
         leaders = scratch.save(leaders.select("bucket", F.col("lead.id").alias("lead"), F.col("lead.n").alias("lead_n"), F.col("lead.label").alias("lead_label")), f"leaders-{k}")
         may = (F.col("label") != F.col("lead_label")) & (100 * F.least("n", "lead_n") >= link_at * F.greatest("n", "lead_n"))
@@ -257,17 +312,17 @@ def _links(docs: DataFrame, classes: DataFrame, scratch: Scratch, link_at: int)
     return docs.sparkSession.createDataFrame([], "a binary, b binary") if links is None else links
 
 
-#: Members, and leaders, of one bucket in a cell; rows of small buckets that share one.
-CELL, HEADS, ROWS_A_CELL = 1024, 512, 2048
+#: Shingles of the members, and of the leaders, of one bucket in a cell (about: parts are dealt by a hash, and a set stays whole).
+CELL, HEADS = 1 << 20, 1 << 19
 
 
 def _confirm_in_cells(at: DataFrame, leaders: DataFrame, sets: DataFrame, scratch: Scratch, link_at: int, k: int) -> DataFrame:
     """Links (a, b) between members and leaders of a bucket that are of different components.
 
-    A large bucket is cut into cells of about CELL members and HEADS leaders; small buckets share cells. So a task holds a bounded
-    number of sets at a time, and counts of shared shingles come from one pass over the members' sets for each leader."""
-    sizes = at.groupBy("bucket").agg(F.count(F.lit(1)).alias("m")).join(leaders.groupBy("bucket").agg(F.count(F.lit(1)).alias("h")), "bucket")
-    small = max(1, at.count() // ROWS_A_CELL)
+    A large bucket is cut into cells of about CELL shingles of members and HEADS of leaders; small buckets share cells. So a task holds a
+    bounded size of sets at a time, and counts of shared shingles come from one pass over the members' sets for each leader."""
+    sizes = at.groupBy("bucket").agg(F.sum("n").alias("m")).join(leaders.groupBy("bucket").agg(F.sum("lead_n").alias("h")), "bucket")
+    small = max(1, (at.agg(F.sum("n")).first()[0] or 0) // CELL)
     cell = F.when(F.col("m") <= CELL, F.pmod(F.xxhash64("bucket"), F.lit(small))).otherwise(F.col("bucket"))
     ceil = lambda c, n: F.ceil(F.col(c) / n).cast("int")
     sizes = scratch.save(sizes.select("bucket", cell.alias("cell"), ceil("m", CELL).alias("m_parts"), ceil("h", HEADS).alias("h_parts")), f"sizes-{k}")
@@ -319,6 +374,8 @@ def _relabel(labels: DataFrame | None, confirmed: DataFrame, scratch: Scratch, k
         known = labels
     else:
         edges, known = confirmed, None
+    if known is not None and edges.isEmpty():
+        return known
     found = components(edges, scratch, name=f"cc{k}")
     if known is None:
         return scratch.save(found.select("node", F.col("component").alias("label")), f"labels-{k}")

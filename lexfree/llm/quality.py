@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import math
-import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -48,19 +47,21 @@ def statistics(text: str) -> list[float]:
 N_STATISTICS = 16
 
 
-def with_statistics(docs: DataFrame) -> DataFrame:
-    """doc_id and stats of every row of docs (doc_id, text), and the text's checksum."""
+def statistics_of(batch, at: int) -> np.ndarray:
+    """statistics of the texts in a column of an Arrow batch, a bounded part of it at a time; a null text is empty."""
+    out = [np.asarray([statistics(x or "") for x in batch.column(at).slice(i, j - i).to_pylist()]) for i, j in slices(batch, at)]
+    return np.concatenate(out) if out else np.zeros((0, N_STATISTICS))
+
+
+def with_statistics(rows: DataFrame) -> DataFrame:
+    """doc_id, y and stats of rows (doc_id, text, y)."""
     import pyarrow as pa
 
     def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for i, j in slices(b, 1):
-                texts = [x or "" for x in b.column(1).slice(i, j - i).to_pylist()]
-                stats = np.asarray([statistics(t) for t in texts])
-                sums = pa.array([zlib.crc32(t.encode("utf-8", "surrogatepass")) for t in texts], pa.int64())
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), sums, pa.array(list(stats), pa.list_(pa.float64()))], names=["doc_id", "checksum", "stats"])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(list(statistics_of(b, 1)), pa.list_(pa.float64()))], names=["doc_id", "y", "stats"])
 
-    return spread(docs.select(F.col("doc_id").cast("bigint"), "text")).mapInArrow(measure, "doc_id bigint, checksum bigint, stats array<double>")
+    return rows.select("doc_id", "text", "y").mapInArrow(measure, "doc_id bigint, y double, stats array<double>")
 
 
 @dataclass(frozen=True)
@@ -112,8 +113,8 @@ class QualityModel:
         return np.clip(0.98 * fit + 0.02 / (1 + np.exp(-4 * (raw - 0.5))), 0.0, 1.0)
 
 
-def fit(stats: DataFrame, labels: DataFrame, label: str = "quality", fit_rows: int = FIT_ROWS, ridge: float = 1e-3) -> QualityModel:
-    """Learns from labels (doc_id, label) of the rows of stats (doc_id, checksum, stats) that are not held out.
+def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", fit_rows: int = FIT_ROWS, ridge: float = 1e-3) -> QualityModel:
+    """Learns from labels (doc_id, label) of docs (doc_id, text) that are not held out; the texts of one id count as one, the least.
 
     Normal equations are summed on the partitions, in two folds; each fold is calibrated with the weights of the other, the model has the
     weights of both. Without labels of both kinds the score is their mean, or a half."""
@@ -123,8 +124,10 @@ def fit(stats: DataFrame, labels: DataFrame, label: str = "quality", fit_rows: i
     if not n:
         return QualityModel(None, None, None, None)
     draw = F.pmod(F.xxhash64("doc_id", F.lit(91)), F.lit(1 << 30)) < int(min(1.0, fit_rows / n) * (1 << 30))
-    # the draw has about fit_rows rows, whatever the size of the tables: small enough to broadcast and to calibrate on in one place
-    sample = stats.join(F.broadcast(named.filter(draw)), "doc_id").select("doc_id", "stats", "y").persist()
+    # the draw has about fit_rows ids, whatever the size of the tables: small enough to broadcast and to calibrate on in one place
+    drawn = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(named.filter(draw)), "doc_id")
+    scratch = Scratch(docs.sparkSession, "quality")
+    sample = scratch.save(with_statistics(spread(drawn.groupBy("doc_id").agg(F.min("text").alias("text"), F.max("y").alias("y")))), "sample")
     try:
         moments = sample.select(F.posexplode("stats").alias("i", "v")).groupBy("i").agg(F.avg("v"), F.stddev_pop("v")).collect()
         if not moments or mean in (0.0, 1.0):
@@ -153,9 +156,9 @@ def fit(stats: DataFrame, labels: DataFrame, label: str = "quality", fit_rows: i
         a = sum(np.frombuffer(p.a).reshape(2, features.features + 1, -1) for p in parts)
         b = sum(np.frombuffer(p.b).reshape(2, -1) for p in parts)
         solve = lambda a, b: np.linalg.solve(a + (ridge * max(a[-1, -1], 1.0) + 1e-3) * np.eye(len(a)), b)
-        rows = sample.select("doc_id", "stats", "y").toPandas()
+        rows = sample.select("doc_id", "stats", "y").toPandas()  # one row for each id of the draw
     finally:
-        sample.unpersist()
+        scratch.close()
     z, y = features(np.asarray(rows["stats"].tolist())), rows["y"].to_numpy()
     fold = rows["doc_id"].to_numpy() // 7 % 2
     other = np.where(fold == 0, z @ solve(a[1], b[1]), z @ solve(a[0], b[0]))
@@ -163,31 +166,36 @@ def fit(stats: DataFrame, labels: DataFrame, label: str = "quality", fit_rows: i
 
 
 def classify(docs: DataFrame, labels: DataFrame, label: str = "quality", threshold: float = 0.3, fit_rows: int = FIT_ROWS) -> DataFrame:
-    """doc_id, held_out, score, predicted and checksum (of the text) of every row of docs (doc_id, text).
+    """doc_id, held_out, score and predicted of every row of docs (doc_id, text), in one pass over the rows.
 
     The score rests on the text alone. Null and empty texts have the score of an empty text; null ids are scored and not held out;
     repeated rows score alike; an empty table gives no rows; columns that clash or are not named here are left out. Labels are
-    taken from at most about fit_rows rows, the greatest where an id has several."""
-    scratch = Scratch(docs.sparkSession, "quality")
-    stats = scratch.save(with_statistics(docs), "stats")
-    model = fit(stats, labels, label, fit_rows)
+    taken from at most about fit_rows ids, the greatest label and the least text where an id has several."""
+    import pyarrow as pa
 
-    def score(batches):
-        import pyarrow as pa
+    model = fit(docs, labels, label, fit_rows)
 
+    def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             if b.num_rows:
-                s = model.score(np.asarray(b.column("stats").to_pylist()))
-                yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("checksum"), pa.array(s)], names=["doc_id", "checksum", "score"])
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(model.score(statistics_of(b, 1)))], names=["doc_id", "score"])
+
+    out = spread(docs.select(F.col("doc_id").cast("bigint"), "text")).mapInArrow(score, "doc_id bigint, score double")
+    return out.select("doc_id", held_out("doc_id").alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
-    out = stats.mapInArrow(score, "doc_id bigint, checksum bigint, score double")
-    return out.select("doc_id", held_out("doc_id").alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"), "checksum")
 
+def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, fit_rows: int = FIT_ROWS) -> DataFrame:
+    """docs without the rows whose text scores under the threshold; all columns stay, whatever their names.
+
+    Rows are scored and dropped where they are, so nothing is joined or shuffled. Null texts score as empty ones; rows with null or
+    repeated ids are judged by their texts, each for itself; an empty table stays empty."""
+    import pyarrow as pa
+
+    model, at = fit(docs, labels, "quality", fit_rows), docs.columns.index("text")
+
+    def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            if b.num_rows:
+                yield b.filter(pa.array(model.score(statistics_of(b, at)) >= threshold))
 
-def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataFrame:
-    """docs without the rows whose text scores under the threshold; all columns stay."""
-    bad = classify(docs, labels, threshold=threshold).filter("predicted = 0").select(F.col("doc_id").alias("_id"), F.col("checksum").alias("_sum")).distinct()
-    bad = Scratch(docs.sparkSession, "quality").save(bad, "rejected")
-    text = F.coalesce(F.col("text"), F.lit(""))
-    rows = docs.withColumn("_s", F.crc32(text.cast("binary")))
-    return rows.join(bad, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_s") == F.col("_sum")), "left_anti").select(*docs.columns)
+    return spread(docs).mapInArrow(keep, docs.schema)

@@ -69,7 +69,7 @@ def shard_and_slot(row_number, n_rows: int, n_shards: int, seed: int = 0):
 def assign_shards(docs: DataFrame, n_shards: int = 8, seed: int = 20, keep: list[str] | None = None) -> DataFrame:
     """Every row of docs (doc_id, text) with its shard and slot under the law `rows`: shard sizes differ by one at most.
 
-    Rows are numbered by (hash bucket of doc_id, doc_id, checksum of the text), so the shuffle is the same on each run and layout.
+    Rows are numbered by (hash bucket of doc_id, checksum and size of the text; then these), so the shuffle is the same on each run and layout.
     A null text is empty; rows with a null id are numbered by their text's checksum. Repeated rows get places of their own, dealt
     among them in any order (they are equal). An empty table gives no rows. Columns besides doc_id and text are left out unless
     named in keep; names that clash with the result's are not kept."""
@@ -77,9 +77,8 @@ def assign_shards(docs: DataFrame, n_shards: int = 8, seed: int = 20, keep: list
     out = ["size", "text_crc32", "law", "shard", "slot", "grown_shard", "row_number"]
     extra = [c for c in keep or [] if c not in ("doc_id", "text", *out)]
     rows = docs.select("doc_id", (F.octet_length(text) + 1).cast("bigint").alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), *extra)
-    key = F.coalesce(F.col("doc_id").cast("bigint"), F.col("text_crc32"))
-    rows = number_rows(rows, key, [F.col("doc_id"), F.col("text_crc32"), F.col("size")], "row_number")
-    n = docs.count()
+    n, key = docs.count(), F.struct("doc_id", "text_crc32", "size")
+    rows = number_rows(rows, key, [F.col("doc_id"), F.col("text_crc32"), F.col("size")], "row_number", rows=n)
 
     @F.pandas_udf("bigint")
     def place(number: pd.Series) -> pd.Series:
