@@ -20,6 +20,9 @@ BANDS, ROWS = 32, 5
 #: Documents are linked at LINK_AT per cent of similarity.
 LINK_AT = 85
 
+#: Bytes that are hashed at a time, as far as words allow.
+PIECE = 1 << 16
+
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 
@@ -34,7 +37,7 @@ def _finish(x: np.ndarray) -> np.ndarray:
 class Hasher:
     """64-bit hashes of words, shingles and sets, over the bytes of many texts at once."""
 
-    def __init__(self, seed: int = 11, length: int = 1 << 16):
+    def __init__(self, seed: int = 11, length: int = 1 << 17):
         rng = np.random.default_rng(seed)
         self.letter = rng.integers(1, 2**63, 256, dtype=np.uint64)
         self.p = int(rng.integers(1, 2**60)) * 8 + 3
@@ -52,7 +55,17 @@ class Hasher:
         self.up, self.down = powers(self.p), powers(pow(self.p, -1, 2**64))
 
     def words(self, data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Starts and hashes of the words among these bytes."""
+        """Starts and hashes of the words among these bytes, of pieces that end at gaps, so that memory stays small."""
+        out, at, gaps = [], 0, np.flatnonzero(_SPACE[data])
+        while at < len(data):
+            k = np.searchsorted(gaps, at + PIECE)
+            end = int(gaps[k]) if k < len(gaps) else len(data)
+            start, h = self._words(data[at:end])
+            out.append((start + at, h))
+            at = end
+        return (np.concatenate([x[0] for x in out]), np.concatenate([x[1] for x in out])) if out else self._words(data)
+
+    def _words(self, data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if len(data) > len(self.up):
             self._grow(2 * len(data))
         gap = _SPACE[data]
@@ -313,7 +326,7 @@ def _links(docs: DataFrame, classes: DataFrame, scratch: Scratch, link_at: int)
 
 
 #: Shingles of the members, and of the leaders, of one bucket in a cell (about: parts are dealt by a hash, and a set stays whole).
-CELL, HEADS = 1 << 20, 1 << 19
+CELL, HEADS = 1 << 18, 1 << 17
 
 
 def _confirm_in_cells(at: DataFrame, leaders: DataFrame, sets: DataFrame, scratch: Scratch, link_at: int, k: int) -> DataFrame:

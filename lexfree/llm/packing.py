@@ -14,7 +14,7 @@ from .common import Scratch, number_rows, slices, spread
 
 END_ID = 1
 #: Word forms kept with their ids by each Python worker.
-CACHED_WORDS = 600_000
+CACHED_WORDS = 250_000
 
 # Characters for which lower-casing and splitting by the pattern below equal the tokenizer's own steps; other texts take its own path.
 _PLAIN = re.compile(r"[\t\n\r\x20-\x7e\xa1-\xa9\xab-\xb1\xb4\xb6-\xb8\xbb\xbf-\xff]*")

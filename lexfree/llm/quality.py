@@ -195,7 +195,8 @@ def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, fit_ro
 
     def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            if b.num_rows:
-                yield b.filter(pa.array(model.score(statistics_of(b, at)) >= threshold))
+            for i, j in slices(b, at):
+                part = b.slice(i, j - i)
+                yield part.filter(pa.array(model.score(statistics_of(part, at)) >= threshold))
 
     return spread(docs).mapInArrow(keep, docs.schema)
