@@ -98,21 +98,23 @@ def unit_hash(*cols: Column) -> Column:
     return F.conv(F.substring(F.md5(text.cast("binary")), 1, 13), 16, 10).cast("bigint") / F.lit(float(2**52))
 
 
-def number_rows(df: DataFrame, key: Column, order: list[Column], name: str, within: list[str] | None = None, rows: int = 0) -> DataFrame:
-    """Adds the gapless row number from 0 (for each value of `within`, columns of few values) by (hash bucket of key, order).
+def number_rows(df: DataFrame, key: Column, order: list[Column], name: str, within: list[str] | None = None, rows: int = 0, weight: Column | None = None) -> DataFrame:
+    """Adds the gapless row number from 0 (for each value of `within`, columns of few values) by (hash bucket of key, order); with a
+    weight, the sum of the weights before the row.
 
-    There is a bucket for each ROWS_A_BUCKET of `rows` (about how many rows df has), 1024 at least. Counts of the buckets (at 10^11 rows
+    There is a bucket for each ROWS_A_BUCKET of `rows` (about how many rows df has), 1024 at least. Sums of the buckets (at 10^11 rows
     some 400,000 for each value of `within`, ten megabytes, so safe to broadcast) give each bucket's first number; a window inside the bucket
     does the rest. No task sees more than its buckets, and the numbers depend on the rows alone. The key should tell rows apart, so
     that only equal rows share more than a bucket's part."""
     within, buckets = within or [], max(1024, 1 << (max(rows, 1) // ROWS_A_BUCKET).bit_length())
+    weight = F.lit(1).cast("bigint") if weight is None else weight
     df = df.withColumn("_bucket", F.pmod(F.xxhash64(key), F.lit(buckets)).cast("int"))
-    counts = df.groupBy(*within, "_bucket").agg(F.count(F.lit(1)).alias("_n"))
-    first = F.coalesce(F.sum("_n").over(Window.partitionBy(*within).orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    firsts = counts.select(*within, "_bucket", first.alias("_first"))
-    rank = F.row_number().over(Window.partitionBy(*within, "_bucket").orderBy(*order)).cast("bigint") - 1
-    out = df.withColumn("_rank", rank).join(F.broadcast(firsts), [*within, "_bucket"])
-    return out.withColumn(name, F.col("_first") + F.col("_rank")).drop("_bucket", "_rank", "_first")
+    sums = df.groupBy(*within, "_bucket").agg(F.sum(weight).alias("_n"))
+    before = lambda c, w: F.coalesce(F.sum(c).over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("bigint"))
+    firsts = sums.select(*within, "_bucket", before("_n", Window.partitionBy(*within).orderBy("_bucket")).alias("_first"))
+    own = before(weight, Window.partitionBy(*within, "_bucket").orderBy(*order))
+    out = df.withColumn("_before", own).join(F.broadcast(firsts), [*within, "_bucket"])
+    return out.withColumn(name, F.col("_first") + F.col("_before")).drop("_bucket", "_before", "_first")
 
 
 def join_groups(rows: DataFrame, groups: DataFrame, key: str, size: str, spread_by: Column, most: int = 2000) -> DataFrame:

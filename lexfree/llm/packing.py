@@ -80,30 +80,22 @@ class WordTokenizer:
         return [self._whole(t) if w is None else b"".join([known[x] for x in w]) for t, w in zip(texts, words, strict=True)]
 
 
-def cut(n: int, capacity: int, least: int) -> list[tuple[int, int, int]]:
-    """Pieces (start, length, class) of a document of n ids. A class takes pieces up to its size, a unit fraction of the capacity.
-
-    Whole capacities first; the rest is cut to sizes that fill a bin without a gap, halves, quarters and so on, down to `least`; what
-    remains, shorter than that, goes to the class whose size is the next such fraction."""
-    out = [(k, capacity, capacity) for k in range(0, n - capacity + 1, capacity)]
-    at = len(out) * capacity
-    size = capacity // 2
-    while size >= max(1, least):
-        if n - at >= size:
-            out.append((at, size, size))
-            at += size
-        size //= 2
-    if n > at:
-        out.append((at, n - at, 1 << (n - at - 1).bit_length()))
-    return out
-
-
-def pieces(docs: DataFrame, tokenizer: str, capacity: int = 2048, least: int = 32, with_ids: bool = False) -> DataFrame:
-    """doc_id, start, length, ids_crc32, doc_tokens, size (class) of every piece of docs (doc_id, text); with_ids: and its ids."""
+#: Rests of this length or less are not binned: a class of them would hold more than CLASSES documents a bin.
+CLASSES = 31
+#: A row's pick is one of so many values; rows under a threshold fill gaps. Never are more than half of the tokens needed for that.
+PICKS = 1 << 12
+#: Tokens of the line of gaps that one task cuts.
+LINE = 1 << 22
+
+
+def tokens(docs: DataFrame, tokenizer: str, capacity: int = 2048, with_ids: bool = False) -> DataFrame:
+    """Pieces that every row of docs (doc_id, text) has whatever is packed with it: whole capacities, and the rest.
+
+    Columns doc_id, start, length, ids_crc32, doc_tokens, pick and ids: the ids of rests that may be cut (those with a pick in the lower half,
+    and short ones), little-endian in 32 bits; with_ids: of all."""
     import pyarrow as pa
 
-    fields = [("doc_id", pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64()), ("doc_tokens", pa.int64()), ("size", pa.int64())]
-    fields += [("ids", pa.list_(pa.int32()))] * with_ids
+    fields = [(c, pa.int64()) for c in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "pick")] + [("ids", pa.binary())]
     schema = pa.schema(fields)
 
     def tokenise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -113,53 +105,103 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = 2048, least: int = 3
             for i, j in slices(b, 1):
                 ids_of = b.column(0).slice(i, j - i).to_pylist()
                 texts = [x or "" for x in b.column(1).slice(i, j - i).to_pylist()]
-                out: list[list] = [[] for _ in fields]
+                rows: list[tuple] = []
                 for doc_id, ids in zip(ids_of, coder.encode(texts), strict=True):
                     ids += end
                     n = len(ids) // 4
-                    for start, length, size in cut(n, capacity, least):
-                        own = ids[4 * start : 4 * (start + length)]
-                        row = [doc_id, start, length, zlib.crc32(own), n, size] + [np.frombuffer(own, "<i4")] * with_ids
-                        for c, v in zip(out, row, strict=True):
-                            c.append(v)
-                yield pa.RecordBatch.from_arrays([pa.array(c, f[1]) for c, f in zip(out, fields, strict=True)], schema=schema)
-
-    kinds = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, size bigint" + ", ids array<int>" * with_ids
+                    for start in range(0, n, capacity):
+                        own = ids[4 * start : 4 * (start + capacity)]
+                        crc, length = zlib.crc32(own), len(own) // 4
+                        pick = zlib.crc32(b"%d %d" % (doc_id or 0, crc)) % PICKS
+                        cut = length < capacity and (pick < PICKS // 2 or length * (CLASSES + 1) <= capacity)
+                        rows.append((doc_id, start, length, crc, n, pick, own if cut or with_ids else None))
+                yield pa.RecordBatch.from_arrays([pa.array(c, f[1]) for c, f in zip(zip(*rows, strict=True), fields, strict=True)], schema=schema)
+
+    kinds = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, pick bigint, ids binary"
     return spread(docs.select(F.col("doc_id").cast("bigint"), "text")).mapInArrow(tokenise, kinds)
 
 
-def pack(docs: DataFrame, tokenizer: str, capacity: int = 2048, least: int = 32, with_ids: bool = False) -> DataFrame:
+def _threshold(rows: DataFrame, capacity: int) -> int:
+    """The least pick under which rests hold as many ids as the bins of all others lack."""
+    lack = F.when(F.col("small"), 0).otherwise(F.lit(capacity) / F.col("class") - F.col("length"))
+    own = rows.groupBy("pick").agg(F.sum(F.when(F.col("small"), 0).otherwise(F.col("rest"))).alias("ids"), F.sum(lack).alias("lack"), F.sum(F.when(F.col("small"), F.col("rest")).otherwise(0)).alias("small"))
+    sums = {r["pick"]: r for r in own.collect()}  # a row for each pick
+    lack = sum(r["lack"] for r in sums.values()) + capacity * CLASSES  # and each class may end in a bin that is not full
+    held = sum(r["small"] for r in sums.values())
+    for pick in range(PICKS // 2):
+        if held >= lack:
+            return pick
+        if pick in sums:
+            held, lack = held + sums[pick]["ids"], lack - sums[pick]["lack"]
+    return PICKS // 2
+
+
+def pack(docs: DataFrame, tokenizer: str, capacity: int = 2048, with_ids: bool = False) -> DataFrame:
     """All docs (doc_id, text) as pieces in sequences of at most `capacity` ids.
 
-    A bin of a class takes capacity / size pieces, counted off by their global number in the class; so each worker fills its bins
-    alone, and no bin depends on the fit of another. The last, incomplete bin of an exact class is dealt to sequences whose counts are
-    powers of two, which need no padding; the last of the short rests' classes is padded. Padding is thus that of rests shorter than
-    `least`. A null text is empty, and an empty text has the closing id alone; null ids and repeated rows keep pieces of their own;
-    ties of all columns are equal rows. An empty table gives no rows. capacity and least: powers of two."""
-    scratch = Scratch(docs.sparkSession, "packing")
-    rows = scratch.save(pieces(docs, tokenizer, capacity, least, with_ids), "pieces")
-    exact = (F.col("length") == F.col("size")) & (F.col("size") >= least)
-    rows = rows.withColumn("exact", exact)
-    sums = {(r["exact"], r["size"]): r["n"] for r in rows.groupBy("exact", "size").agg(F.count(F.lit(1)).alias("n")).collect()}  # two dozen rows
+    A document's whole capacities are sequences of their own. Its rest is of class m where m such rests, but not m + 1, surely fit a
+    sequence: lengths over capacity / (m + 1), up to capacity / m. A bin of a class takes m rests, counted off by their global number in the
+    class; so each worker fills its bins alone, no bin depends on the fit of another, and these documents are not cut. What bins then lack,
+    a quarter of the ids or so, is filled by cutting others: the short rests (beyond CLASSES) and rests drawn by a hash, as many as the lack
+    asks for. Gaps and these rests are laid on one line, each by the sum of sizes before it, and every stretch of the line that is in one gap
+    and one rest is a piece. What is left of the rests makes sequences of its own, the last of them as powers of two, so hardly any padding
+    remains. A null text is empty, and an empty text has the closing id alone; null ids and repeated rows keep pieces of their own;
+    an empty table gives no rows. capacity: a power of two."""
+    spark = docs.sparkSession
+    scratch = Scratch(spark, "packing")
+    rows = scratch.save(tokens(docs, tokenizer, capacity, with_ids).withColumn("row", F.monotonically_increasing_id()), "tokens")
+    rows = rows.withColumn("rest", F.when(F.col("length") < capacity, F.col("length")).otherwise(0)).withColumn("class", F.floor(F.lit(capacity) / F.col("length")).cast("int"))
+    rows = rows.withColumn("small", F.col("length") * (CLASSES + 1) <= capacity)
+    fills = F.col("small") | ((F.col("length") < capacity) & (F.col("pick") < _threshold(rows, capacity)))
+    counts = {r["class"]: r["n"] for r in rows.filter(~fills).groupBy("class").agg(F.count(F.lit(1)).alias("n")).collect()}  # CLASSES rows at most
     first, table = 0, []
-    for (is_exact, size), n in sorted(sums.items(), key=lambda x: (not x[0][0], -x[0][1])):
-        in_bin = capacity // size
-        table.append((is_exact, size, n - n % in_bin, n % in_bin, first))
-        first += n // in_bin + ((n % in_bin).bit_count() if is_exact else int(n % in_bin > 0))
-    classes = docs.sparkSession.createDataFrame(table, "exact boolean, size bigint, filled bigint, rest bigint, first_sequence bigint")
-    order = [F.col(c) for c in ("doc_id", "start", "length", "ids_crc32", "doc_tokens")]
-    rows = number_rows(rows, F.coalesce("doc_id", "ids_crc32"), order, "number", ["exact", "size"]).join(F.broadcast(classes), ["exact", "size"])
-    in_bin = (F.lit(capacity) / F.col("size")).cast("bigint")
-    x = F.col("number") - F.col("filled")
-    # the highest bit in which a place in the incomplete bin differs from the bin's count tells its run of a power of two
-    bit = F.floor(F.log2(x.bitwiseXOR(F.col("rest")).cast("double"))).cast("int")
-    above = F.call_function("shiftright", F.col("rest"), bit + 1)
-    whole = F.col("number") < F.col("filled")
-    full_at = F.floor(F.col("number") / in_bin).cast("bigint")
-    sequence = F.when(whole, full_at).otherwise(F.floor(F.col("filled") / in_bin).cast("bigint") + F.when(F.col("exact"), F.bit_count(above)).otherwise(F.lit(0)))
-    place = F.when(whole, F.col("number") % in_bin).otherwise(F.when(F.col("exact"), x - F.call_function("shiftleft", above, bit + 1)).otherwise(x))
-    rows = rows.withColumn("sequence_id", F.col("first_sequence") + sequence).withColumn("place", place)
-    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"] + ["ids"] * with_ids
-    even = rows.filter("exact").withColumn("offset", F.col("place") * F.col("size")).select(*names)
-    before = F.coalesce(F.sum("length").over(Window.partitionBy("sequence_id").orderBy("place").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    return even.unionByName(rows.filter(~F.col("exact")).withColumn("offset", before).select(*names))
+    for m, n in sorted(counts.items()):
+        table.append((m, first))
+        first += -(-n // m)
+    classes = F.broadcast(spark.createDataFrame(table, "class int, first_sequence bigint"))
+    key, order = F.struct("doc_id", "start", "ids_crc32", "row"), [F.col(c) for c in ("doc_id", "start", "ids_crc32", "row")]
+    kept = ["doc_id", "start", "length", "ids_crc32", "doc_tokens"] + ["ids"] * with_ids
+    whole = number_rows(rows.filter(~fills).select(*kept, "row", "class"), key, order, "number", ["class"], sum(counts.values()) // 16)
+    whole = whole.join(classes, "class").withColumn("sequence_id", F.col("first_sequence") + F.floor(F.col("number") / F.col("class")))
+    bin_ = Window.partitionBy("sequence_id").orderBy("number")
+    before = F.coalesce(F.sum("length").over(bin_.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("bigint"))
+    whole = scratch.save(whole.withColumn("offset", before).select(*kept, "sequence_id", "offset"), "whole")
+    gaps = whole.groupBy("sequence_id").agg(F.sum("length").alias("offset")).withColumn("size", F.lit(capacity) - F.col("offset")).filter("size > 0")
+    gaps = scratch.save(number_rows(gaps, F.col("sequence_id"), [F.col("sequence_id")], "at", rows=first, weight=F.col("size")), "gaps")
+    cut = rows.filter(fills).select("row", "length")
+    cut = scratch.save(number_rows(cut, F.col("row"), [F.col("row")], "at", rows=sum(counts.values()), weight=F.col("length")), "cut")
+    lack, held = (df.agg(F.coalesce(F.sum(c), F.lit(0))).first()[0] for df, c in ((gaps, "size"), (cut, "length")))
+    over = max(0, held - lack)
+    more = spark.range(over // capacity).select((F.col("id") + first).alias("sequence_id"), F.lit(0).cast("bigint").alias("offset"), F.lit(capacity).cast("bigint").alias("size"), (F.col("id") * capacity + lack).alias("at"))
+    last, at = [], lack + over // capacity * capacity
+    for bit in range(capacity.bit_length() - 1):
+        if over % capacity >> bit & 1:
+            last.append((first + over // capacity + len(last), 0, 1 << bit, at))
+            at += 1 << bit
+    gaps = gaps.select("sequence_id", "offset", "size", "at").union(more).union(spark.createDataFrame(last, "sequence_id bigint, offset bigint, size bigint, at bigint"))
+    pieces = _overlaps(gaps, cut, held).join(rows.filter(fills).select("row", "doc_id", F.col("start").alias("from"), "doc_tokens", "ids"), "row")
+    own = F.substring(F.col("ids"), (F.col("skip") * 4 + 1).cast("int"), (F.col("length") * 4).cast("int"))
+    pieces = pieces.withColumn("ids", own).withColumn("start", F.col("from") + F.col("skip")).withColumn("ids_crc32", F.crc32("ids"))
+    return whole.unionByName(pieces.select(*kept, "sequence_id", "offset"))
+
+
+def _overlaps(gaps: DataFrame, cut: DataFrame, held: int) -> DataFrame:
+    """row, skip (ids of the row before), length, sequence_id and offset of each stretch of the line that lies in one gap (sequence_id, offset, size,
+    at) and one rest (row, length, at).
+
+    Either kind covers the line without overlaps, so where both kinds' beginnings are sorted, the last of each says what a stretch belongs
+    to. The line is cut into parts of LINE; what reaches into a part begins there once more, so parts are done alone."""
+    def parts(df: DataFrame, size: str, shift: str) -> DataFrame:
+        end = F.least(F.col("at") + F.col(size), F.lit(held))
+        df = df.filter(F.col("at") < held).withColumn("part", F.explode(F.sequence(F.floor(F.col("at") / LINE), F.floor((end - 1) / LINE))))
+        place = F.greatest(F.col("at"), F.col("part") * LINE)
+        return df.withColumn(shift, F.col(shift) + place - F.col("at")).withColumn("at", place)
+
+    no = F.lit(None).cast("struct<id:bigint,skip:bigint,at:bigint>")
+    g = parts(gaps, "size", "offset").select("part", "at", F.struct(F.col("sequence_id").alias("id"), F.col("offset").alias("skip"), "at").alias("gap"), no.alias("rest"))
+    r = parts(cut.withColumn("skip", F.lit(0).cast("bigint")), "length", "skip").select("part", "at", no.alias("gap"), F.struct(F.col("row").alias("id"), "skip", "at").alias("rest"))
+    line = Window.partitionBy("part").orderBy("at", F.col("gap").isNull())
+    last = lambda c: F.last(c, ignorenulls=True).over(line.rowsBetween(Window.unboundedPreceding, 0))
+    to = F.coalesce(F.lead("at").over(line), F.least((F.col("part") + 1) * LINE, F.lit(held)))
+    rows = g.union(r).select("at", to.alias("to"), last("gap").alias("gap"), last("rest").alias("rest")).filter("to > at AND gap IS NOT NULL AND rest IS NOT NULL")
+    return rows.select(F.col("rest.id").alias("row"), (F.col("rest.skip") + F.col("at") - F.col("rest.at")).alias("skip"), (F.col("to") - F.col("at")).alias("length"), F.col("gap.id").alias("sequence_id"), (F.col("gap.skip") + F.col("at") - F.col("gap.at")).alias("offset"))

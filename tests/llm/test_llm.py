@@ -278,28 +278,35 @@ def test_tokenizer_parts_equal_the_whole():
         assert np.frombuffer(got, "<u4").tolist() == t.encode(x, add_special_tokens=False).ids, x
 
 
-@pytest.mark.parametrize("n", [1, 2, 31, 32, 33, 2047, 2048, 2049, 4096, 5000])
-def test_cuts_cover(n):
-    at = 0
-    for start, length, size in packing.cut(n, 2048, 32):
-        assert start == at and 0 < length <= size <= 2048
-        at += length
-    assert at == n
-
-
-def check_packing(rows, want, capacity=2048):
-    by, seq = collections.defaultdict(list), collections.defaultdict(list)
+def check_packing(rows, want=None, capacity=2048, tiny=False):
+    """Pieces cover each document's ids once, sequences have no gaps, and hardly anything is padded. want: (doc_id, ids) of every document."""
+    seq, of = collections.defaultdict(list), collections.defaultdict(list)
     for r in rows:
-        by[r["doc_id"], r["doc_tokens"]].append(r)
+        assert r["length"] > 0
         seq[r["sequence_id"]].append((r["offset"], r["length"]))
-    assert sum(r["length"] for r in rows) == sum(map(len, want))
+        of[r["doc_id"]].append(r)
+    if want is not None:
+        docs = collections.defaultdict(list)
+        for doc_id, ids in want:
+            docs[doc_id].append(ids)
+        assert set(docs) == set(of)
+        for doc_id, texts in docs.items():
+            for n in {len(t) for t in texts}:
+                same = [t for t in texts if len(t) == n]
+                cover = collections.Counter(x for r in of[doc_id] if r["doc_tokens"] == n for x in range(r["start"], r["start"] + r["length"]))
+                assert cover == {x: len(same) for x in range(n)}
+            have = {bytes(zlib.crc32(np.array(t[r["start"] : r["start"] + r["length"]], "<u4").tobytes()).to_bytes(4, "big")) for t in texts for r in of[doc_id]}
+            assert all(r["ids_crc32"].to_bytes(4, "big") in have for r in of[doc_id])
+    padding = 0
     for pieces in seq.values():
         at = 0
         for offset, length in sorted(pieces):
             assert offset == at
             at += length
         assert at <= capacity
+        padding += 0 if at & (at - 1) == 0 else capacity - at
     assert sorted(seq) == list(range(len(seq)))
+    assert tiny or padding <= capacity + 0.001 * sum(r["length"] for r in rows)  # in a table of a few rows each class's only bin may stay unfilled
 
 
 def test_packing(spark, odd, docs, none):
@@ -307,13 +314,29 @@ def test_packing(spark, odd, docs, none):
 
     t = Tokenizer.from_file(default_tokenizer())
     for df in (odd, docs):
-        ids = [t.encode(r["text"] or "", add_special_tokens=False).ids + [1] for r in df.collect()]
+        ids = [(r["doc_id"], t.encode(r["text"] or "", add_special_tokens=False).ids + [1]) for r in df.collect()]
         rows = packing.pack(df, default_tokenizer(), with_ids=True).collect()
         check_packing(rows, ids)
-        assert all(zlib.crc32(np.array(r["ids"], "<u4").tobytes()) == r["ids_crc32"] for r in rows)
+        assert all(zlib.crc32(r["ids"]) == r["ids_crc32"] and len(r["ids"]) == 4 * r["length"] for r in rows)
+    pieces = collections.Counter(r["doc_id"] for r in rows if r["doc_tokens"] <= 2048)
+    assert sum(n == 1 for n in pieces.values()) > 0.6 * len(pieces)  # documents that fit are mostly whole
+    clash = docs.limit(20).selectExpr("*", "1 AS row", "2 AS pick", "'x' AS class", "3 AS sequence_id")
+    check_packing(packing.pack(clash, default_tokenizer()).collect(), tiny=True)
     assert packing.pack(none, default_tokenizer()).isEmpty()
 
 
+def test_packing_fills_every_gap(spark, monkeypatch):
+    """The line of gaps over several parts, with lengths at the classes' edges, in small sequences."""
+    monkeypatch.setattr(packing, "LINE", 64)
+    rng = np.random.default_rng(8)
+    lengths = [*range(1, 80), *([33] * 60), *rng.integers(1, 64, 150).tolist(), 1000]
+    df = spark.createDataFrame([(i, " ".join(["the"] * (n - 1))) for i, n in enumerate(lengths)], "doc_id bigint, text string")
+    the = packing.WordTokenizer.of(default_tokenizer()).encode(["the"])[0]
+    assert len(the) == 4
+    rows = packing.pack(df, default_tokenizer(), capacity=64).collect()
+    check_packing(rows, [(i, [int.from_bytes(the, "little")] * (n - 1) + [1]) for i, n in enumerate(lengths)], 64)
+
+
 # ---- media ----
 
 
@@ -351,7 +374,7 @@ def test_pipeline_runs(spark, docs):
     import corpus_pipeline
 
     rows = corpus_pipeline.run(spark, SMALL).collect()
-    check_packing(rows, [[0] * r["length"] for r in rows])
+    check_packing(rows)
     assert {r["doc_id"] for r in rows} <= {r["doc_id"] for r in docs.collect()}
 
 
