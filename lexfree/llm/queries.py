@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import dedup, media, mixing, packing, quality, secrets, sharding, topk, toxicity, warc
+from . import dedup, media, mixing, oracle, packing, quality, secrets, sharding, topk, toxicity, warc
 from .common import table
 
 
@@ -58,4 +58,5 @@ def op10_media(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_warc, op2_sharding, op3_mixing, op4_toxicity, op5_near_dedup, op6_topk, op7_secrets, op8_packing, op9_quality, op10_media)}
-ORACLES: dict[str, str] = {}
+#: The others rest on a permutation, learned weights, a tokenizer or an image format that SQL does not have.
+ORACLES: dict[str, str] = {"op1_warc": oracle.warc(), "op3_mixing": oracle.mixing(), "op5_near_dedup": oracle.near_dedup(), "op6_topk": oracle.top_k(), "op7_secrets": oracle.secrets()}

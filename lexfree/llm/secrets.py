@@ -19,7 +19,7 @@ PATTERNS = {
 #: Least lengths: of the value for assign, of the match otherwise.
 LEAST = {"assign": 6, "access": 20, "hex": 24, "opaque": 32}
 #: The same in a form that only finds matches of that length. For `assign` a failing match hides what it covers, so it keeps its form.
-_LONG = {"access": r"AKIA[A-Z0-9]{16,}", "hex": r"[0-9a-f]{24,}", "opaque": r"[A-Za-z0-9+/_-]{32,}"}
+LONG = {"access": r"AKIA[A-Z0-9]{16,}", "hex": r"[0-9a-f]{24,}", "opaque": r"[A-Za-z0-9+/_-]{32,}"}
 KINDS = ("assign", "access", "hex", "opaque")
 BASE = KINDS[:3]
 
@@ -28,7 +28,7 @@ def spans(text: Column, kind: str) -> Column:
     """Leftmost non-overlapping matches of a kind: array of (start, end, kind, value), code points, end exclusive.
 
     The texts between the matches, which a split by the same pattern gives, tell where each match is."""
-    pattern = _LONG.get(kind, PATTERNS[kind])
+    pattern = LONG.get(kind, PATTERNS[kind])
     matches = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     values = F.regexp_extract_all(text, F.lit(pattern), F.lit(2)) if kind == "assign" else matches
     gaps = F.split(text, pattern, -1)
@@ -76,12 +76,13 @@ def ownership(candidates: DataFrame) -> DataFrame:
     return triples.groupBy("hash").agg(F.countDistinct("owner").alias("n_owners"), F.count(F.lit(1)).alias("n_repositories"), F.sum("n").alias("n"))
 
 
-def find_secrets(docs: DataFrame, example_owners: int = 3, keep: list[str] | None = None, scratch: Scratch | None = None) -> DataFrame:
+def find_secrets(docs: DataFrame, example_owners: int = 3, example_repositories: int = 4, keep: list[str] | None = None, scratch: Scratch | None = None) -> DataFrame:
     """Candidate secrets of every row of docs (doc_id, text, source, lang), with who else holds them.
 
-    The owner of a row is its source and its repository its source and language. A value held by `example_owners` owners or more is a
-    widely copied example; others look live. Returns doc_id, n_assign, n_access, n_hex, base_sha256, spans, n_opaque, n_live, n_examples
-    and spans_found, an array of (start, end, kind, value, owners, live), besides the columns named in keep. The base kinds always
+    The owner of a row is its source and its repository its source and language. A value held by `example_owners` owners or more, or by
+    several owners in `example_repositories` repositories or more, is a widely copied example; others, in however many repositories of their one
+    owner, look live. Returns doc_id, n_assign, n_access, n_hex, base_sha256, spans, n_opaque, n_live, n_examples
+    and spans_found, an array of (start, end, kind, value, owners, repositories, live), besides the columns named in keep. The base kinds always
     stay; the method adds spans of the kind `opaque` (32 or more characters of a key's alphabet with small and capital letters and digits)
     that look live.
 
@@ -95,20 +96,22 @@ def find_secrets(docs: DataFrame, example_owners: int = 3, keep: list[str] | Non
     owner, repository = F.coalesce("source", F.lit("")), F.concat_ws("/", F.coalesce("source", F.lit("")), F.coalesce("lang", F.lit("")))
     held = rows.filter(F.size("hashes") > 0).select(owner.alias("owner"), repository.alias("repository"), F.explode("hashes").alias("hash"))
     owned = scratch.save(ownership(held), "ownership")
-    # only values of several owners have to be told to the rows; all others have one
-    shared = owned.filter("n_owners > 1").select("hash", "n_owners", "n")
+    # only values of several owners have to be told to the rows: those of one owner look live in any number of its repositories
+    shared = owned.filter("n_owners > 1").select("hash", "n_owners", "n_repositories", "n")
     shared = scratch.save(shared, "shared")
     with_any = rows.filter(F.size("hashes") > 0).select(F.xxhash64("doc_id", "found").alias("row"), F.explode("hashes").alias("hash")).distinct()
     told = join_groups(with_any, shared, "hash", "n", F.col("row")).filter("n_owners is not null")
-    told = told.groupBy("row").agg(F.map_from_entries(F.collect_list(F.struct("hash", "n_owners"))).alias("owners"))
-    none = F.create_map().cast("map<string,bigint>")
+    told = told.groupBy("row").agg(F.map_from_entries(F.collect_list(F.struct("hash", F.struct(F.col("n_owners").alias("owners"), F.col("n_repositories").alias("repositories"))))).alias("owners"))
+    none = F.create_map().cast("map<string,struct<owners:bigint,repositories:bigint>>")
     plain, some = rows.filter(F.size("hashes") == 0).withColumn("owners", none), rows.filter(F.size("hashes") > 0).withColumn("row", F.xxhash64("doc_id", "found"))
     some = some.join(told, "row", "left").withColumn("owners", F.coalesce("owners", none)).drop("row")
     rows = plain.unionByName(some)
 
     def judged(x: Column) -> Column:
-        n = F.coalesce(F.col("owners")[F.sha2(x["value"], 256)], F.lit(1).cast("bigint"))
-        return F.struct(x["start"].alias("start"), x["end"].alias("end"), x["kind"].alias("kind"), x["value"].alias("value"), n.alias("owners"), (n < example_owners).alias("live"))
+        told = F.col("owners")[F.sha2(x["value"], 256)]
+        n, m = F.coalesce(told["owners"], F.lit(1).cast("bigint")), told["repositories"]
+        copied = (n >= example_owners) | ((n > 1) & (m >= example_repositories))
+        return F.struct(x["start"].alias("start"), x["end"].alias("end"), x["kind"].alias("kind"), x["value"].alias("value"), n.alias("owners"), m.alias("repositories"), (~copied).alias("live"))
 
     count = lambda test: F.size(F.filter("spans_found", lambda x: test(x))).cast("bigint")
     of = lambda kind: lambda x: x["kind"] == kind
@@ -120,7 +123,7 @@ def find_secrets(docs: DataFrame, example_owners: int = 3, keep: list[str] | Non
     )
 
 
-def redact(docs: DataFrame, example_owners: int = 3) -> DataFrame:
+def redact(docs: DataFrame, example_owners: int = 3, example_repositories: int = 4) -> DataFrame:
     """docs with every secret in its text replaced, by `[secret]` where it looks live and `[example-secret]` where it is widely copied.
 
     Overlapping spans are replaced as one, live if any of them is. n_chars, where there is such a column, is the new length.
@@ -129,7 +132,7 @@ def redact(docs: DataFrame, example_owners: int = 3) -> DataFrame:
     names = docs.columns
     others = [c for c in names if c != "doc_id"]
     rows = docs.select("doc_id", "text", *[c for c in ("source", "lang") if c in names], F.struct(*others).alias("_row"))
-    found = find_secrets(rows, example_owners, ["_row"], scratch)
+    found = find_secrets(rows, example_owners, example_repositories, ["_row"], scratch)
     text = F.col("_row.text")
     start = F.struct(F.lit(0).cast("int").alias("at"), F.lit(False).alias("live"), F.lit(0).cast("int").alias("end"), F.lit("").alias("out"))
 

@@ -2,22 +2,27 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import Scratch, number_rows, spread
 
-#: Rows and queries in a block, and lists (blocks of dimensions) that a score is the sum of.
-ROW_BLOCK, QUERY_BLOCK, LISTS = 4096, 512, 4
+#: Rows and queries in a block.
+ROW_BLOCK, QUERY_BLOCK = 4096, 512
+#: Lists (blocks of dimensions) that a score is the sum of. Where scores scatter like sums of independent parts, about n^(1 - 1 / lists) of n rows
+#: reach the share of the cutoff in a list, so few lists send few entries.
+LISTS = 2
 #: Lists of one query that one task merges at once.
 FAN_IN = 64
+#: Components are counted in parts of 1 / SCALE.
+SCALE = 64.0
 
 
-def quantise(vectors: DataFrame, scale: float = 64.0) -> DataFrame:
+def quantise(vectors: DataFrame, scale: float = SCALE) -> DataFrame:
     """vec_id and q, the components as floor(scale * x), of the rows with an id, a vector and finite components alone."""
     x = F.transform("embedding", lambda v: v.cast("double"))
     finite = lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf"))
@@ -26,20 +31,13 @@ def quantise(vectors: DataFrame, scale: float = 64.0) -> DataFrame:
     return rows.select("vec_id", F.transform("x", lambda v: F.floor(v * scale).cast("bigint")).alias("q"))
 
 
-def _blocks(rows: DataFrame, size: int, n: int) -> DataFrame:
-    """block, dims, ids and q (all vectors' components in one list) of the rows, `size` of one dimension count in a block."""
-    rows = rows.withColumn("block", F.floor(F.col("no") / size).cast("int"))
-    packed = rows.groupBy("dims", "block").agg(F.sort_array(F.collect_list(F.struct("vec_id", "q"))).alias("rows"))  # at most `size` rows in a group
-    return packed.select("dims", "block", F.col("rows.vec_id").alias("ids"), F.flatten("rows.q").alias("q"))
-
-
-def _matrix(q, dims: int) -> np.ndarray:
+def _matrix(q, n: int, width: int) -> np.ndarray:
     """As doubles where every inner product is exact in them, else as 64-bit or, beyond that, unbounded integers."""
-    q = np.asarray(q, dtype=np.int64).reshape(-1, dims)
+    q = np.asarray(q, dtype=np.int64).reshape(n, width)
     most = float(np.abs(q.astype(np.float64)).max(initial=0))
-    if most * most * max(dims, 1) < 2**53:
+    if most * most * max(width, 1) < 2**53:
         return q.astype(np.float64)
-    return q if most * most * max(dims, 1) < 2**62 else q.astype(object)
+    return q if most * most * max(width, 1) < 2**62 else q.astype(object)
 
 
 def _same_kind(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -47,112 +45,139 @@ def _same_kind(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return a.astype(kind), b.astype(kind)
 
 
-def partial_scores(queries: np.ndarray, rows: np.ndarray, lists: int = LISTS) -> list[np.ndarray]:
-    """Inner products over each block of dimensions: the local score lists."""
-    cuts = np.linspace(0, rows.shape[1], lists + 1).astype(int)
-    return [queries[:, a:b] @ rows[:, a:b].T for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
+def _cells(rows: DataFrame, size: int, lists: int) -> DataFrame:
+    """list, dims, block, nos, ids and q (all components of the list in one array) of the rows, `size` of one dimension count in a block."""
+    rows = rows.withColumn("block", F.floor(F.col("no") / size).cast("int"))
+    packed = rows.groupBy("dims", "block").agg(F.sort_array(F.collect_list(F.struct("no", "vec_id", "q"))).alias("rows"))  # at most `size` rows in a group
+    edge = lambda i: F.floor(F.col("dims") * i / lists).cast("int")
+    one = lambda i: F.struct(F.lit(i).alias("list"), F.flatten(F.transform("rows.q", lambda q: F.slice(q, edge(i) + 1, edge(i + 1) - edge(i)))).alias("q"))
+    split = packed.select("dims", "block", F.col("rows.no").alias("nos"), F.col("rows.vec_id").alias("ids"), F.explode(F.array(*[one(i) for i in range(lists)])).alias("part"))
+    return split.select("part.list", "dims", "block", "nos", "ids", "part.q")
+
 
+def _pairs(asked: DataFrame, cells: DataFrame, lists: int) -> DataFrame:
+    """Each block of queries with each block of rows, list by list: the search's inherent work, streamed block by block."""
+    asked = asked.select(*[F.col(c).alias(f"query_{c}") for c in asked.columns])
+    sides = lambda i: (asked.filter(F.col("query_list") == i), cells.filter(F.col("list") == i))
+    return reduce(DataFrame.union, (a.crossJoin(b) for a, b in map(sides, range(lists))))
 
-def _heads(parts: list[np.ndarray], own: np.ndarray, k: int, floor: int) -> Iterator[list[int]]:
-    """Phase 1 for each query: exact sums of the rows at the head of some list, the k best of them, as far as there are any."""
-    total = sum(parts)
-    if total.shape[1] <= k:
-        for q in range(len(total)):
-            yield sorted((int(x) for x in total[q][~own[q]]), reverse=True)
-        return
-    seen = np.zeros(total.shape, bool)
-    for p in parts:
-        np.put_along_axis(seen, np.argpartition(p.astype(np.float64), -k, axis=1)[:, -k:], True, axis=1)
-    seen &= ~own
-    for q in range(len(total)):
-        yield sorted((int(x) for x in total[q][seen[q]]), reverse=True)[:k]
 
+def partial_scores(x) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Query ids, row numbers and the local scores of a pair of blocks in one list; a query's own id has the least score there is."""
+    n, m = len(x.query_ids), len(x.ids)
+    width = len(x.q) // m
+    a, b = _same_kind(_matrix(x.query_q, n, width), _matrix(x.q, m, width))
+    scores = a @ b.T
+    qids, ids = np.asarray(x.query_ids, np.int64), np.asarray(x.ids, np.int64)
+    return qids, np.asarray(x.nos, np.int64), scores, qids[:, None] == ids[None, :]
 
-def top_k(vectors: DataFrame, k: int = 20, every: int = 20, lists: int = LISTS) -> DataFrame:
+
+def top_k(vectors: DataFrame, k: int = 20, every: int = 20, lists: int = LISTS, report: dict | None = None) -> DataFrame:
     """query_id, rank, vec_id, score: for each row whose vec_id is divisible by `every`, its k best inner products among all other rows.
 
-    Rows lie in blocks of ROW_BLOCK, queries in blocks of QUERY_BLOCK; each query block goes to each row block. A score is the sum of
-    its lists' partial scores, one list for each block of dimensions, and a row block holds its part of every list.
-    1. Each row block sends the exact sums of the rows that head one of its lists, k numbers a query at most. The k-th best over all
-       blocks is a safe cutoff: k rows reach it.
-    2. The cutoff goes back. Shifted by each list's least value in the block, partial scores are not negative, so a row that reaches the
-       cutoff has a list in which it reaches an equal share of the shifted cutoff. Only such rows are collected.
-    3. Their remaining partial scores are resolved, and those that reach the cutoff (k a query and block at most, by score and then
-       smaller vec_id) are merged to the result.
-    Merging takes FAN_IN blocks' lists at a time, so no task holds more than FAN_IN * k entries of a query.
+    A score is the sum of its lists' partial scores, one list for each block of dimensions; the lists lie apart, cut into cells of ROW_BLOCK
+    rows, and blocks of QUERY_BLOCK queries visit the cells of each list.
+    1. Each list sends a query its local head, the k best partial scores. The rows in the heads are scored in full; the k-th best of these
+       scores is a safe cutoff, which k rows reach.
+    2. The cutoff goes back. A row that reaches it has a list in which it reaches an equal share of it, so each list collects the rows over
+       that share, and visits only cells whose head is over it.
+    3. Rows seen in every list have their score. Of the others, those whose unseen parts (under the share, and at most the list's best) could
+       still lift them to the cutoff are resolved from their vectors. The k best, by score and then smaller vec_id, are the answer.
+    Of rows with one vector, only the k + 1 smallest vec_ids can be in an answer, and repeated rows count by their number; so a vector that very
+    many rows share is a few rows. Merging takes FAN_IN cells' heads at a time.
 
     Vectors that are null, have a null id, or hold null or non-finite components take no part. A query meets vectors of as many
     dimensions only. Rows that share a vec_id: each is a candidate; as a query the least vector counts, and no row of its own id is a
-    candidate. Fewer than k candidates: all. Ties go to the smaller vec_id. An empty table gives no rows."""
+    candidate. Fewer than k candidates: all. Ties go to the smaller vec_id. An empty table gives no rows. report: gets the numbers of rows,
+    queries, entries collected in phase 2 and rows resolved in phase 3."""
     spark = vectors.sparkSession
     scratch = Scratch(spark, "topk")
-    rows = scratch.save(quantise(spread(vectors)).withColumn("dims", F.size("q")), "rows")
-    rows = number_rows(rows, F.col("vec_id"), [F.col("vec_id"), F.col("q")], "no", buckets=256)
-    asked = rows.filter(F.pmod("vec_id", F.lit(every)) == 0).groupBy("vec_id").agg(F.min(F.struct("dims", "q")).alias("v")).select("vec_id", "v.dims", "v.q")
-    asked = number_rows(asked, F.col("vec_id"), [F.col("vec_id")], "no", buckets=256)
-    row_blocks = scratch.save(_blocks(rows, ROW_BLOCK, k), "row_blocks")
-    query_blocks = scratch.save(_blocks(asked, QUERY_BLOCK, k), "query_blocks")
-    targets = row_blocks.select("dims", "block").groupBy("dims").agg(F.collect_set("block").alias("to"))  # numbers of blocks alone
-    parts = max(spark.sparkContext.defaultParallelism, row_blocks.count() * query_blocks.count() // 4)
-    sent = query_blocks.join(targets, "dims").select("dims", F.col("block").alias("query_block"), F.col("ids").alias("query_ids"), F.col("q").alias("query_q"), F.explode("to").alias("block"))
-    grid = sent.repartition(int(parts), "query_block", "block", "dims").join(row_blocks, ["dims", "block"])
-    grid = scratch.save(grid, "grid") if False else grid
-
-    def local(batch: pd.DataFrame):
-        for x in batch.itertuples(index=False):
-            a, b = _same_kind(_matrix(x.query_q, x.dims), _matrix(x.q, x.dims))
-            ids, qids = np.asarray(x.ids, np.int64), np.asarray(x.query_ids, np.int64)
-            yield x, ids, qids, partial_scores(a, b, lists), qids[:, None] == ids[None, :]
+    kept = scratch.save(quantise(spread(vectors)).withColumn("dims", F.size("q")), "vectors")
+    asked = kept.filter(F.pmod("vec_id", F.lit(every)) == 0).groupBy("vec_id").agg(F.min(F.struct("dims", "q")).alias("v")).select("vec_id", "v.dims", "v.q")
+    n = kept.count()
+    asked = scratch.save(number_rows(asked, F.col("vec_id"), [F.col("vec_id")], "no", rows=n // every), "asked")
+    same = kept.groupBy("vec_id", "dims", "q").agg(F.least(F.count(F.lit(1)), F.lit(k)).cast("int").alias("times"))
+    same = same.withColumn("of_vector", F.row_number().over(Window.partitionBy("q").orderBy("vec_id"))).filter(F.col("of_vector") <= k + 1).drop("of_vector")
+    rows = scratch.save(number_rows(same, F.struct("vec_id", "q"), [F.col("vec_id"), F.col("q")], "no", rows=n), "rows")
+    cells = scratch.save(_cells(rows, ROW_BLOCK, lists), "cells")
+    query_cells = scratch.save(_cells(asked, QUERY_BLOCK, lists).drop("nos"), "query_cells")
 
     def heads(batches):
         for batch in batches:
-            for x, _, qids, scores, own in local(batch):
-                yield pd.DataFrame({"query_id": qids, "block": x.block, "scores": list(_heads(scores, own, k, 0))})
-
-    best = _merge(grid.mapInPandas(heads, "query_id bigint, block int, scores array<bigint>"), "scores", k, scratch, "heads", row_blocks)
-    cutoffs = best.select("query_id", F.when(F.size("scores") >= k, F.element_at("scores", k)).alias("cutoff"))
-    block_of = asked.select(F.col("vec_id").alias("query_id"), F.floor(F.col("no") / QUERY_BLOCK).cast("int").alias("query_block"), "dims")
-    cutoffs = scratch.save(cutoffs.join(block_of, "query_id").groupBy("dims", "query_block").agg(F.sort_array(F.collect_list(F.struct("query_id", "cutoff"))).alias("cut")), "cutoffs")
-    safe = grid.join(cutoffs, ["dims", "query_block"])
-
-    def collect(batches):
+            for x in batch.itertuples(index=False):
+                if x.query_dims != x.dims:
+                    continue
+                qids, nos, scores, own = partial_scores(x)
+                found = []
+                for q, s in enumerate(scores):
+                    others = np.flatnonzero(~own[q])
+                    s = s[others]
+                    best = np.argpartition(-s.astype(np.float64), k - 1)[:k] if len(s) > k else np.arange(len(s))
+                    found.append([{"score": int(s[i]), "no": int(nos[others[i]])} for i in best])
+                yield pd.DataFrame({"query_id": qids, "list": x.list, "block": x.block, "query_block": x.query_block, "head": found})
+
+    kinds = "query_id bigint, list int, block int, query_block int, head array<struct<score:bigint,no:bigint>>"
+    local = scratch.save(_pairs(query_cells, cells, lists).mapInPandas(heads, kinds), "heads")
+    best = scratch.save(_merge(local.select("query_id", "list", "block", "head"), k, cells), "best")
+    seen = best.select("query_id", F.explode("head.no").alias("no")).distinct()
+    place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score")))
+    kth = _resolved(seen, rows, asked).withColumn("nth", place).filter(F.col("nth") == k).select("query_id", F.col("score").alias("cutoff"))
+    tops = best.groupBy("query_id").agg(F.map_from_entries(F.collect_list(F.struct("list", F.array_max("head.score").alias("top")))).alias("tops"))
+    cutoffs = scratch.save(tops.join(kth, "query_id", "left"), "cutoffs")
+    live = local.join(kth, "query_id", "left").filter(F.col("cutoff").isNull() | (F.array_max("head.score") * lists >= F.col("cutoff")))
+    live = live.groupBy(F.col("query_block").alias("block"), "list").agg(F.collect_set("block").alias("live"))  # numbers of blocks alone
+    cuts = cutoffs.join(asked.select(F.col("vec_id").alias("query_id"), F.floor(F.col("no") / QUERY_BLOCK).cast("int").alias("block"), "dims"), "query_id")
+    cuts = cuts.groupBy("dims", "block").agg(F.map_from_entries(F.collect_list(F.struct("query_id", "cutoff"))).alias("cut"))
+    sharp = scratch.save(query_cells.join(cuts, ["dims", "block"]).join(live, ["block", "list"]), "sharp")
+
+    def over_share(batches):
         for batch in batches:
-            cuts = [{c["query_id"]: c["cutoff"] for c in cut} for cut in batch["cut"]]
-            for (x, ids, qids, scores, own), cut in zip(local(batch), cuts, strict=True):
-                least = [p.min(axis=1) if p.shape[1] else np.zeros(len(p)) for p in scores]
+            for x in batch.itertuples(index=False):
+                if x.query_dims != x.dims or x.block not in x.query_live:
+                    continue
+                qids, nos, scores, own = partial_scores(x)
+                cut = dict(x.query_cut)
                 found = []
-                for q, qid in enumerate(qids):
+                for q, qid in enumerate(qids.tolist()):
                     tau = cut.get(qid)
-                    if tau is None:
-                        some = np.flatnonzero(~own[q])
-                    else:
-                        share = (tau - sum(m[q] for m in least)) / lists
-                        reach = scores[0][q] - least[0][q] >= share
-                        for p, m in zip(scores[1:], least[1:], strict=True):
-                            reach |= p[q] - m[q] >= share
-                        some = np.flatnonzero(reach.astype(bool) & ~own[q])
-                    total = sum(p[q, some] for p in scores)
-                    if tau is not None:
-                        some, total = some[total >= tau], total[total >= tau]
-                    order = sorted(zip((-int(t) for t in total), ids[some].tolist(), strict=True))[:k]
-                    found.append([{"score": -s, "back": -v} for s, v in order])
-                yield pd.DataFrame({"query_id": qids, "block": x.block, "scores": found})
-
-    kinds = "query_id bigint, block int, scores array<struct<score:bigint,back:bigint>>"
-    best = _merge(safe.mapInPandas(collect, kinds), "scores", k, scratch, "best", row_blocks)
-    out = best.select("query_id", F.posexplode("scores").alias("at", "s"))
-    return out.select("query_id", (F.col("at") + 1).alias("rank"), (-F.col("s.back")).alias("vec_id"), F.col("s.score").alias("score"))
-
-
-def _merge(lists: DataFrame, name: str, k: int, scratch: Scratch, tag: str, row_blocks: DataFrame) -> DataFrame:
-    """The k greatest entries of each query's lists, FAN_IN lists at a time."""
-    out = lists.withColumn("group", F.floor(F.col("block") / FAN_IN).cast("int"))
-    n = row_blocks.agg(F.coalesce(F.max("block"), F.lit(0))).first()[0] + 1
+                    reach = ~own[q] if tau is None else ~own[q] & np.asarray(scores[q] * lists >= tau, bool)
+                    found.append(np.flatnonzero(reach))
+                at = np.concatenate(found)
+                of = np.repeat(np.arange(len(found)), [len(f) for f in found])
+                yield pd.DataFrame({"query_id": qids[of], "no": nos[at], "list": x.list, "part": scores[of, at].astype(np.int64)})
+
+    entries = scratch.save(_pairs(sharp, cells, lists).mapInPandas(over_share, "query_id bigint, no bigint, list int, part bigint"), "entries")
+    sums = entries.groupBy("query_id", "no").agg(F.sum("part").alias("score"), F.collect_list("list").alias("lists"))  # as many as there are lists
+    sums = sums.join(cutoffs, "query_id")
+    unseen = F.aggregate(F.map_entries(F.map_filter("tops", lambda i, _: ~F.array_contains("lists", i))), F.lit(0).cast("bigint"), lambda acc, e: acc + F.least(e["value"], F.floor(F.col("cutoff") / lists)))
+    sums = scratch.save(sums.filter(F.col("cutoff").isNull() | (F.col("score") + unseen >= F.col("cutoff"))).select("query_id", "no", "score", (F.size("lists") == lists).alias("whole"), "cutoff"), "sums")
+    rest = _resolved(sums.filter("not whole").select("query_id", "no", "cutoff"), rows, asked)
+    if report is not None:
+        report |= {"rows": rows.count(), "queries": asked.count(), "entries": entries.count(), "resolved": sums.filter("not whole").count()}
+    known = sums.filter("whole").join(rows.select("no", "vec_id", "times"), "no").select("query_id", "vec_id", "times", "score", "cutoff")
+    every_one = known.union(rest.select("query_id", "vec_id", "times", "score", "cutoff")).filter("cutoff IS NULL OR score >= cutoff")
+    every_one = every_one.withColumn("again", F.explode(F.sequence(F.lit(1), F.col("times"))))
+    rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
+    return every_one.withColumn("rank", rank).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+
+
+def _resolved(pairs: DataFrame, rows: DataFrame, asked: DataFrame) -> DataFrame:
+    """pairs (query_id, no and more) with the row's vec_id and times, and the score from both vectors."""
+    a = asked.select(F.col("vec_id").alias("query_id"), F.col("q").alias("query_q"))
+    both = pairs.join(rows.select("no", "vec_id", "times", "q"), "no").join(a, "query_id")
+    score = F.aggregate(F.zip_with("q", "query_q", lambda x, y: x * y), F.lit(0).cast("bigint"), lambda acc, x: acc + x)
+    return both.withColumn("score", score).drop("q", "query_q")
+
+
+def _merge(local: DataFrame, k: int, cells: DataFrame) -> DataFrame:
+    """query_id, list and head: the k greatest entries of each query's cells in a list, FAN_IN cells at a time."""
+    out = local.withColumn("group", F.floor(F.col("block") / FAN_IN).cast("int"))
+    n = cells.agg(F.coalesce(F.max("block"), F.lit(0))).first()[0] + 1
     while True:
-        merged = F.slice(F.sort_array(F.flatten(F.collect_list(name)), asc=False), 1, k)
         last = n <= FAN_IN
-        out = out.groupBy("query_id", *[] if last else ["group"]).agg(merged.alias(name))
+        merged = F.slice(F.sort_array(F.flatten(F.collect_list("head")), asc=False), 1, k)
+        out = out.groupBy("query_id", "list", *[] if last else ["group"]).agg(merged.alias("head"))
         if last:
-            return scratch.save(out, tag)
+            return out
         n = -(-n // FAN_IN)
         out = out.withColumn("group", F.floor(F.col("group") / FAN_IN).cast("int"))

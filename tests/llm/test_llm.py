@@ -222,21 +222,46 @@ def test_circulant_signatures_estimate_similarity():
 # ---- exact search ----
 
 
-def test_top_k(spark):
-    rng = np.random.default_rng(4)
-    v = rng.normal(size=(300, 10)).round(1)
-    rows = [(i * 5, v[i % 250].tolist()) for i in range(300)] + [(1_000_000, None), (1_000_020, [1.0, None]), (1_000_040, [float("nan")] * 10), (None, v[0].tolist()), (2_000_000, [1.0, 2.0])]
+def check_top_k(spark, rows, k, report=None, columns="vec_id bigint, embedding array<double>"):
+    """Against all pairs. Rows that share a vec_id are candidates each; the least of their vectors asks."""
     got = collections.defaultdict(list)
-    for r in topk.top_k(spark.createDataFrame(rows, "vec_id bigint, embedding array<double>"), 7).collect():
+    for r in topk.top_k(spark.createDataFrame(rows, columns), k, report=report).collect():
         got[r["query_id"]].append((r["rank"], -r["score"], r["vec_id"]))
-    q = np.floor(64 * np.array([x[1] for x in rows[:300]])).astype(int)
-    for i in range(0, 300, 4):
-        best = sorted((-int(q[i] @ q[j]), rows[j][0]) for j in range(300) if j != i)[:7]
-        assert sorted(got.pop(rows[i][0])) == [(k + 1, *b) for k, b in enumerate(best)]
+    sound = [(x[0], tuple(np.floor(64 * np.array(x[1], float)).astype(int).tolist())) for x in rows if x[0] is not None and x[1] is not None and all(c is not None and np.isfinite(c) for c in x[1])]
+    asking = {}
+    for i, q in sound:
+        if i % 20 == 0:
+            asking[i] = min(asking.get(i, (len(q), q)), (len(q), q))
+    for i, (n, q) in asking.items():
+        best = sorted((-sum(a * b for a, b in zip(q, v)), j) for j, v in sound if j != i and len(v) == n)[:k]
+        assert sorted(got.pop(i, [])) == [(r + 1, *b) for r, b in enumerate(best)]
     assert not got
+
+
+def test_top_k(spark):
+    rng = np.random.default_rng(4)
+    v = rng.normal(size=(300, 10)).round(1)
+    odd = [(1_000_000, None), (1_000_020, [1.0, None]), (1_000_040, [float("nan")] * 10), (None, v[0].tolist()), (2_000_000, [1.0, 2.0]), (3_000_000, []), (4_000_000, [-1.0]), (4_000_020, [2.0]), (4_000_001, [-3.0])]
+    rows = [(i * 5, v[i % 250].tolist()) for i in range(300)] + odd
+    rows += [(20, v[9].tolist()), (20, v[1].tolist()), (7, v[8].tolist()), (7, v[8].tolist())]  # repeated ids, as queries and as candidates
+    check_top_k(spark, rows, 7)
+    clash = [(i, x, 1, 2, "c") for i, x in rows[:60]]
+    check_top_k(spark, clash, 3, columns="vec_id bigint, embedding array<double>, no int, dims int, score string")
     assert topk.top_k(spark.createDataFrame([], "vec_id bigint, embedding array<double>")).isEmpty()
 
 
+def test_top_k_over_many_blocks_touches_few_pairs(spark, monkeypatch):
+    for name, value in (("ROW_BLOCK", 64), ("QUERY_BLOCK", 8), ("FAN_IN", 3)):
+        monkeypatch.setattr(topk, name, value)
+    rng = np.random.default_rng(6)
+    v, hot = rng.normal(size=(900, 12)).round(2), rng.normal(size=12).round(2).tolist()
+    rows = [(i, v[i].tolist()) for i in range(900)] + [(1000 + i, hot) for i in range(450)]  # a third of all rows share a vector
+    report: dict = {}
+    check_top_k(spark, rows, 5, report)
+    pairs = report["rows"] * report["queries"]
+    assert report["rows"] == 906 and report["entries"] < 0.15 * topk.LISTS * pairs and report["resolved"] < 0.2 * pairs
+
+
 # ---- secrets ----
 
 ASSIGN = re.compile(r"""((?ai:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
