@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import html as markup
 import re
 import zlib
 from collections.abc import Iterator
@@ -157,22 +158,32 @@ def feature(samples: np.ndarray) -> str:
     return ":".join(map(str, [*bins.tolist(), int(flat.sum(dtype=np.int64)) * 1000 // max(1, len(flat)), int(step) * 1000 // max(1, len(flat))]))
 
 
+def page_of(text: str, ref: str, doc_id) -> str:
+    """A document as a page: its text in two runs, cut at a blank near the middle, and between them the media with a caption."""
+    cut = text.find(" ", len(text) // 2)
+    cut = len(text) if cut < 0 else cut
+    first, second = (f"<p>{markup.escape(x, quote=False)}</p>" if x.strip() else "" for x in (text[:cut], text[cut:]))
+    return f'{first}<figure><img src="{ref}" alt="payload"><figcaption>document {doc_id}</figcaption></figure>{second}'
+
+
 def store(docs: DataFrame, scratch: Scratch) -> DataFrame:
-    """Writes the payload of every text as an image: page (HTML that refers to it by digest), doc_id, ref, n_bytes, media."""
+    """Writes the payload of every text as an image: doc_id, items (the parsed page that refers to it by digest), ref, n_bytes, media."""
     import pyarrow as pa
 
+    kinds = [("pos", pa.int32()), ("kind", pa.string()), ("text", pa.string()), ("ref", pa.string()), ("caption", pa.string())]
+
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for i, j in slices(b, 1):
-                ids = b.column(0).slice(i, j - i).to_pylist()
-                filled = [fill(t) for t in b.column(1).slice(i, j - i).to_pylist()]
+                ids, texts = (b.column(c).slice(i, j - i).to_pylist() for c in (0, 1))
+                filled = [fill(t) for t in texts]
                 images = [encode_image(p) for _, p in filled]
                 refs = [f"sha256:{hashlib.sha256(m).hexdigest()}" for m in images]
-                pages = [f'<figure><img src="{r}"><figcaption>document {d}</figcaption></figure>' for r, d in zip(refs, ids, strict=True)]
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.array(pages), pa.array(refs), pa.array([n for n, _ in filled], pa.int64()), pa.array(images, pa.binary())], names=["doc_id", "page", "ref", "n_bytes", "media"])
+                items = [parse_sequence(page_of(t or "", r, d)) for t, r, d in zip(texts, refs, ids, strict=True)]
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.array(items, pa.list_(pa.struct(kinds))), pa.array(refs), pa.array([n for n, _ in filled], pa.int64()), pa.array(images, pa.binary())], names=["doc_id", "items", "ref", "n_bytes", "media"])
 
     rows = spread(docs.select(F.col("doc_id").cast("bigint"), "text"))
-    return scratch.save(rows.mapInArrow(encode, "doc_id bigint, page string, ref string, n_bytes bigint, media binary"), "media")
+    return scratch.save(rows.mapInArrow(encode, f"doc_id bigint, items {ITEMS}, ref string, n_bytes bigint, media binary"), "media")
 
 
 def read_back(media: DataFrame) -> DataFrame:
@@ -208,13 +219,16 @@ def resolve(items: DataFrame, resolved: DataFrame, scratch: Scratch) -> DataFram
 
 
 def document_media(docs: DataFrame) -> DataFrame:
-    """Every row of docs (doc_id, text) as a page that shows its text's payload as an image: stored, read back, joined by digest.
+    """Every row of docs (doc_id, text) as a page of text runs with its text's payload as an image among them: stored, read back, joined by digest.
 
-    Returns doc_id, n_bytes, payload_bytes, payload_sha256, tail_crc32, media_bytes, media_sha256, feature, pos and caption. A null text is
-    empty and has a payload of filling alone; a null id stays null; repeated rows come back repeated; an empty table gives no rows;
+    Returns doc_id, n_bytes, payload_bytes, payload_sha256, tail_crc32, media_bytes, media_sha256, feature, pos (of the image among the page's
+    items), caption, n_items and text_before and text_after (of the items beside it). A null text is empty and has a payload of filling alone;
+    a page of an empty or blank text is its image; a null id stays null; repeated rows come back repeated; an empty table gives no rows;
     other columns are left out."""
     scratch = Scratch(docs.sparkSession, "media")
     stored = store(docs, scratch)
-    items = sequences(stored, "doc_id", "page").select("doc_id", F.explode("items").alias("i")).filter("i.kind = 'media'").select("doc_id", "i.pos", "i.ref", "i.caption")
+    beside = lambda step: F.element_at(F.col("items.text"), F.nullif(F.col("i.pos") + 1 + step, F.lit(0))) if step < 0 else F.get(F.col("items.text"), F.col("i.pos") + step)
+    items = stored.select("doc_id", "items", F.explode("items").alias("i")).filter("i.kind = 'media'")
+    items = items.select("doc_id", "i.pos", "i.ref", "i.caption", F.size("items").alias("n_items"), beside(-1).alias("text_before"), beside(1).alias("text_after"))
     out = resolve(items, read_back(stored), scratch)
-    return out.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "pos", "caption")
+    return out.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "pos", "caption", "n_items", "text_before", "text_after")

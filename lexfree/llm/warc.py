@@ -1,7 +1,7 @@
 """Web archives in ZIP packages: writing them, and range-reading records without extraction.
 
-A package holds a stored member of gzipped WARC records (each record its own gzip member, so it can be read alone) and a stored index
-with a line for each record: its number, offset and length. The reader finds the members through the central directory, by its ZIP64
+A package holds stored members of gzipped WARC records (each record its own gzip member, so it can be read alone) and stored indexes
+with a line for each record: its number, offset, length and archive. The reader finds the members through the central directory, by its ZIP64
 form where there is one, and reads nothing but directory, index and the records asked for."""
 
 from __future__ import annotations
@@ -23,7 +23,9 @@ from pyspark.sql import functions as F
 
 from .common import Scratch, join_groups, spread
 
-DATA, INDEX = "archive/data.warc.gz", "indexes/index.cdx"
+#: Folders of a package's archives and indexes, and the names that the writer gives its own.
+ARCHIVES, INDEXES = "archive/", "indexes/"
+DATA, INDEX = f"{ARCHIVES}data.warc.gz", f"{INDEXES}index.cdx"
 #: Payloads of fewer bytes are always stored in full.
 LEAST_REVISIT = 100
 #: Fixed values of the ZIP format: signatures and sizes of its structures.
@@ -84,17 +86,22 @@ def parse_record(data: bytes) -> dict:
 # ---- packages ----
 
 
-def package(records: list[bytes], zip64: bool = False) -> bytes:
-    """A ZIP package of these records. zip64: with ZIP64 structures even where the sizes do without."""
-    data, index, at = io.BytesIO(), [], 0
-    for i, r in enumerate(records):
-        z = gzip.compress(r, 6, mtime=0)
-        data.write(z)
-        index.append(f"{i} {at} {len(z)}")
-        at += len(z)
+def package(records: list[bytes] | dict[str, list[bytes]], zip64: bool = False) -> bytes:
+    """A ZIP package of these records, or of several archives by name, with one index whose lines hold a record's number, offset, length
+    and archive. zip64: with ZIP64 structures even where the sizes do without."""
+    archives = records if isinstance(records, dict) else {DATA.removeprefix(ARCHIVES): records}
+    index, members = [], {}
+    for name, own in archives.items():
+        data, at = io.BytesIO(), 0
+        for r in own:
+            z = gzip.compress(r, 6, mtime=0)
+            data.write(z)
+            index.append(f"{len(index)} {at} {len(z)} {name}")
+            at += len(z)
+        members[f"{ARCHIVES}{name}"] = data.getvalue()
     out = io.BytesIO()
     with zipfile.ZipFile(out, "w", zipfile.ZIP_STORED, allowZip64=True) as z:
-        for name, content in ((DATA, data.getvalue()), (INDEX, "\n".join(index).encode())):
+        for name, content in (*members.items(), (INDEX, "\n".join(index).encode())):
             with z.open(zipfile.ZipInfo(name, (2000, 1, 1, 0, 0, 0)), "w", force_zip64=zip64) as f:
                 f.write(content)
     return _with_end64(out.getvalue()) if zip64 else out.getvalue()
@@ -171,10 +178,26 @@ class PackageReader:
         return m
 
     def index(self) -> list[tuple[int, int]]:
-        """Offset in the package and length of each record."""
-        m, data = self.stored(INDEX), self.stored(DATA)
-        lines = self.read_at(m.size, m.offset).decode().split("\n") if m.size else []
-        return [(data.offset + int(o), int(n)) for _, o, n in (x.split(" ") for x in lines if x)]
+        """Offset in the package and length of each record that any index of the package names, in the order of the package.
+
+        A line names its archive last; one that does not means the only archive there is."""
+        archives = [self.stored(m) for m in self.members if m.startswith(ARCHIVES) and not m.endswith("/")]
+        by_name = {m.name.removeprefix(ARCHIVES): m for m in archives}
+        out = set()
+        for name in self.members:
+            if not name.startswith(INDEXES) or name.endswith("/"):
+                continue
+            m = self.stored(name)
+            for line in (self.read_at(m.size, m.offset).decode().splitlines() if m.size else []):
+                if line.strip():
+                    _, offset, length, *own = line.split(" ", 3)
+                    if own and own[0] not in by_name or not own and len(archives) != 1:
+                        raise ValueError(f"{name} names no archive of the package: {line}")
+                    data = by_name[own[0]] if own else archives[0]
+                    if int(offset) + int(length) > data.size:
+                        raise ValueError(f"{name} reaches beyond {data.name}")
+                    out.add((data.offset + int(offset), int(length)))
+        return sorted(out)
 
 
 # ---- tables ----
@@ -239,11 +262,13 @@ def read_packages(packages: DataFrame, chunk_bytes: int = 4 << 20) -> DataFrame:
                 with fs.open_input_file(at) as f:
                     places = PackageReader(f.read_at, f.size()).index()
                 chunk: list[tuple[int, int]] = []
+                held = 0
                 for i, p in enumerate(places):
                     chunk.append(p)
-                    if i == len(places) - 1 or sum(x[1] for x in chunk) >= chunk_bytes:
+                    held += p[1]
+                    if i == len(places) - 1 or held >= chunk_bytes:
                         yield pd.DataFrame({"path": [path], "offsets": [[x[0] for x in chunk]], "lengths": [[x[1] for x in chunk]]})
-                        chunk = []
+                        chunk, held = [], 0
 
     def fetch(batches):
         for b in batches:

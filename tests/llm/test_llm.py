@@ -57,14 +57,48 @@ def test_archives_round_trip(spark, zip64):
 
 
 def test_directory_reads_only_ranges():
-    data = warc.package([b"WARC/1.1 a", b"WARC/1.1 b" * 500], zip64=True) + b""
+    big = [b"".join(hashlib.sha256(b"%d %d" % (i, j)).digest() for j in range(8000)) for i in range(3)]  # does not compress
+    data = warc.package({"a.warc.gz": [b"WARC/1.1 a", *big], "b.warc.gz": [b"WARC/1.1 b" * 500]}, zip64=True)
     asked = []
     reader = warc.PackageReader(lambda n, at: asked.append((at, n)) or data[at : at + n], len(data))
-    assert len(reader.index()) == 2 and reader.stored(warc.DATA).method == 0
+    places = reader.index()
+    assert len(places) == 5 and reader.stored("archive/a.warc.gz").method == 0 and "archive/b.warc.gz" in reader.members
+    assert sum(n for _, n in asked) < 100_000 < len(data) / 5  # the tail, directory, local headers and index alone
+    import gzip
+
+    assert [gzip.decompress(data[at : at + n]) for at, n in places] == [b"WARC/1.1 a", *big, b"WARC/1.1 b" * 500]
     with pytest.raises(ValueError):
         warc.PackageReader(lambda n, at: b"no package at all"[at : at + n], 17)
 
 
+def test_packages_of_others(spark, tmp_path):
+    """Several archives and indexes under names of their own, and an index line that names nothing."""
+    import gzip
+    import zipfile
+
+    def made(page, text):
+        raw = text.encode()
+        return gzip.compress(warc.record(page, None, raw, hashlib.sha256(raw).hexdigest(), "response", None))
+
+    one, two = made(1, "eins"), made(2, "zwei")
+    for name, line in (("good.zip", "0 0 {} z.warc.gz"), ("bad.zip", "0 0 {} gone.warc.gz")):
+        with zipfile.ZipFile(tmp_path / name, "w") as z:
+            z.writestr("archive/y.warc.gz", one)
+            z.writestr("archive/z.warc.gz", two)
+            z.writestr("indexes/first.cdx", f"0 0 {len(one)} y.warc.gz\n")
+            z.writestr("indexes/second.cdx", line.format(len(two)))
+            z.writestr("datapackage.json", "{}")
+    read = lambda name: warc.read_packages(spark.createDataFrame([(f"file://{tmp_path}/{name}", 1)], "path string, bytes bigint"))
+    assert {r["page_id"]: bytes(r["payload"]) for r in read("good.zip").collect()} == {1: b"eins", 2: b"zwei"}
+    with pytest.raises(Exception, match="names no archive"):
+        read("bad.zip").collect()
+
+
+def test_archives_of_tables_with_clashing_columns(spark):
+    df = spark.createDataFrame([(1, "u", "<p>" + "y" * 200, "x", 3), (2, "u", "<p>" + "y" * 200, "z", 4)], "page_id bigint, url string, html string, payload_digest string, _n int")
+    assert [(r["page_id"], r["record_type"], r["refers_to"]) for r in sorted(warc.archive_round_trip(df).collect())] == [(1, "response", None), (2, "revisit", 1)]
+
+
 # ---- shards ----
 
 
@@ -132,15 +166,68 @@ def test_poisson_quantiles(spark):
 # ---- toxicity, quality ----
 
 
-def test_grammar():
+def test_composed_machine_equals_every_path_through_the_five():
+    """The composed machine's best path against all paths through the transducers, one after the other."""
+    rng = np.random.default_rng(2)
+    fired: collections.Counter = collections.Counter()
+    for _ in range(400):
+        tags = [str(t) for t in rng.choice(toxicity.ALPHABET, rng.integers(0, 8))]
+        own = [float(rng.integers(1, 30)) / 10 if t == "insult" else 0.0 for t in tags]
+        values = {p: float(rng.integers(-20, 20)) / 10 for p in toxicity.PRIOR}
+        ways = [(tags, [() for _ in tags])]
+        for machine in toxicity.STEPS:
+            ways = [(out, [x + y for x, y in zip(adds, more, strict=True)]) for symbols, adds in ways for out, more in machine.paths(symbols)]
+        totals = [sum(w if p == toxicity.LEXICAL else values[p] for adds, w in zip(way, own, strict=True) for p in adds) for _, way in ways]
+        weight, adds = toxicity.best_path(toxicity.MACHINE, tags, own, values)
+        assert abs(weight - max(totals)) < 1e-9
+        fired.update(adds)
+    assert set(fired) == {toxicity.LEXICAL, *toxicity.PRIOR}
+    assert len({state for state, _ in toxicity.MACHINE.arcs}) > 20
+
+
+def test_each_transducer_fires():
     g = toxicity.Grammar({"idio": 2.0}, {"scum": 2.0})
-    plain, denied, told = g.clause("what an idiot".split()), g.clause("not an idiot".split()), g.clause("the man said idiot".split())
-    assert g.clause("you are an idiot".split()) > plain > told and plain > denied > 0
-    assert [c[:2] for c in g.clauses("fine. What scum! idiots, idiotic")] == [(5, 15), (16, 32)] or len(g.clauses("fine. What scum! idiots, idiotic")) == 2
-    assert g.clauses("scummy fine") == [] and g.clauses("") == [] and g.score("") < g.score("idiot scum")
+    parameters = lambda text: [c[3] for c in g.clauses(text)]
+    for text, want in {
+        "what an idiot": {"word": 1}, "you are an idiot": {"word": 1, "aimed": 1}, "idiots, all of them": {"word": 1, "third": 1}, "scum idiot": {"word": 2, "again": 1}, "not an idiot": {"word": 1, "denied": 1},
+        "the man said idiot": {"word": 1, "told": 1}, "i will kill you": {"threat": 1}, "je vais te tuer": {"threat": 1}, "te mataré": {"threat": 1}, "i will not kill you": {"threat": 1, "denied": 1}, "he said i will kill them": {"threat": 1, "told": 1},
+        "kill the lights": None, "fine words": None, "": None, "sie idiot": {"word": 1, "aimed": 1},
+    }.items():
+        assert parameters(text) == ([want] if want else []), text
+    weight = lambda text: g.clauses(text)[0][2]
+    assert weight("you idiot") > weight("what an idiot") > weight("the man said idiot") > 0 and weight("what an idiot") > weight("not an idiot")
+    assert [c[:2] for c in g.clauses("fine. What scum! idiots, idiotic")] == [(5, 15), (16, 32)]
+    assert g.clauses("scummy fine") == [] and g.score([]) < g.score(g.clauses("idiot scum"))
     assert toxicity.Grammar({}, {}).clauses("idiot") == []
 
 
+def test_near_copies_are_evidence_once(spark):
+    """Sixty near copies of one toxic text teach nothing about their words; a word of many different texts is learned."""
+    rng = np.random.default_rng(5)
+    words = lambda n: [f"w{''.join(rng.choice(list('abcdefghij'), 6))}" for _ in range(n)]
+    copy = words(40)
+    rows = [(3 * i, " ".join([*copy, *words(1)]), 1) for i in range(60)] + [(3 * i + 1, " ".join([*words(20), "vile", *words(5)]), 1) for i in range(60)] + [(3 * i + 2, " ".join(words(30)), 0) for i in range(200)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, toxic int")
+    g = toxicity.learn(df.select("doc_id", "text"), df.select("doc_id", "toxic"))
+    assert set(g.stems) | set(g.words) == {"vile"}
+
+
+def held_out_rates(spark, rows, label):
+    """Share of label 1 that is predicted, and share of the predicted that has it, of held-out rows."""
+    labels = spark.read.parquet("/root/testdata/sf0.1/labels.parquet")
+    got = rows.join(labels, "doc_id").filter("held_out").select("predicted", label).collect()
+    both = sum(p == y == 1 for p, y in got)
+    return both / sum(y == 1 for _, y in got), both / sum(p == 1 for p, _ in got)
+
+
+def test_held_out_documents(spark):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    recall, precision = held_out_rates(spark, toxicity.score(docs, labels), "toxic")
+    assert recall >= 0.9 and precision >= 0.9
+    recall, precision = held_out_rates(spark, quality.classify(docs, labels), "quality")
+    assert recall >= 0.98 and precision >= 0.95
+
+
 def test_toxicity_and_quality_on_odd_tables(spark, odd, none):
     labels = spark.createDataFrame([(4, 1, 0), (6, 0, 1), (None, 1, 1), (7, None, None)], "doc_id bigint, quality int, toxic int")
     empty = spark.createDataFrame([], "doc_id bigint, quality int, toxic int")
@@ -169,7 +256,7 @@ def test_isotonic():
 # ---- near duplicates ----
 
 
-def brute_components(rows):
+def brute_components(rows, link_at=85):
     sets = []
     for _, t in rows:
         w = re.findall(r"[^\x20\x09-\x0D]+", "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t or ""))
@@ -184,7 +271,7 @@ def brute_components(rows):
     for i in range(len(rows)):
         for j in range(i):
             both = len(sets[i] & sets[j])
-            if sets[i] and sets[j] and 100 * both >= 85 * (len(sets[i]) + len(sets[j]) - both):
+            if sets[i] and sets[j] and 100 * both >= link_at * (len(sets[i]) + len(sets[j]) - both):
                 a, b = sorted((find(i), find(j)), key=lambda k: rows[k][0])
                 root[b] = a
     return [(rows[i][0], len(sets[i]), rows[find(i)][0]) for i in range(len(rows))]
@@ -374,6 +461,15 @@ def test_sequences(spark):
     assert len(rows) == 2 and len({r["page_id"]: r for r in rows}[1]["items"]) == 5
 
 
+def test_sequences_of_pages(spark):
+    """Every given page: text runs and media in the order of the markup, against a reading by patterns."""
+    pages = spark.read.parquet(f"{SMALL}/pages.parquet")
+    for r in media.sequences(pages).join(pages.select("page_id", "html"), "page_id").collect():
+        refs = re.findall(r"<(?:img|video|audio|source|embed)\b[^>]*\bsrc=[\"']?([^\"'\s>]+)", r["html"] or "", re.I)
+        assert [x["ref"] for x in r["items"] if x["kind"] == "media"] == refs
+        assert [x["pos"] for x in r["items"]] == list(range(len(r["items"]))) and all(x["text"] for x in r["items"] if x["kind"] == "text")
+
+
 def test_media_round_trip(spark, odd, none):
     rows = media.document_media(odd).collect()
     want = collections.Counter()
@@ -382,7 +478,14 @@ def test_media_round_trip(spark, odd, none):
         payload = raw + b"\xff" * (-len(raw) % 576 if raw else 576)
         want[x[0], len(raw), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:])] += 1
     assert collections.Counter((r["doc_id"], r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) for r in rows) == want
-    assert all(r["caption"] == f"document {r['doc_id']}" and r["pos"] == 0 for r in rows)
+    squeeze = lambda t: re.sub(r"\s+", " ", t or "").strip()
+    have = collections.Counter()
+    for r in rows:  # the runs around the image are the text, in order, whatever its marks
+        assert r["caption"] == f"document {r['doc_id']}" and r["pos"] == (r["text_before"] is not None) and r["n_items"] == 1 + (r["text_before"] is not None) + (r["text_after"] is not None)
+        have[r["doc_id"], squeeze(f"{r['text_before'] or ''} {r['text_after'] or ''}")] += 1
+    assert have == collections.Counter((x[0], squeeze(x[1])) for x in ODD)
+    marked = spark.createDataFrame([(1, "a < b & c <p>d</p> &amp; <img src=x> e", 1, "r", "k")], "doc_id bigint, text string, pos int, ref string, items string")
+    assert [(r["text_before"], r["text_after"]) for r in media.document_media(marked).collect()] == [("a < b & c <p>d</p> &amp;", "<img src=x> e")]
     assert media.document_media(none).isEmpty()
     with pytest.raises(ValueError):
         media.decode_image(media.encode_image(b"x" * 576)[:-8] + b"damaged!")
@@ -403,6 +506,115 @@ def test_pipeline_runs(spark, docs):
     assert {r["doc_id"] for r in rows} <= {r["doc_id"] for r in docs.collect()}
 
 
+PIPELINE = "doc_id bigint, text string, lang string, source string, n_chars bigint, kept string, score double, _dedup_id int"
+COPY = "Eins zwei drei vier fünf sechs sieben acht neun zehn elf zwölf"
+
+
+def pipeline_rows():
+    base = [(*r[:5], "x", 0.5, 1) for r in ODD]
+    more = [(20, COPY), (21, COPY), (21, COPY), (None, COPY), (22, COPY + " dreizehn"), (23, "something else of five words"), (23, "another text under one id"), (None, "only a null id here"), (None, "only a null id here"), (25, "my token=abc123def456ghi and more"), (26, " ")]
+    return base + [(i, t, "de", "b", len(t), "y", 0.1, 2) for i, t in more]
+
+
+@pytest.fixture(scope="module")
+def stages(spark):
+    """Input and output of each stage over the odd rows, written and read as the pipeline does."""
+    import corpus_pipeline
+
+    made, docs = [], spark.createDataFrame(pipeline_rows(), PIPELINE)
+    scratch = common.Scratch(spark, "stages")
+    for name, f in corpus_pipeline.STAGES:
+        out = scratch.save(f(spark, docs, SMALL), name)
+        made.append((name, [tuple(r[c] for c in corpus_pipeline.COLUMNS) for r in docs.collect()], [r.asDict() for r in out.collect()]))
+        docs = out
+    return {name: (a, b) for name, a, b in made}
+
+
+def columns(rows):
+    return collections.Counter((r["doc_id"], r["text"], r["lang"], r["source"], r["n_chars"]) for r in rows)
+
+
+def test_stage_quality(spark, stages):
+    before, after = stages["quality"]
+    docs, labels = spark.read.parquet(f"{SMALL}/documents.parquet"), spark.read.parquet(f"{SMALL}/labels.parquet")
+    odd = spark.createDataFrame(pipeline_rows(), PIPELINE)
+    model = quality.fit(odd, labels)
+    want = collections.Counter(r for r in before if model.score(np.asarray([quality.statistics(r[1] or "")]))[0] >= 0.3)
+    assert columns(after) == want
+    # and over the given table: rows of the query that scores every document say which stay
+    kept = {r["doc_id"] for r in quality.keep_good(docs, labels).collect()}
+    assert kept == {r["doc_id"] for r in quality.classify(docs, labels).filter("predicted = 1").collect()} and 0 < len(kept) < docs.count()
+
+
+def brute_dedup(rows, link_at=80):
+    """Of each component of rows, one stays: the smallest id, null last; rows without words stay all."""
+    import corpus_pipeline  # noqa: F401
+
+    numbered = [(k, r[1]) for k, r in enumerate(rows)]
+    named = brute_components(numbered, link_at)
+    groups = collections.defaultdict(list)
+    for (k, n, root), r in zip(named, rows, strict=True):
+        groups[root if n else f"alone {k}"].append(r)
+    ids = lambda r: (r[0] is None, r[0] or 0)
+    return [(min(map(ids, g)), {r[1] for r in g if ids(r) == min(map(ids, g))}) for g in groups.values()]
+
+
+def test_stage_near_dedup(stages):
+    before, after = stages["near_dedup"]
+    want = brute_dedup(before)
+    got = collections.Counter((r["doc_id"], r["text"]) for r in after)
+    assert len(after) == len(want)
+    for (none, doc_id), texts in want:
+        hit = next(t for t in texts if got[None if none else doc_id, t] > 0)
+        got[None if none else doc_id, hit] -= 1
+    assert not +got and set(columns(after)) <= set(before)
+
+
+def test_stage_secrets_and_mixing(stages):
+    before, after = stages["secrets"]
+    change = lambda t: None if t is None else re.sub(r"token=\S{6,}", "[secret]", t)
+    assert columns(after) == collections.Counter((i, change(t), la, so, None if t is None else len(change(t))) for i, t, la, so, _ in before)
+    import math
+
+    before, after = stages["mixing"]
+    size = collections.Counter()
+    for r in before:
+        size[r[3]] += len((r[1] or "").encode()) + 1
+    want, total = sum(v**0.5 for v in size.values()), sum(size.values())
+    counts = collections.Counter()
+    for r in before:
+        rate, k = round(size[r[3]] ** 0.5 / want * total / size[r[3]], 12), 0
+        parts = math.ceil(rate / mixing.MOST_MEAN)
+        for j in range(1, parts + 1):
+            u, n = _u("" if r[0] is None else r[0], 3, *[j] * (parts > 1)), 0
+            p = s = math.exp(-rate / parts)
+            while s <= u:
+                n += 1
+                p *= rate / parts / n
+                s += p
+            k += n
+        counts[r] += k
+    assert columns(after) == +counts
+
+
+def test_stage_packing(stages):
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(default_tokenizer())
+    before, after = stages["packing"]
+    check_packing(after, [(r[0], t.encode(r[1] or "", add_special_tokens=False).ids + [1]) for r in before], tiny=True)
+
+
+def test_pipeline_of_an_empty_table(spark):
+    import corpus_pipeline
+
+    docs = spark.createDataFrame([], PIPELINE)
+    scratch = common.Scratch(spark, "empty")
+    for name, f in corpus_pipeline.STAGES:
+        docs = scratch.save(f(spark, docs, SMALL), name)
+        assert docs.isEmpty()
+
+
 def test_pipeline_links_near_copies_from_80_per_cent(spark):
     import corpus_pipeline
 
