@@ -14,12 +14,12 @@ from .common import Scratch, number_rows, slices, spread
 
 END_ID = 1
 #: Word forms kept with their ids by each Python worker.
-CACHED_WORDS = 250_000
+CACHED_WORDS = 600_000
 
 # Characters for which lower-casing and splitting by the pattern below equal the tokenizer's own steps; other texts take its own path.
 _PLAIN = re.compile(r"[\t\n\r\x20-\x7e\xa1-\xa9\xab-\xb1\xb4\xb6-\xb8\xbb\xbf-\xff]*")
-# Fixed value: the split pattern of the tokenizer file, for these characters.
-_WORDS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z\xdf-\xf6\xf8-\xff]+|[0-9]|[^\sa-z0-9\xdf-\xf6\xf8-\xff]+")
+# Fixed value: the split pattern of the tokenizer file, for these characters; words first, which no other branch begins like.
+_WORDS = re.compile(r"[a-z\xdf-\xf6\xf8-\xff]+|'s|'t|'re|'ve|'m|'ll|'d|[0-9]|[^\sa-z0-9\xdf-\xf6\xf8-\xff]+")
 
 
 class WordTokenizer:
@@ -51,8 +51,6 @@ class WordTokenizer:
         return np.asarray(self.t.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
 
     def _learn(self, words: list[str]) -> None:
-        if len(self.known) + len(words) > CACHED_WORDS:
-            self.known.clear()
         for k in range(0, len(words), 2000):
             part = words[k : k + 2000]
             ids = np.asarray(self.t.encode(" ".join(part), add_special_tokens=False).ids, dtype="<u4")
@@ -69,15 +67,15 @@ class WordTokenizer:
     def encode(self, texts: list[str]) -> list[bytes]:
         plain = [_PLAIN.fullmatch(t) is not None and "<|" not in t for t in texts]
         words = [_WORDS.findall(t.lower()) if p else None for t, p in zip(texts, plain, strict=True)]
-        needed = set().union(*(w for w in words if w)) if any(words) else set()
-        new = [w for w in needed if w not in self.known]
-        if len(self.known) + len(new) > CACHED_WORDS:  # starts anew with all that these texts need
-            self.known.clear()
-            new = list(needed)
+        found = [self._whole(t) if w is None else list(map(self.known.get, w)) for t, w in zip(texts, words, strict=True)]
+        new = {x for w, f in zip(words, found, strict=True) if w and None in f for x, y in zip(w, f, strict=True) if y is None}
         if new:
-            self._learn(new)
-        known = self.known
-        return [self._whole(t) if w is None else b"".join([known[x] for x in w]) for t, w in zip(texts, words, strict=True)]
+            if len(self.known) + len(new) > CACHED_WORDS:  # starts anew with all that these texts need
+                self.known.clear()
+                new = set().union(*(w for w in words if w))
+            self._learn(sorted(new))
+            found = [list(map(self.known.get, w)) if w and None in f else f for w, f in zip(words, found, strict=True)]
+        return [f if isinstance(f, bytes) else b"".join(f) for f in found]
 
 
 #: Rests of this length or less are not binned: a class of them would hold more than CLASSES documents a bin.
