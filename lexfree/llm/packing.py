@@ -50,32 +50,36 @@ class WordTokenizer:
     def _whole(self, text: str) -> bytes:
         return np.asarray(self.t.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
 
-    def _learn(self, words: list[str]) -> None:
-        for k in range(0, len(words), 2000):
-            part = words[k : k + 2000]
-            ids = np.asarray(self.t.encode(" ".join(part), add_special_tokens=False).ids, dtype="<u4")
+    def _learn(self, words: list[str]) -> dict[str, bytes]:
+        """The ids of new word forms, which are kept; the cache starts anew where it would grow too large."""
+        out: dict[str, bytes] = {}
+        for k in range(0, len(words), 20_000):
+            part = words[k : k + 20_000]
+            ids = np.asarray(self.t.encode_batch_fast([" ".join(part)], add_special_tokens=False)[0].ids, dtype="<u4")
             cuts = np.flatnonzero(self.ends[ids]) + 1
             if len(cuts) == len(part) and (not len(cuts) or cuts[-1] == len(ids)):
-                at = 0
-                for w, to in zip(part, cuts.tolist(), strict=True):
-                    self.known[w] = ids[at:to].tobytes()
+                raw, at = ids.tobytes(), 0
+                for w, to in zip(part, (4 * cuts).tolist(), strict=True):
+                    out[w] = raw[at:to]
                     at = to
             else:
                 for w in part:
-                    self.known[w] = self._whole(w)
+                    out[w] = self._whole(w)
+        if len(self.known) + len(out) > CACHED_WORDS:
+            self.known.clear()
+        self.known.update(out)
+        return out
 
     def encode(self, texts: list[str]) -> list[bytes]:
         plain = [_PLAIN.fullmatch(t) is not None and "<|" not in t for t in texts]
         words = [_WORDS.findall(t.lower()) if p else None for t, p in zip(texts, plain, strict=True)]
-        found = [self._whole(t) if w is None else list(map(self.known.get, w)) for t, w in zip(texts, words, strict=True)]
-        new = {x for w, f in zip(words, found, strict=True) if w and None in f for x, y in zip(w, f, strict=True) if y is None}
-        if new:
-            if len(self.known) + len(new) > CACHED_WORDS:  # starts anew with all that these texts need
-                self.known.clear()
-                new = set().union(*(w for w in words if w))
-            self._learn(sorted(new))
-            found = [list(map(self.known.get, w)) if w and None in f else f for w, f in zip(words, found, strict=True)]
-        return [f if isinstance(f, bytes) else b"".join(f) for f in found]
+        # a table of these texts' forms alone stays in the processor's caches, which the large one does not
+        ids = dict.fromkeys(set().union(*(w for w in words if w)))
+        known = self.known.get
+        for w in ids:
+            ids[w] = known(w)
+        ids |= self._learn([w for w, x in ids.items() if x is None])
+        return [self._whole(t) if w is None else b"".join(map(ids.__getitem__, w)) for t, w in zip(texts, words, strict=True)]
 
 
 #: Rests of this length or less are not binned: a class of them would hold more than CLASSES documents a bin.
@@ -100,7 +104,7 @@ def tokens(docs: DataFrame, tokenizer: str, capacity: int = 2048, with_ids: bool
         end = np.array([END_ID], "<u4").tobytes()
         coder = WordTokenizer.of(tokenizer)
         for b in batches:
-            for i, j in slices(b, 1):
+            for i, j in slices(b, 1, most_rows=512):
                 ids_of = b.column(0).slice(i, j - i).to_pylist()
                 texts = [x or "" for x in b.column(1).slice(i, j - i).to_pylist()]
                 rows: list[tuple] = []
