@@ -11,7 +11,10 @@ FUNCTION_WORDS: dict[str, str] = {
     "fr": "de la le et les des en un du une que pour est qui par dans sur au pas avec",
     "de": "der die und in den von zu das mit sich auf für ist nicht dem im ein als des eine",
     "es": "de la que el en y los se del las por un no con su una es para al lo",
+    "ja": "は が を に へ と で も の や か ね よ から まで より だけ など ので のに です ます でした ました だ である た て する した して いる ある ない れる られる せる させる こと もの",
 }
+#: A run of kana that is made of particles and auxiliaries alone is no word.
+PARTICLE_RUN = "^(?:" + "|".join(sorted(FUNCTION_WORDS["ja"].split(), key=lambda w: (-len(w), w))) + ")+$"
 ALL_FUNCTION_WORDS = sorted({w for ws in FUNCTION_WORDS.values() for w in ws.split()})
 
 #: Class codes and the pattern of one character of each, tried in this order.

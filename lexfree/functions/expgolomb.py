@@ -35,18 +35,27 @@ def encode(positions: np.ndarray, k: int | None = None) -> bytes:
 
 
 def decode(data: bytes) -> np.ndarray:
+    """Positions of a code. From every bit the next code's place follows without reading what is before it, so the codes' places are found by
+    doubling: the first m of them and a table of steps of m codes give the first 2 m. Values are then read a column of bits at a time."""
     n, k = int.from_bytes(data[:4], "big"), data[4]
     bits = np.unpackbits(np.frombuffer(data[5:], np.uint8))
-    ones = np.flatnonzero(bits)
-    out, at = np.empty(n, np.int64), 0
-    for i in range(n):
-        first = int(ones[np.searchsorted(ones, at)])
-        width = first - at + 1
-        stop = first + width + k
-        value = int("".join(map(str, bits[first:stop])), 2)
-        out[i] = ((value >> k) - 1 << k) | (value & ((1 << k) - 1))
-        at = stop
-    return np.cumsum(out + 1) - 1
+    if not n:
+        return np.empty(0, np.int64)
+    here = np.arange(len(bits) + 1)
+    ones = np.append(np.flatnonzero(bits), len(bits))
+    first = ones[np.searchsorted(ones, here)]  # the next set bit from each place
+    step = np.minimum(2 * first - here + 1 + k, len(bits))
+    at = np.zeros(1, np.int64)
+    while len(at) < n:
+        at = np.concatenate([at, step[at]])
+        step = step[step] if len(at) < n else step
+    at = at[:n]
+    begin, width = first[at], first[at] - at + 1 + k
+    value = np.zeros(n, np.int64)
+    for b in range(int(width.max())):
+        has = width > b
+        value[has] = value[has] << 1 | bits[begin[has] + b]
+    return np.cumsum(((value >> k) - 1 << k | value & (1 << k) - 1) + 1) - 1
 
 
 def positions_of(bitmap: bytes) -> np.ndarray:

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.lineage import hinted
 from ..plans.params import BASELINE, SearchParams
 from . import scoring, signature
 
@@ -12,13 +13,13 @@ from . import scoring, signature
 def boolean_and(tfs: DataFrame, terms: DataFrame) -> DataFrame:
     """query_id, doc_id of documents that hold all terms of a request."""
     n = terms.groupBy("query_id").agg(F.countDistinct("term").alias("n"))
-    rows = tfs.filter("tf > 0").join(F.broadcast(terms.select("query_id", "term").distinct()), "term").groupBy("query_id", "ord").agg(F.count(F.lit(1)).alias("found"))
-    return rows.join(F.broadcast(n), "query_id").filter("found = n").select("query_id", (F.col("ord") - 1).alias("doc_id"))
+    rows = tfs.filter("tf > 0").join(hinted(terms.select("query_id", "term").distinct()), "term").groupBy("query_id", "ord").agg(F.count(F.lit(1)).alias("found"))
+    return rows.join(hinted(n), "query_id").filter("found = n").select("query_id", (F.col("ord") - 1).alias("doc_id"))
 
 
 def boolean_or(tfs: DataFrame, terms: DataFrame) -> DataFrame:
     """... that hold any."""
-    rows = tfs.filter("tf > 0").join(F.broadcast(terms.select("query_id", "term").distinct()), "term")
+    rows = tfs.filter("tf > 0").join(hinted(terms.select("query_id", "term").distinct()), "term")
     return rows.select("query_id", (F.col("ord") - 1).alias("doc_id")).distinct()
 
 
@@ -30,7 +31,7 @@ def postings(words: DataFrame, corpus: DataFrame) -> DataFrame:
 
 def rank_frequencies(tfs: DataFrame, terms: DataFrame, coll: DataFrame, p: SearchParams = BASELINE, k: int | None = 20, dfs: DataFrame | None = None) -> DataFrame:
     """Ranking of all documents by frequencies (term, ord, tf, len), without early stop. dfs: rows with the term, by default."""
-    tfs = tfs.join(F.broadcast(terms.select("term").distinct()), "term", "left_semi")
+    tfs = tfs.join(hinted(terms.select("term").distinct()), "term", "left_semi")
     dfs = tfs.groupBy("term").agg(F.count(F.lit(1)).alias("df")) if dfs is None else dfs
     weights = scoring.weighted(terms, dfs, coll, p.kq)
     return scoring.ranking(scoring.scores(tfs, weights, coll, p), k)
@@ -50,7 +51,7 @@ def block_frequencies(corpus: DataFrame, code: DataFrame, wanted: DataFrame, blo
     blocks = corpus.filter("len > 0").select("ord", "len", F.posexplode(F.transform(starts, lambda b: F.substring(F.col("body"), b * block + 1, F.lit(block)))).alias("b", "body"))
     blocks = blocks.withColumn("at", F.struct("ord", "b"))
     features = blocks.select(F.col("at").alias("ord"), F.explode(signature.feature_array("body", layout)).alias("feature"))
-    bits = features.join(F.broadcast(code), "feature").select("ord", "bit").distinct()
+    bits = features.join(hinted(code), "feature").select("ord", "bit").distinct()
     hits = signature.probe_rows(bits, wanted).groupBy("term", F.col("ord.ord").alias("ord")).agg(F.count(F.lit(1)).alias("tf"))
     return hits.join(corpus.select("ord", "len"), "ord").select("term", "ord", "tf", "len")
 
@@ -90,10 +91,10 @@ def cosine_rank(posts: DataFrame, terms: DataFrame, coll: DataFrame, k: int = 20
     whole = lambda x: F.round(x, 9).cast("decimal(28,9)")  # noqa: E731  sums of decimals are alike in any order
     docs = posts.join(weights, "term").withColumn("x", F.col("tf") * F.col("idf"))
     norms = docs.groupBy("ord").agg(F.sum(whole(F.col("x") * F.col("x"))).alias("sq"))
-    q = terms.join(F.broadcast(weights.join(terms.select("term").distinct(), "term", "left_semi")), "term").select("query_id", "term", (F.col("qf") * F.col("idf")).alias("y"))
+    q = terms.join(hinted(weights.join(terms.select("term").distinct(), "term", "left_semi")), "term").select("query_id", "term", (F.col("qf") * F.col("idf")).alias("y"))
     qn = q.groupBy("query_id").agg(F.sum(whole(F.col("y") * F.col("y"))).alias("qsq"))
-    dots = docs.join(F.broadcast(q), "term").groupBy("query_id", "ord").agg(F.sum(whole(F.col("x") * F.col("y"))).alias("dot"))
-    rows = dots.join(norms, "ord").join(F.broadcast(qn), "query_id")
+    dots = docs.join(hinted(q), "term").groupBy("query_id", "ord").agg(F.sum(whole(F.col("x") * F.col("y"))).alias("dot"))
+    rows = dots.join(norms, "ord").join(hinted(qn), "query_id")
     cos = F.when((F.col("sq") > 0) & (F.col("qsq") > 0), F.col("dot").cast("double") / F.sqrt(F.col("sq").cast("double") * F.col("qsq").cast("double"))).otherwise(F.lit(0.0))
     rows = rows.select("query_id", "ord", F.floor(cos * F.lit(float(scoring.NANO))).cast("bigint").alias("rel"))
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc(F.round(F.col("rel") / F.lit(float(scoring.NANO)), 6)), "ord"))

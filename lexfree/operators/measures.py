@@ -5,11 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.lineage import hinted
+
 
 def recall_precision(ranking: DataFrame, qrels: DataFrame) -> DataFrame:
     """query_id, rank, recall, precision of the requests that have relevant documents."""
     n = qrels.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_relevant"))
-    rows = ranking.join(F.broadcast(n), "query_id").join(qrels.select("query_id", "doc_id", F.lit(1).alias("hit")), ["query_id", "doc_id"], "left")
+    rows = ranking.join(hinted(n), "query_id").join(qrels.select("query_id", "doc_id", F.lit(1).alias("hit")), ["query_id", "doc_id"], "left")
     found = F.sum(F.coalesce("hit", F.lit(0))).over(Window.partitionBy("query_id").orderBy("rank"))
     rows = rows.withColumn("found", found)
     return rows.select("query_id", "rank", F.round(F.col("found") / F.col("n_relevant"), 6).alias("recall"), F.round(F.col("found") / F.col("rank"), 6).alias("precision"))
@@ -42,6 +44,21 @@ def losses(result_rank: DataFrame, exact: DataFrame, candidates: DataFrame, open
     return rows.groupBy("query_id").agg(F.count_if(F.col("cand").isNull()).alias("missed_not_candidate"), F.count_if(F.col("cand").isNotNull() & F.col("open").isNull()).alias("missed_unopened"), F.count_if(F.col("open").isNotNull()).alias("reordered"))
 
 
+def gain(levels: DataFrame, base: float) -> DataFrame:
+    """setting, precision at recall 1.0, and its gain over that of the base setting as a share; 0 where the base has none."""
+    last = levels.filter(F.abs(F.col("level") - 1.0) < 1e-9).select("setting", "precision")
+    one = last.filter(F.col("setting") == base).select(F.col("precision").alias("b"))  # one row
+    rows = last.crossJoin(F.broadcast(one))
+    return rows.select("setting", "precision", F.round(F.when(F.col("b") > 0, (F.col("precision") - F.col("b")) / F.col("b")).otherwise(F.lit(0.0)), 6).alias("gain"))
+
+
+def speed_up(costs: DataFrame, base: float, cost: str) -> DataFrame:
+    """setting, the mean cost of a request, and how many times less it is than that of the base setting."""
+    one = costs.filter(F.col("setting") == base).select(F.col(cost).alias("b"))  # one row
+    rows = costs.crossJoin(F.broadcast(one))
+    return rows.select("setting", cost, F.round(F.col("b") / F.col(cost), 6).alias("times"))
+
+
 def mean(rows: DataFrame, *cols: str) -> DataFrame:
     """Averages over the requests, of whole numbers or six digits."""
     return rows.agg(*[F.round(F.sum(F.col(c).cast("decimal(24,6)")).cast("double") / F.count(F.lit(1)), 6).alias(f"avg_{c}") for c in cols])

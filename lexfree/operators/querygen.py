@@ -5,13 +5,31 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.chars import ALL_FUNCTION_WORDS, char_array, class_runs, gram_array, words_of
+from ..functions.chars import ALL_FUNCTION_WORDS, PARTICLE_RUN, char_array, class_runs, gram_array, words_of
 
 
 def compounds(requests: DataFrame, keep_function_words: bool = False, lexicon: list[str] | None = None) -> DataFrame:
-    """query_id, pos, compound: runs of one script that are not functional words. The lexicon is a closed list of fixed size."""
+    """query_id, pos, compound: runs of one script that are neither functional words nor particles and auxiliaries run together.
+
+    The lexicon is a closed list: the built-in one, or any other, such as functional_words finds in a collection that is separated."""
     rows = requests.select("query_id", F.posexplode(class_runs("request")).alias("pos", "compound"))
-    return rows if keep_function_words else rows.filter(~F.col("compound").isin(lexicon or ALL_FUNCTION_WORDS))
+    return rows if keep_function_words else rows.filter(~F.col("compound").isin(lexicon or ALL_FUNCTION_WORDS) & ~F.col("compound").rlike(PARTICLE_RUN))
+
+
+def functional_words(words: DataFrame, n_docs: int, share: float = 0.2, most: int = 5000) -> DataFrame:
+    """word, df of the words (doc_id, word) that are in this share of the documents or more, at most so many: what a closed lexicon lists, taken
+    from separated text instead of a list made by hand."""
+    dfs = words.select("doc_id", "word").distinct().groupBy("word").agg(F.count(F.lit(1)).alias("df"))
+    return dfs.filter(F.col("df") >= share * n_docs).orderBy(F.desc("df"), "word").limit(most)
+
+
+def calibrated_threshold(parts: DataFrame, probs: DataFrame, words_a_compound: float = 1.6) -> DataFrame:
+    """threshold: the segmentation threshold at which these compounds fall into so many words on average. Break probabilities depend on
+    the alphabet, so one fixed threshold cuts a script of few letters to pieces; 1.6 words is what 0.05 gives in a script of thousands."""
+    n = parts.agg(F.count(F.lit(1)).alias("n"))  # one row
+    values = probs.groupBy("p").agg(F.count(F.lit(1)).alias("gaps")).withColumn("upto", F.sum("gaps").over(Window.orderBy(F.desc("p")).rowsBetween(Window.unboundedPreceding, 0)))
+    rows = values.crossJoin(F.broadcast(n)).filter(F.col("upto") > F.lit(words_a_compound - 1) * F.col("n"))
+    return rows.agg(F.coalesce(F.max("p"), F.lit(0.0)).alias("threshold"))
 
 
 def break_probs(parts: DataFrame, edges: DataFrame) -> DataFrame:

@@ -7,12 +7,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.chars import occurrences
+from ..functions.chars import occurrences, words_of
+from ..plans.lineage import hinted
 from ..plans.params import SearchParams
 
 NANO = 1_000_000_000
-#: Opened documents of a batch (ids and terms) that may be broadcast to the scan of the collection.
-MOST_BROADCAST = 100_000
 
 
 def idf(df: Column, n_docs: Column) -> Column:
@@ -53,58 +52,96 @@ def select_terms(rows: DataFrame, p: SearchParams) -> DataFrame:
     return rows.filter("selected") if p.beta_mode == "discard" else rows
 
 
-def upper_bounds(hits: DataFrame, terms: DataFrame, p: SearchParams) -> DataFrame:
-    """query_id, ord, ub of every candidate: weights of the selected terms it is taken to hold, plus gamma times those of the rest."""
+def upper_bounds(hits: DataFrame, terms: DataFrame, p: SearchParams, most_signal: int = 0) -> DataFrame:
+    """query_id, ord, ub of every candidate: weights of the selected terms it is taken to hold, plus gamma times those of the rest, and the
+    most that a length correction and another signal can add."""
     chosen = terms.filter("selected").select("query_id", "term", "w")
-    rest = terms.filter("not selected").groupBy("query_id").agg(F.sum(nano_bound(F.lit(float(p.gamma)) * F.col("w"))).alias("rest"))
-    rows = hits.join(F.broadcast(chosen), "term").groupBy("query_id", "ord").agg(F.sum(nano_bound(F.col("w"))).alias("ub"))
-    rows = rows.join(F.broadcast(rest), "query_id", "left")
+    rest = F.sum(F.when(F.col("selected"), 0).otherwise(nano_bound(F.lit(float(p.gamma)) * F.col("w"))))
+    more = terms.groupBy("query_id").agg((rest + F.ceil(F.lit(float(NANO) * p.len_corr) * F.count(F.lit(1))) + most_signal).cast("bigint").alias("rest"))
+    rows = hits.join(hinted(chosen), "term").groupBy("query_id", "ord").agg(F.sum(nano_bound(F.col("w"))).alias("ub"))
+    rows = rows.join(hinted(more), "query_id", "left")
     return rows.select("query_id", "ord", (F.col("ub") + F.coalesce("rest", F.lit(0))).alias("ub"))
 
 
-def prerank(bounds: DataFrame) -> DataFrame:
-    """Adds pos: the place by falling bound, ties by document."""
-    return bounds.withColumn("pos", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("ub"), "ord")))
+def bound_counts(bounds: DataFrame) -> DataFrame:
+    """query_id, ub, n: candidates by bound. Bounds are sums over subsets of a request's terms, so this table is small however many
+    candidates there are, and it says where a candidate stands and how many bounds lie over a score."""
+    return bounds.groupBy("query_id", "ub").agg(F.count(F.lit(1)).alias("n"))
 
 
-def open_documents(cands: DataFrame, corpus: DataFrame, terms: DataFrame, coll: DataFrame, p: SearchParams) -> DataFrame:
-    """cands with rel: the score by the frequencies counted in the opened documents.
+def _before(counts: DataFrame) -> DataFrame:
+    over = Window.partitionBy("query_id").orderBy(F.desc("ub")).rowsBetween(Window.unboundedPreceding, -1)
+    return counts.withColumn("before", F.coalesce(F.sum("n").over(over), F.lit(0)))
 
-    A request's terms travel as one array, so a body is carried once for each request that opens it, and the candidates are
-    broadcast where a batch is small enough; else both sides are shuffled by document."""
-    lists = terms.groupBy("query_id").agg(F.collect_list(F.struct("term", "w")).alias("terms"))  # a request's own terms
-    wanted = cands.join(F.broadcast(lists), "query_id")
-    wanted = F.broadcast(wanted) if cands.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST else wanted
-    rows = corpus.select("ord", "body", "len").join(wanted, "ord").crossJoin(F.broadcast(coll.select("avg_len")))
-    nrm = norm(F.col("len"), F.col("avg_len"), p)
-    count = (lambda t: F.size(F.filter(F.split("body", r"[^\p{L}\p{N}]+"), lambda x: x == t)).cast("bigint")) if p.tf_mode == "token" else (lambda t: occurrences(F.col("body"), t))
-    rows = rows.withColumn("norm", nrm)
-    rel = F.aggregate("terms", F.lit(0).cast("bigint"), lambda acc, t: acc + nano_score(t["w"], count(t["term"]), F.col("norm")))
-    return rows.select(*cands.columns, rel.alias("rel"))
+
+def prerank(bounds: DataFrame, counts: DataFrame | None = None) -> DataFrame:
+    """Adds pos: the place by falling bound, ties by document. Only candidates of one bound are sorted together."""
+    firsts = _before(bound_counts(bounds) if counts is None else counts).select("query_id", "ub", "before")
+    own = F.row_number().over(Window.partitionBy("query_id", "ub").orderBy("ord"))
+    return bounds.withColumn("own", own).join(hinted(firsts), ["query_id", "ub"]).select("query_id", "ord", "ub", (F.col("before") + F.col("own")).alias("pos"))
+
+
+def heads(bounds: DataFrame, counts: DataFrame, wanted: DataFrame) -> DataFrame:
+    """query_id, ord, ub, pos of the candidates of wanted (query_id, low, high) with a place over low, up to high.
+
+    The counts say which bounds reach so far; only candidates with these are ranked, and a task keeps no more of them than the highest
+    place wanted."""
+    limits = _before(counts).join(hinted(wanted), "query_id").filter("before < high").groupBy("query_id").agg(F.min("ub").alias("least"), F.first("low").alias("low"), F.first("high").alias("high"))
+    most = limits.agg(F.max("high")).first()[0] or 0
+    place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("ub"), "ord"))
+    rows = bounds.join(hinted(limits), "query_id").filter("ub >= least").withColumn("pos", place.cast("bigint"))
+    return rows.filter(F.col("pos") <= int(most)).filter("pos > low AND pos <= high").select("query_id", "ord", "ub", "pos")
+
+
+def open_documents(cands: DataFrame, corpus: DataFrame, terms: DataFrame, coll: DataFrame, p: SearchParams, signal: DataFrame | None = None) -> DataFrame:
+    """cands with rel: the score by the frequencies counted in the opened documents, with the length correction and the other signal (ord,
+    signal in nano-units) where there are any.
+
+    The terms of all requests that open a document come to it as one list, so its body is read once and each term is counted in it once."""
+    weights = terms.select("query_id", "term", "w")
+    lists = cands.select("query_id", "ord").join(hinted(weights.select("query_id", "term")), "query_id").groupBy("ord").agg(F.collect_set("term").alias("terms"))
+    tfs = _counted(lists, corpus, p.tf_mode).filter("tf > 0").select("term", "ord", "tf", "len")
+    rows = cands.join(scores(tfs, terms, coll, p), ["query_id", "ord"], "left").withColumn("rel", F.coalesce("rel", F.lit(0).cast("bigint")))
+    if p.len_corr:
+        rows = length_corrected(rows, terms, corpus, coll, p.len_corr, bounds=False)
+    if signal is not None:
+        rows = rows.join(signal.select("ord", "signal"), "ord", "left").withColumn("rel", F.col("rel") + F.coalesce("signal", F.lit(0).cast("bigint")))
+    return rows.select(*cands.columns, "rel")
+
+
+def _counted(lists: DataFrame, corpus: DataFrame, tf_mode: str = "substring") -> DataFrame:
+    """ord, len, term, tf of lists (ord, terms). Mode token counts words of the spaced view, which the corpus must have."""
+    if tf_mode == "token":
+        if "spaced" not in corpus.columns:
+            raise ValueError("tf_mode token needs an index built with spaced=True: a run-on body has no words")
+        body, count = "spaced", lambda t: F.size(F.filter(words_of("spaced"), lambda x: x == t)).cast("bigint")
+    else:
+        body, count = "body", lambda t: occurrences(F.col("body"), t)
+    rows = corpus.select("ord", body, "len").join(hinted(lists), "ord")
+    return rows.select("ord", "len", F.explode(F.transform("terms", lambda t: F.struct(t.alias("term"), count(t).alias("tf")))).alias("x")).select("ord", "len", "x.term", "x.tf")
 
 
 def term_freqs(hits: DataFrame, corpus: DataFrame) -> DataFrame:
     """term, ord, tf, len of every hit: frequencies counted in the text; 0 is a false drop."""
     lists = hits.groupBy("ord").agg(F.collect_list("term").alias("terms"))  # at most the batch's terms
-    rows = corpus.select("ord", "body", "len").join(lists, "ord")
-    return rows.select("ord", "len", F.explode(F.transform("terms", lambda t: F.struct(t.alias("term"), occurrences(F.col("body"), t).alias("tf")))).alias("x")).select("x.term", "ord", "x.tf", "len")
+    return _counted(lists, corpus).select("term", "ord", "tf", "len")
 
 
 def scores(tfs: DataFrame, terms: DataFrame, coll: DataFrame, p: SearchParams) -> DataFrame:
     """query_id, ord, rel from frequencies (term, ord, tf, len): one equi-join and a sum with partial aggregation."""
-    rows = tfs.join(F.broadcast(terms.select("query_id", "term", "w")), "term").crossJoin(F.broadcast(coll.select("avg_len")))
+    rows = tfs.join(hinted(terms.select("query_id", "term", "w")), "term").crossJoin(F.broadcast(coll.select("avg_len")))
     part = nano_score(F.col("w"), F.col("tf"), norm(F.col("len"), F.col("avg_len"), p))
     return rows.groupBy("query_id", "ord").agg(F.sum(part).alias("rel"))
 
 
-def length_corrected(rows: DataFrame, terms: DataFrame, corpus: DataFrame, coll: DataFrame, len_corr: float) -> DataFrame:
+def length_corrected(rows: DataFrame, terms: DataFrame, corpus: DataFrame, coll: DataFrame, len_corr: float, bounds: bool = True) -> DataFrame:
     """rel (and ub, where there is one) with the model's optional length component; its greatest value goes to the bound."""
     n = terms.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_terms"))
-    rows = rows.join(F.broadcast(n), "query_id").join(corpus.select("ord", "len"), "ord").crossJoin(F.broadcast(coll.select("avg_len")))
+    rows = rows.join(hinted(n), "query_id").join(corpus.select("ord", "len"), "ord").crossJoin(F.broadcast(coll.select("avg_len")))
     most = F.lit(float(NANO) * len_corr) * F.col("n_terms")
     extra = F.floor(most * (F.col("avg_len") - F.col("len")) / (F.col("avg_len") + F.col("len"))).cast("bigint")
     out = rows.withColumn("rel", F.col("rel") + extra)
-    if "ub" in rows.columns:
+    if bounds and "ub" in rows.columns:
         out = out.withColumn("ub", F.col("ub") + F.ceil(most).cast("bigint"))
     return out.drop("n_terms", "len", "avg_len")
 
@@ -117,32 +154,45 @@ def ranking(rows: DataFrame, k: int | None = 20, value: str = "rel") -> DataFram
     return rows.select("query_id", (F.col("ord") - 1).alias("doc_id"), F.round(F.col(value) / F.lit(float(NANO)), 6).alias("score"), "rank")
 
 
-def final_steps(evaluated: DataFrame, p: SearchParams) -> DataFrame:
-    """Adds f, the step at which an evaluated document (with pos, ub, rel) becomes final, for candidates all of whose bounds are here.
+def final_steps(rows: DataFrame, counts: DataFrame, p: SearchParams) -> DataFrame:
+    """Adds f, the step at which an evaluated document (with pos and rel) becomes final; counts: all candidates by bound.
 
     A document is final once it is opened, at step pos, and once the next bound no longer beats it: after as many steps as there are
-    relaxed bounds over its score. Counting these is one sorted pass over bounds and scores."""
-    bounds = evaluated.select("query_id", (F.lit(float(p.alpha)) * F.col("ub")).alias("v"), F.lit(0 if p.ties == "total" else 1).alias("kind"), F.lit(1).alias("one"), F.lit(None).cast("bigint").alias("ord"))
-    own = evaluated.filter("rel is not null").select("query_id", F.col("rel").cast("double").alias("v"), F.lit(1 if p.ties == "total" else 0).alias("kind"), F.lit(0).alias("one"), "ord")
-    over = F.sum("one").over(Window.partitionBy("query_id").orderBy(F.desc("v"), "kind").rowsBetween(Window.unboundedPreceding, 0))
-    counted = bounds.union(own).withColumn("c", over).filter("ord is not null").select("query_id", "ord", "c")
-    return evaluated.join(counted, ["query_id", "ord"], "left").withColumn("f", F.greatest("pos", "c"))
+    relaxed bounds over its score. Counting these is one sorted pass over the counts and the scores at hand."""
+    bounds = counts.select("query_id", (F.lit(float(p.alpha)) * F.col("ub")).alias("v"), F.lit(0 if p.ties == "total" else 1).alias("kind"), "n", F.lit(None).cast(rows.schema["ord"].dataType).alias("ord"), F.lit(None).cast("bigint").alias("pos"))
+    own = rows.filter("rel is not null").select("query_id", F.col("rel").cast("double").alias("v"), F.lit(1 if p.ties == "total" else 0).alias("kind"), F.lit(0).cast("bigint").alias("n"), "ord", F.col("pos").cast("bigint").alias("pos"))
+    over = F.sum("n").over(Window.partitionBy("query_id").orderBy(F.desc("v"), "kind").rowsBetween(Window.unboundedPreceding, 0))
+    return bounds.union(own).withColumn("c", over).filter("ord is not null").select("query_id", "ord", "pos", F.greatest("pos", "c").alias("f"))
+
+
+def _kth(steps: DataFrame, k: int) -> DataFrame:
+    nth = F.row_number().over(Window.partitionBy("query_id").orderBy("f"))
+    return steps.select("query_id", "f", nth.alias("nth")).filter(F.col("nth") <= k).groupBy("query_id").agg(F.max(F.when(F.col("nth") == k, F.col("f"))).alias("l_star"))
+
+
+def opened_stop(opened: DataFrame, counts: DataFrame, p: SearchParams) -> DataFrame:
+    """query_id, l_star from the documents opened so far: null where fewer than k of them can be final. It is the stop step if all places up
+    to it have been opened."""
+    return _kth(final_steps(opened, counts, p), p.k)
 
 
 def stop_step(evaluated: DataFrame, p: SearchParams, k: int | None = None) -> DataFrame:
-    """query_id, l_star: documents opened one by one until k are final; all, where there are fewer than k."""
+    """query_id, l_star: documents opened one by one until k are final; all, where there are fewer than k.
+
+    The k best by score are final at some step, and so the stop is no later: only places up to there are looked at again."""
     k = p.k if k is None else k
     if k == 0:
         return evaluated.groupBy("query_id").agg(F.lit(0).cast("bigint").alias("l_star"))
-    steps = final_steps(evaluated, p)
-    nth = F.row_number().over(Window.partitionBy("query_id").orderBy(F.asc_nulls_last("f")))
-    n = F.count(F.lit(1)).over(Window.partitionBy("query_id"))
-    rows = steps.withColumn("nth", nth).withColumn("n", n)
-    return rows.groupBy("query_id").agg(F.coalesce(F.max(F.when(F.col("nth") == k, F.col("f"))), F.max("n")).cast("bigint").alias("l_star"))
+    counts = bound_counts(evaluated)
+    best = evaluated.filter("rel is not null").withColumn("nth", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("rel"), "pos"))).filter(F.col("nth") <= k)
+    latest = final_steps(best, counts, p).groupBy("query_id").agg(F.max("f").alias("latest"), F.count(F.lit(1)).alias("n")).filter(F.col("n") == k).select("query_id", "latest")
+    near = evaluated.join(hinted(latest), "query_id").filter("pos <= latest")
+    total = counts.groupBy("query_id").agg(F.sum("n").alias("total"))
+    return total.join(_kth(final_steps(near, counts, p), k), "query_id", "left").select("query_id", F.coalesce("l_star", "total").cast("bigint").alias("l_star"))
 
 
 def stop_trace(evaluated: DataFrame, p: SearchParams) -> DataFrame:
     """query_id, step, n_final: how many documents are final after each step."""
-    steps = final_steps(evaluated, p).filter("f is not null").groupBy("query_id", F.col("f").alias("step")).agg(F.count(F.lit(1)).alias("n"))
+    steps = final_steps(evaluated, bound_counts(evaluated), p).groupBy("query_id", F.col("f").alias("step")).agg(F.count(F.lit(1)).alias("n"))
     total = F.sum("n").over(Window.partitionBy("query_id").orderBy("step").rowsBetween(Window.unboundedPreceding, 0))
     return steps.select("query_id", F.col("step").cast("bigint").alias("step"), total.alias("n_final"))

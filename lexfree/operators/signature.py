@@ -10,12 +10,11 @@ from pyspark.sql import functions as F
 
 from ..functions.chars import char_array, char_class, gram_array
 from ..functions.expgolomb import bitmap_positions, eg_decode, eg_encode
+from ..plans.lineage import hinted
 from ..plans.params import DEFAULT_LAYOUT, SignatureLayout
 
 #: Documents in a bucket: the size of Spark's bitmaps.
 BUCKET = 32_768
-#: Bits of a batch of requests that may be broadcast; a larger batch is joined by a shuffle.
-MOST_BROADCAST = 200_000
 
 
 def feature_array(body: str, layout: SignatureLayout = DEFAULT_LAYOUT) -> Column:
@@ -75,8 +74,8 @@ def code_table(features: DataFrame, layout: SignatureLayout = DEFAULT_LAYOUT) ->
 
 
 def doc_bits(features: DataFrame, code: DataFrame) -> DataFrame:
-    """Distinct ord, bit. The code is broadcast: it has a row for each distinct feature."""
-    return features.join(F.broadcast(code), "feature").select("ord", "bit").distinct()
+    """Distinct ord, bit. The code has a row for each distinct feature: it is broadcast where that is few, as for letters and pairs."""
+    return features.join(hinted(code), "feature").select("ord", "bit").distinct()
 
 
 def packed_signatures(bits: DataFrame, layout: SignatureLayout = DEFAULT_LAYOUT) -> DataFrame:
@@ -104,7 +103,7 @@ def slices(bits: DataFrame) -> DataFrame:
 
 def register(old: DataFrame, new: DataFrame) -> DataFrame:
     """Slices after new documents: only the slices of the new are built, and bitmaps are joined by OR."""
-    both = old.select("bucket", "bit", "bm").union(new.select("bucket", "bit", "bm")).groupBy("bucket", "bit").agg(F.bitmap_or_agg("bm").alias("bm"))
+    both = bitmaps(old).select("bucket", "bit", "bm").union(bitmaps(new).select("bucket", "bit", "bm")).groupBy("bucket", "bit").agg(F.bitmap_or_agg("bm").alias("bm"))
     return both.select("bucket", "bit", "bm", F.bitmap_count("bm").alias("n"))
 
 
@@ -115,21 +114,24 @@ def compress(rows: DataFrame) -> DataFrame:
     return coded.select("bucket", "bit", "n", F.when(short, "eg").otherwise("raw").alias("kind"), F.when(short, F.col("eg")).otherwise(F.col("bm")).alias("payload"))
 
 
+def bitmaps(rows: DataFrame) -> DataFrame:
+    """Slices with bm, whether they are stored as bitmaps or coded."""
+    return rows if "bm" in rows.columns else decompress(rows)
+
+
 def decompress(rows: DataFrame) -> DataFrame:
+    """bucket, bit, bm, n of coded slices."""
     eg = rows.filter("kind = 'eg'").select("bucket", "bit", eg_decode("payload").alias("bm"), "n")
     return eg.union(rows.filter("kind = 'raw'").select("bucket", "bit", F.col("payload").alias("bm"), "n"))
 
 
-def _hinted(df: DataFrame) -> DataFrame:
-    return F.broadcast(df) if df.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST else df
-
-
 def probe_bitmaps(slice_rows: DataFrame, wanted: DataFrame) -> DataFrame:
     """bucket, term, bm: documents with all bits of a term. Slices of other bits are pruned in the scan by the list of wanted bits, which a
     batch of requests has few of; the AND stays inside a bucket."""
     some = [r[0] for r in wanted.select("bit").distinct().limit(4097).collect()]
     pruned = slice_rows.filter(F.col("bit").isin(some)) if len(some) <= 4096 else slice_rows
-    rows = pruned.join(_hinted(wanted), "bit").groupBy("bucket", "term", "nbits").agg(F.bitmap_and_agg("bm").alias("bm"), F.count(F.lit(1)).alias("found"))
+    # only the slices of wanted bits are decoded, each once
+    rows = bitmaps(pruned).join(hinted(wanted), "bit").groupBy("bucket", "term", "nbits").agg(F.bitmap_and_agg("bm").alias("bm"), F.count(F.lit(1)).alias("found"))
     return rows.filter("found = nbits").select("bucket", "term", "bm").filter(F.bitmap_count("bm") > 0)
 
 
@@ -141,7 +143,7 @@ def probe(slice_rows: DataFrame, wanted: DataFrame) -> DataFrame:
 
 def probe_rows(bits: DataFrame, wanted: DataFrame) -> DataFrame:
     """The same from row-wise signatures (document-at-a-time)."""
-    rows = bits.join(_hinted(wanted), "bit").groupBy("term", "nbits", "ord").agg(F.count(F.lit(1)).alias("found"))
+    rows = bits.join(hinted(wanted), "bit").groupBy("term", "nbits", "ord").agg(F.count(F.lit(1)).alias("found"))
     return rows.filter("found = nbits").select("term", "ord")
 
 
@@ -149,7 +151,7 @@ def probe_packed(signatures: DataFrame, wanted: DataFrame, layout: SignatureLayo
     """The same by a scan of packed signatures: (signature AND query) = query, word by word."""
     queries = packed_signatures(wanted.select(F.col("term").alias("ord"), "bit"), layout).select(F.col("ord").alias("term"), F.col("words").alias("want"))
     inside = F.forall(F.zip_with("words", "want", lambda s, q: s.bitwiseAND(q) == q), lambda ok: ok)
-    return signatures.join(F.broadcast(queries), inside).select("term", "ord")
+    return signatures.join(hinted(queries), inside).select("term", "ord")
 
 
 def word_doc_bits(words: DataFrame, bits: int = 1024, functions: int = 3) -> DataFrame:

@@ -7,14 +7,28 @@ from __future__ import annotations
 
 import atexit
 import contextlib
+import re
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_root(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, or a folder of our own where it is unset."""
-    return (spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints/lexfree").rstrip("/")
+    """spark.checkpoint.dir. Where it is unset, a session of one machine takes a folder of its own; a cluster is refused."""
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root and not re.match(r"local(\[|$)", spark.sparkContext.master):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+    return (root or "file:///tmp/checkpoints/lexfree").rstrip("/")
+
+
+#: Rows of a table that may be broadcast; a longer one is joined by a shuffle.
+MOST_BROADCAST = 200_000
+
+
+def hinted(df: DataFrame) -> DataFrame:
+    """df with a hint to broadcast it if a count finds it small enough."""
+    return F.broadcast(df) if df.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST else df
 
 
 def delete(spark: SparkSession, path: str) -> None:

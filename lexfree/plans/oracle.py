@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import re
 
-from ..functions.chars import ALL_FUNCTION_WORDS
+from ..functions.chars import ALL_FUNCTION_WORDS, PARTICLE_RUN
 from .params import BASELINE, DEFAULT_LAYOUT, SearchParams, SignatureLayout
 
 WORDS = ", ".join("'" + w + "'" for w in ALL_FUNCTION_WORDS)
@@ -44,7 +44,7 @@ class Library:
         def need(text: str) -> None:
             for name in dict.fromkeys(re.findall(r"\b[a-z]\w*\b", text)):
                 if name in self.tables and name not in order:
-                    need(self.tables[name].replace(f" {name} ", " ") if False else self.tables[name])
+                    need(self.tables[name])
                     if name not in order:
                         order.append(name)
 
@@ -74,7 +74,7 @@ class Library:
         a("t_requests", "SELECT query_id, array_to_string(list_transform(range(1, len(w) + 1, 2), lambda i: w[i] || coalesce(w[i + 1], '')), ' ') AS request FROM t_content")
         a("t_truth", "SELECT query_id, unnest(w) AS word, unnest(range(len(w))) AS pos FROM t_content")
         a("t_breaks", "SELECT query_id, k // 2 AS pos, length(w[k + 1]) AS i FROM (SELECT query_id, w, unnest(range(0, len(w), 2)) AS k FROM t_content) WHERE k + 1 < len(w)")
-        a("t_compounds", rf"SELECT * FROM (SELECT query_id, unnest(c) AS compound, unnest(range(len(c))) AS pos FROM (SELECT query_id, regexp_extract_all(lower(request), '\p{{Han}}+|\p{{Hiragana}}+|\p{{Katakana}}+|\p{{L}}+|\p{{N}}+') AS c FROM t_requests)) WHERE compound NOT IN ({WORDS})")
+        a("t_compounds", rf"SELECT * FROM (SELECT query_id, unnest(c) AS compound, unnest(range(len(c))) AS pos FROM (SELECT query_id, regexp_extract_all(lower(request), '\p{{Han}}+|\p{{Hiragana}}+|\p{{Katakana}}+|\p{{L}}+|\p{{N}}+') AS c FROM t_requests)) WHERE compound NOT IN ({WORDS}) AND NOT regexp_matches(compound, '{PARTICLE_RUN}')")
         a("t_cchars", "SELECT query_id, pos, compound, unnest(string_split(compound, '')) AS ch, unnest(range(length(compound))) AS k FROM t_compounds")
         a("t_probs", "SELECT query_id, pos, compound, k AS i, p FROM (SELECT c.query_id, c.pos, c.compound, c.k, coalesce(lag(e.p_tail) OVER (PARTITION BY c.query_id, c.pos ORDER BY c.k), 0.0) * coalesce(e.p_head, 0.0) AS p FROM t_cchars c LEFT JOIN t_edges e USING (ch)) WHERE k > 0")
         a("t_qrels", "SELECT b.item_id AS query_id, d.doc_id FROM documents d JOIN benchmark b ON contains(d.text, b.text)")
@@ -122,6 +122,9 @@ class Library:
     def tfs(self, hits: str) -> str:
         return self.add(f"t_tf_{hits}", f"SELECT h.term, h.ord, (length(c.body) - length(replace(c.body, h.term, ''))) // length(h.term) AS tf, c.len FROM {hits} h JOIN t_corpus c USING (ord)")
 
+    def token_tfs(self, hits: str) -> str:
+        return self.add(f"t_toktf_{hits}", f"SELECT h.term, h.ord, coalesce(p.tf, 0) AS tf, c.len FROM {hits} h JOIN t_corpus c USING (ord) LEFT JOIN t_posts p ON p.term = h.term AND p.ord = h.ord")
+
     def weights(self, terms: str, dfs: str, kq: float = 0.0) -> str:
         """dfs: a table of term, df."""
         return self.add(f"t_w_{terms}_{dfs}", f"SELECT t.query_id, t.term, t.qf, d.df, ln(c.n_docs::DOUBLE / d.df::DOUBLE) AS idf, ln(c.n_docs::DOUBLE / d.df::DOUBLE) * (t.qf::DOUBLE / ({kq}::DOUBLE + t.qf::DOUBLE)) AS w, true AS selected FROM {terms} t JOIN {dfs} d USING (term), t_coll c")
@@ -139,18 +142,27 @@ class Library:
     def evaluated(self, p: SearchParams, layout: SignatureLayout = DEFAULT_LAYOUT) -> str:
         """query_id, ord, ub, rel, pos of all candidates of the benchmark's requests under p."""
         terms = self.terms(p.threshold)
-        name = f"t_eval{_tag(p.threshold)}_{_tag(p.kd)}_{_tag(p.lam)}_{_tag(p.beta)}{p.beta_mode[0]}_{_tag(p.gamma)}{_lay(layout)}"
-        if p.beta == 1.0 and p.beta_mode != "printed":
+        name = f"t_eval{_tag(p.threshold)}_{_tag(p.kd)}_{_tag(p.lam)}_{_tag(p.beta)}{p.beta_mode[0]}_{_tag(p.gamma)}{_lay(layout)}{p.tf_mode[0] if p.tf_mode == 'token' else ''}{p.df_policy[0] if p.df_policy == 'signature' else ''}"
+        if p.df_policy == "signature" and p.beta < 1.0:
+            weights = self.weights(terms, self.df_of(self.hits(terms, layout)), p.kq)
+            weights = self.add(f"{weights}_{_tag(p.beta)}s", f"SELECT * REPLACE (idf > {1.0 - p.beta}::DOUBLE * max(idf) OVER (PARTITION BY query_id) AS selected) FROM {weights}")
+            hits = self.add(f"{weights}_h{_lay(layout)}", f"SELECT h.* FROM {self.hits(terms, layout)} h WHERE h.term IN (SELECT term FROM {weights} WHERE selected)")
+        elif p.beta == 1.0 and p.beta_mode != "printed":
             hits = self.hits(terms, layout)
             weights = self.weights(terms, self.df_of(hits), p.kq)
         else:
             hits, weights = self.selected(p, layout)
         all_hits = self.hits(terms, layout)
+        tfs = self.token_tfs(all_hits) if p.tf_mode == "token" else self.tfs(all_hits)
         # frequencies of unselected terms count in candidates too: in the text, whatever the signature says
-        return self.add(name, f"""SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY ub DESC, ord) AS pos FROM
+        self.add(name, f"""SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY ub DESC, ord) AS pos FROM
  (SELECT u.query_id, u.ord, (u.ub + coalesce(r.rest, 0))::BIGINT AS ub, coalesce(s.rel, 0) AS rel FROM (SELECT w.query_id, h.ord, sum(ceil({NANO} * w.w)::BIGINT) AS ub FROM {hits} h JOIN {weights} w USING (term) WHERE w.selected GROUP BY w.query_id, h.ord) u
  LEFT JOIN (SELECT query_id, sum(ceil({NANO} * ({float(p.gamma)}::DOUBLE * w))::BIGINT) AS rest FROM {weights} WHERE NOT selected GROUP BY query_id) r USING (query_id)
- LEFT JOIN {self.scores(self.tfs(all_hits), weights, p)} s ON s.query_id = u.query_id AND s.ord = u.ord)""")
+ LEFT JOIN {self.scores(tfs, weights, p)} s ON s.query_id = u.query_id AND s.ord = u.ord)""")
+        if not p.len_corr:
+            return name
+        most = f"{1e9 * p.len_corr}::DOUBLE * n.n_terms"
+        return self.add(f"{name}_l{_tag(p.len_corr)}", f"SELECT e.query_id, e.ord, e.ub + ceil({most})::BIGINT AS ub, e.rel + floor({most} * (c.avg_len - d.len) / (c.avg_len + d.len))::BIGINT AS rel, e.pos FROM {name} e JOIN (SELECT query_id, count(*) AS n_terms FROM {weights} GROUP BY query_id) n USING (query_id) JOIN t_corpus d USING (ord), t_coll c")
 
     def estimates(self, terms: str, p: SearchParams) -> str:
         raw = {"count": "c.n_docs * e", "printed": "e", "poisson": "c.n_docs * (1 - exp(-e))"}[p.df_scale]

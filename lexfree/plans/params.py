@@ -9,7 +9,10 @@ from dataclasses import dataclass, replace
 class SearchParams:
     """threshold: break probability over which compounds are cut. kd, lam: normalisation of frequencies, and share of the length in it;
     kq: normalisation of query frequencies. alpha: relaxes the stop test. beta, beta_mode: which terms find candidates. gamma: weight of the
-    others in the bound. k: documents wanted. ties: `total` (the answer is that of brute force) or `first` (non-strict stop test)."""
+    others in the bound. k: documents wanted. ties: `total` (the answer is that of brute force) or `first` (non-strict stop test).
+    df_policy: `hybrid` picks terms by estimates and then counts those picked in the signature file, `estimate` uses estimates alone, `signature`
+    counts all terms first. tf_mode: `substring` of the run-on body, or `token` of the spaced view, for indexes that have it. len_corr: weight of
+    the length component. strategy: how documents are opened, `growth` times as many of a ranking in each round."""
 
     threshold: float = 0.05
     kd: float = 0.5
@@ -26,7 +29,7 @@ class SearchParams:
     df_scale: str = "count"
     beta_mode: str = "keep"
     len_corr: float = 0.0
-    strategy: str = "two_shot"
+    strategy: str = "rounds"
     growth: int = 4
 
     def __post_init__(self):
@@ -35,6 +38,8 @@ class SearchParams:
                 raise ValueError(f"{name} must lie in [0, 1]")
         if self.kd < 0 or self.kq < 0 or self.k < 0 or self.len_corr < 0:
             raise ValueError("kd, kq, k and len_corr must not be negative")
+        if self.growth < 2:
+            raise ValueError("growth must be 2 or more: each round has to reach further than the one before")
         for name, known in (("ties", ("total", "first")), ("tf_mode", ("substring", "token")), ("df_policy", ("hybrid", "estimate", "signature")), ("df_form", ("direct", "factored")), ("df_scale", ("count", "printed", "poisson")), ("beta_mode", ("keep", "printed", "discard")), ("strategy", ("two_shot", "rounds", "exhaustive"))):
             if getattr(self, name) not in known:
                 raise ValueError(f"{name} must be one of {known}")

@@ -12,9 +12,10 @@ from ..operators import baselines, docfreq, measures, querygen, scoring, signatu
 from ..operators.relational import RELATIONAL
 from ..sources import tables
 from ..streaming.queries import STREAMING
+from .lineage import hinted
 from .oracle import Library
 from .params import BASELINE, COMBINED, DEFAULT_LAYOUT, RELAXED, SELECTED, SearchParams, SignatureLayout
-from .search import Index, search
+from .search import Index, Signal, search
 from .workbench import Workbench, swept, workbench
 
 L = Library()
@@ -23,6 +24,7 @@ _SQL: dict[str, Callable[[], str]] = {}
 
 BALANCED = SignatureLayout(placement="balanced")
 TRIGRAMS = SignatureLayout(trigram_bits=1024)
+NARROW, WIDE = SignatureLayout(32, 224), SignatureLayout(64, 4032)
 P_GRID, KD_GRID, LAM_GRID = [0.0, 0.02, 0.05, 0.1, 0.2, 1.0], [0.0, 0.5, 1.0, 2.0], [0.0, 0.2, 0.25, 0.5, 0.75, 1.0]
 ALPHA_GRID, BETA_GRID, GAMMA_GRID = [1.0, 0.75, 0.5, 0.25], [1.0, 0.75, 0.5, 0.25], [1.0, 0.5, 0.1, 0.01]
 TERMS = L.terms(BASELINE.threshold)
@@ -116,8 +118,18 @@ query("slice_counts", lambda: f"SELECT (ord - 1) // 32768 + 1 AS bucket, bit, co
 query("probe_slices", f"SELECT * FROM {HITS}")(lambda b: b.hits())
 query("probe_rows", f"SELECT * FROM {HITS}")(lambda b: signature.probe_rows(b.bits(), signature.term_bits(b.terms(), b.index().code)))
 query("probe_packed", f"SELECT * FROM {HITS}")(lambda b: signature.probe_packed(signature.packed_signatures(b.bits()), signature.term_bits(b.terms(), b.index().code)))
-query("slices_compressed", lambda: f"SELECT (ord - 1) // 32768 + 1 AS bucket, bit, count(*) AS n FROM {L.bits()} GROUP BY ALL")(lambda b: signature.decompress(signature.compress(b.index().slices)).select("bucket", "bit", F.bitmap_count("bm").alias("n")))
-query("compression_report")(lambda b: signature.compress(b.index().slices).groupBy("kind").agg(F.count(F.lit(1)).alias("slices"), F.sum(F.length("payload")).alias("bytes"), F.sum("n").alias("bits")))
+query("slices_compressed", lambda: f"SELECT (ord - 1) // 32768 + 1 AS bucket, bit, count(*) AS n FROM {L.bits()} GROUP BY ALL")(lambda b: signature.decompress(b.index().slices).select("bucket", "bit", F.bitmap_count("bm").alias("n")))
+_GAPS = f"SELECT (ord - 1) // 32768 AS bucket, bit, ord - coalesce(lag(ord) OVER (PARTITION BY (ord - 1) // 32768, bit ORDER BY ord), (ord - 1) // 32768 * 32768) - 1 AS gap FROM {L.bits()}"
+L.add("t_coded", f"SELECT bucket, bit, n, least(4096, bytes) AS bytes, CASE WHEN bytes < 4096 THEN 'eg' ELSE 'raw' END AS kind FROM (SELECT bucket, bit, max(n) AS n, 5 + (min(code) + 7) // 8 AS bytes FROM (SELECT bucket, bit, k, count(*) AS n, sum(2 * floor(log2((gap >> k) + 1))::BIGINT + 1 + k)::BIGINT AS code FROM ({_GAPS}), range(21) t(k) GROUP BY bucket, bit, k) GROUP BY bucket, bit)")
+query("compression_report", "SELECT kind, count(*) AS slices, sum(bytes)::BIGINT AS bytes, sum(n)::BIGINT AS bits FROM t_coded GROUP BY kind")(lambda b: b.index().slices.groupBy("kind").agg(F.count(F.lit(1)).alias("slices"), F.sum(F.length("payload")).alias("bytes"), F.sum("n").alias("bits")))
+
+
+@query("index_size", "SELECT (SELECT sum(bytes)::BIGINT FROM t_coded) AS index_bytes, sum(strlen(body))::BIGINT AS text_bytes, round((SELECT sum(bytes) FROM t_coded) / sum(strlen(body)), 6) AS share FROM t_corpus")
+def _(b: Workbench) -> DataFrame:
+    """Bytes of the coded slices for each byte of indexed text."""
+    size = b.index().slices.agg(F.sum(F.length("payload")).alias("index_bytes"))  # one row
+    text = b.corpus.agg(F.sum(F.octet_length("body")).cast("bigint").alias("text_bytes"))
+    return text.crossJoin(F.broadcast(size)).select("index_bytes", "text_bytes", F.round(F.col("index_bytes") / F.col("text_bytes"), 6).alias("share"))
 
 
 @query("register_merge", lambda: f"SELECT (ord - 1) // 32768 + 1 AS bucket, bit, count(*) AS n FROM {L.bits()} GROUP BY ALL")
@@ -131,10 +143,10 @@ def _report_sql(lay: SignatureLayout) -> str:
     return f"SELECT count(*) AS used_bits, round(sum(n) / {w}, 6) AS mean_docs, round(sqrt(sum(n * n) / {w} - (sum(n) / {w}) * (sum(n) / {w})) / (sum(n) / {w}), 6) AS spread, round(sum(n) / {w} / (SELECT n_docs FROM t_coll), 6) AS density FROM (SELECT bit, count(*) AS n FROM {L.bits(lay)} GROUP BY bit)"
 
 
-for _name, _lay in (("bit_balance_hash", DEFAULT_LAYOUT), ("bit_balance_balanced", BALANCED), ("bit_balance_narrow", SignatureLayout(32, 224)), ("bit_balance_wide", SignatureLayout(64, 4032))):
+for _name, _lay in (("bit_balance_hash", DEFAULT_LAYOUT), ("bit_balance_balanced", BALANCED), ("bit_balance_narrow", NARROW), ("bit_balance_wide", WIDE)):
     query(_name, lambda lay=_lay: _report_sql(lay))(lambda b, lay=_lay: signature.bit_report(b.bits(lay), b.index().coll.first()["n_docs"], lay.bits))
 _DROPS = "SELECT count(*) AS hits, count(*) FILTER (tf > 0) AS true_hits, round((count(*) - count(*) FILTER (tf > 0)) / count(*), 6) AS false_share, round(count(*) / count(*) FILTER (tf > 0), 6) AS inflation FROM "
-for _name, _lay in (("false_drops", DEFAULT_LAYOUT), ("false_drops_balanced", BALANCED), ("false_drops_trigrams", TRIGRAMS)):
+for _name, _lay in (("false_drops", DEFAULT_LAYOUT), ("false_drops_balanced", BALANCED), ("false_drops_trigrams", TRIGRAMS), ("false_drops_narrow", NARROW), ("false_drops_wide", WIDE)):
     query(_name, lambda lay=_lay: _DROPS + L.tfs(L.hits(TERMS, lay)))(lambda b, lay=_lay: measures.false_drops(b.tfs(layout=lay)))
 
 # ---- document frequencies ----
@@ -147,6 +159,28 @@ for _form in ("direct", "factored"):
         query(f"df_estimate_{_form}_{_scale}", lambda p=_p: f"SELECT term, round(df, 6) AS df FROM {L.estimates(TERMS, p)}")(lambda b, p=_p: _rounded(b.index().estimates(b.terms(), p), "df", digits=6))
 query("df_error", lambda: f"SELECT e.term, round(ln(e.df / greatest(d.df, 1)), 6) AS log_ratio FROM {L.estimates(TERMS, BASELINE)} e JOIN (SELECT term, count(*) FILTER (tf > 0) AS df FROM {TFS} GROUP BY term) d USING (term)")(lambda b: docfreq.df_error(b.index().estimates(b.terms(), BASELINE), docfreq.df_exact(b.tfs())))
 
+
+
+def _df_quality_sql(form: str, scale: str) -> str:
+    est = L.estimates(TERMS, BASELINE.but(df_form=form, df_scale=scale))
+    return f"SELECT '{form}' AS form, '{scale}' AS scale, count(*) AS n, round(sum(abs(x)::DECIMAL(24,6))::DOUBLE / count(*), 6) AS avg_abs_log, round(sum(x::DECIMAL(24,6))::DOUBLE / count(*), 6) AS avg_log FROM (SELECT round(ln(e.df / greatest(d.df, 1)), 6) AS x FROM {est} e JOIN (SELECT term, count(*) FILTER (tf > 0) AS df FROM {TFS} GROUP BY term) d USING (term))"
+
+
+_FORMS = [(form, scale) for form in ("direct", "factored") for scale in ("count", "printed", "poisson")]
+
+
+@query("w_df_estimate", lambda: " UNION ALL ".join(_df_quality_sql(*x) for x in _FORMS))
+def _(b: Workbench) -> DataFrame:
+    """How far estimates are from the truth, by form and scale."""
+    out = None
+    for form, scale in _FORMS:
+        rows = docfreq.df_error(b.index().estimates(b.terms(), BASELINE.but(df_form=form, df_scale=scale)), docfreq.df_exact(b.tfs()))
+        mean = lambda x: F.round(F.sum(x.cast("decimal(24,6)")).cast("double") / F.count(F.lit(1)), 6)
+        one = rows.agg(F.count(F.lit(1)).alias("n"), mean(F.abs("log_ratio")).alias("avg_abs_log"), mean(F.col("log_ratio")).alias("avg_log")).select(F.lit(form).alias("form"), F.lit(scale).alias("scale"), "*")
+        out = one if out is None else out.union(one)
+    return out
+
+
 # ---- scores and phases ----
 
 _ALL = ["query_id", "ord", "rel"]
@@ -161,18 +195,18 @@ query("term_freqs", f"SELECT term, ord, tf, len FROM {TFS}")(lambda b: b.tfs())
 query("stop_step", lambda: f"SELECT * FROM {L.stops(L.evaluated(BASELINE), BASELINE)}")(lambda b: b.stops(BASELINE))
 query("stop_step_first", lambda: f"SELECT * FROM {L.stops(L.evaluated(BASELINE), BASELINE.but(ties='first'))}")(lambda b: b.stops(BASELINE.but(ties="first")))
 query("bound_holds", lambda: f"SELECT count(*) AS n, count(*) FILTER (rel > ub) AS broken FROM {L.evaluated(BASELINE)}")(lambda b: b.evaluated().agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("rel") > F.col("ub")).alias("broken")))
-for _name, _p in (("search_topk", BASELINE), ("search_rounds", BASELINE.but(strategy="rounds")), ("search_exhaustive", BASELINE.but(strategy="exhaustive")), ("search_relaxed", RELAXED), ("search_selected", SELECTED), ("search_combined", COMBINED), ("search_unsegmented", BASELINE.but(threshold=1.0)), ("search_discard", BASELINE.but(beta=0.5, beta_mode="discard")), ("search_printed_beta", SELECTED.but(beta=0.25, beta_mode="printed"))):
-    query(_name, lambda p=_p: f"SELECT * FROM {L.search(p.but(strategy='two_shot'))}")(lambda b, p=_p: b.search(p).ranking)
-query("search_counters")(lambda b: b.search(BASELINE).counters)
+for _name, _p in (("search_topk", BASELINE), ("search_rounds", BASELINE.but(strategy="rounds")), ("search_exhaustive", BASELINE.but(strategy="exhaustive")), ("search_relaxed", RELAXED), ("search_selected", SELECTED), ("search_combined", COMBINED), ("search_unsegmented", BASELINE.but(threshold=1.0)), ("search_discard", BASELINE.but(beta=0.5, beta_mode="discard")), ("search_printed_beta", SELECTED.but(beta=0.25, beta_mode="printed")), ("search_two_shot", BASELINE.but(strategy="two_shot")), ("search_length_corrected", BASELINE.but(len_corr=0.1)), ("search_tokens", BASELINE.but(tf_mode="token")), ("search_df_signature", SELECTED.but(df_policy="signature"))):
+    query(_name, lambda p=_p: f"SELECT * FROM {L.search(p.but(strategy='rounds'))}")(lambda b, p=_p: b.search(p).ranking)
+query("search_counters", lambda: f"SELECT w.query_id, w.n_terms, w.n_terms AS n_selected, coalesce(c.n_candidates, 0) AS n_candidates, coalesce(s.l_star, 0) AS l_star FROM (SELECT query_id, count(*) AS n_terms FROM {WEIGHTS} GROUP BY query_id) w LEFT JOIN (SELECT query_id, count(*) AS n_candidates FROM {L.evaluated(BASELINE)} GROUP BY query_id) c USING (query_id) LEFT JOIN {L.stops(L.evaluated(BASELINE), BASELINE)} s USING (query_id)")(lambda b: b.search(BASELINE).counters.drop("n_opened"))
+query("threshold_calibrated", "SELECT coalesce(max(p), 0.0) AS threshold FROM (SELECT p, sum(count(*)) OVER (ORDER BY p DESC) AS upto FROM t_probs GROUP BY p) WHERE upto > 0.6000000000000001 * (SELECT count(*) FROM t_compounds)")(lambda b: querygen.calibrated_threshold(b.compounds, b.probs))
+query("functional_words", "SELECT word, df FROM (SELECT word, count(DISTINCT doc_id) AS df FROM t_words GROUP BY word) WHERE df >= 0.2 * (SELECT count(*) FROM documents) ORDER BY df DESC, word LIMIT 5000")(lambda b: querygen.functional_words(b.words, b.docs.count()))
 
 
 @query("search_with_signal", lambda: "SELECT query_id, doc_id, round(total / 1e9, 6) AS score, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY total DESC, doc_id) AS rank FROM (SELECT e.query_id, e.ord - 1 AS doc_id, e.rel + 500000000 * coalesce(l.quality, 0) AS total FROM " + L.evaluated(BASELINE) + " e LEFT JOIN labels l ON l.doc_id = e.ord - 1)) WHERE rank <= 20")
 def _(b: Workbench) -> DataFrame:
     """Another signal in phase 2: a quality bonus that no index holds, with its greatest value in the bound."""
-    bonus = b.table("labels").select((F.col("doc_id") + 1).alias("ord"), F.col("quality").cast("bigint").alias("quality"))
-    rows = b.evaluated().join(bonus, "ord", "left").withColumn("rel", F.col("rel") + 500_000_000 * F.coalesce("quality", F.lit(0).cast("bigint"))).withColumn("ub", F.col("ub") + 500_000_000).drop("quality")
-    stop = scoring.stop_step(rows, BASELINE)
-    return scoring.ranking(rows.join(stop, "query_id").filter("pos <= l_star"), 20)
+    bonus = b.table("labels").select((F.col("doc_id") + 1).alias("ord"), (F.col("quality").cast("bigint") * 500_000_000).alias("signal"))
+    return b.search(BASELINE, Signal(bonus, 500_000_000)).ranking
 
 
 # ---- baselines ----
@@ -323,6 +357,20 @@ _SETTINGS = {0: BASELINE, 1: RELAXED, 2: SELECTED, 3: COMBINED}
 _sweep("w_combined", list(_SETTINGS), lambda v: _SETTINGS[int(v)], candidates=True, overlap=True)
 
 
+query("w_p_gain", lambda: f"SELECT setting, precision, round(CASE WHEN b > 0 THEN (precision - b) / b ELSE 0.0 END, 6) AS gain FROM (SELECT *, max(precision) FILTER (setting = 1.0) OVER () AS b FROM ({_union(P_GRID, lambda v: _levels_sql(_full(_PP.but(threshold=v))))}) WHERE abs(level - 1.0) < 1e-9)")(
+    lambda b: measures.gain(swept(P_GRID, lambda v: measures.interpolated(measures.recall_precision(_full_rank(b, _PP.but(threshold=v)), b.qrels), b.qrels)), 1.0))
+
+
+def _speed_up(name: str, grid: list[float], base: float, make: Callable[[float], SearchParams]) -> None:
+    """Documents opened one by one before the stop, and how many times fewer they are than in the base setting."""
+    query(name, lambda: f"SELECT setting, avg_l_star, round(max(avg_l_star) FILTER (setting = {float(base)}) OVER () / avg_l_star, 6) AS times FROM ({_union(grid, lambda v: _avg('l_star', f'SELECT * FROM {L.stops(L.evaluated(make(v)), make(v))}'))})")(
+        lambda b: measures.speed_up(swept(grid, lambda v: measures.mean(b.stops(make(v)), "l_star")), base, "avg_l_star"))
+
+
+_speed_up("w_alpha_speedup", ALPHA_GRID, 1.0, lambda v: BASELINE.but(alpha=v))
+_speed_up("w_combined_speedup", list(_SETTINGS), 0, lambda v: _SETTINGS[int(v)])
+
+
 def _selected_sql(p: SearchParams) -> str:
     if p.beta == 1.0:
         return _per_query(WEIGHTS, "terms")
@@ -354,7 +402,7 @@ def _slices_read(b: Workbench, p: SearchParams) -> DataFrame:
     terms = b.terms() if p.beta == 1.0 else b.kept(("chosen", p), lambda: _weigh(b, p)).filter("selected").select("term")
     terms = terms.join(b.hits().select("term").distinct(), "term", "left_semi")
     bits = signature.term_bits(terms, b.index().code).select("bit").distinct()
-    return b.index().slices.join(F.broadcast(bits), "bit", "left_semi").agg(F.count(F.lit(1)).alias("slices"), F.coalesce(F.sum(F.length("bm")), F.lit(0)).cast("bigint").alias("slice_bytes"))
+    return b.index().slices.join(hinted(bits), "bit", "left_semi").agg(F.count(F.lit(1)).alias("slices"), (F.count(F.lit(1)) * 4096).alias("slice_bytes"))
 
 
 _METHODS = ("inverted_rank", "char_rank", "bigram_rank", "trigram_rank", "word_signature_rank", "block_tf_rank", "leveled_rank", "description_rank", "cosine_rank", "search_unsegmented", "search_topk")
@@ -386,10 +434,10 @@ def _(b: Workbench) -> DataFrame:
 
 @query("w_part_search")
 def _(b: Workbench) -> DataFrame:
-    """Short texts with very many ties: requests are the distinct names' first words."""
+    """Short texts with very many ties: requests are the distinct names, numbered in their order."""
     docs = tables.parts_as_documents(b.table("part"))
-    names = b.table("part").select(F.split(F.lower("p_name"), " ")[0].alias("request")).distinct()
-    asked = names.select(F.crc32(F.col("request").cast("binary")).alias("query_id"), "request")
+    names = b.table("part").select(F.lower("p_name").alias("request")).distinct()
+    asked = names.withColumn("query_id", F.row_number().over(Window.orderBy("request")).cast("bigint"))  # some dozens of names
     return search(asked, Index.build(docs), BASELINE).ranking
 
 

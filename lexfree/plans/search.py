@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..operators import docfreq, querygen, scoring, signature, stats
 from ..sources import tables
-from .lineage import cut
+from .lineage import cut, hinted
 from .params import BASELINE, DEFAULT_LAYOUT, SearchParams, SignatureLayout
 
 TABLES = ("corpus", "slices", "code", "edges", "chars", "pairs", "coll")
@@ -30,13 +30,14 @@ class Index:
     layout: SignatureLayout = DEFAULT_LAYOUT
 
     @staticmethod
-    def build(docs: DataFrame, layout: SignatureLayout = DEFAULT_LAYOUT) -> Index:
-        """Registers a collection: nothing is segmented. The tables are written once; `save` gives them a place and layout of their own."""
+    def build(docs: DataFrame, layout: SignatureLayout = DEFAULT_LAYOUT, spaced: bool = False) -> Index:
+        """Registers a collection: nothing is segmented. The tables are written once; `save` gives them a place and layout of their own.
+        Slices are stored Exp-Golomb coded where that is shorter. spaced: keeps the separated view too, which tf_mode token counts in."""
         docs = tables.dealt(docs)
-        corpus = cut(tables.corpus(docs))
+        corpus = cut(tables.corpus(docs, keep_spaced=spaced))
         features = signature.doc_features(corpus, layout)
         code = cut(signature.code_table(features, layout))
-        rows = cut(signature.slices(signature.doc_bits(features, code)))
+        rows = cut(signature.compress(signature.slices(signature.doc_bits(features, code))))
         return Index(corpus, rows, code, cut(stats.edge_stats(tables.spaced_words(docs))), cut(stats.char_counts(corpus)), cut(stats.pair_counts(corpus)), cut(stats.collection_stats(corpus)), layout)
 
     def save(self, path: str, files: int = 64) -> None:
@@ -78,10 +79,13 @@ def weigh_terms(index: Index, terms: DataFrame, p: SearchParams) -> tuple[DataFr
     """Weighted terms with `selected`, and hits (term, ord) of those that are. Estimates pick the terms; then the signature file is
     probed for these alone, and its counts replace their estimates (policy hybrid)."""
     all_selected = p.beta == 1.0 and p.beta_mode != "printed"
-    if all_selected and p.df_policy != "estimate":
-        wanted = signature.term_bits(terms, index.code, index.layout)
-        hits = cut(signature.probe(index.slices, wanted))
-        return cut(scoring.weighted(terms, docfreq.df_signature(hits), index.coll, p.kq).withColumn("selected", F.lit(True))), hits
+    if p.df_policy == "signature" or all_selected and p.df_policy != "estimate":
+        hits = cut(signature.probe(index.slices, signature.term_bits(terms, index.code, index.layout)))
+        counted = scoring.weighted(terms, docfreq.df_signature(hits), index.coll, p.kq)
+        if all_selected:
+            return cut(counted.withColumn("selected", F.lit(True))), hits
+        chosen = cut(scoring.select_terms(counted, p))
+        return chosen, hits.join(hinted(chosen.filter("selected").select("term").distinct()), "term", "left_semi")
     guess = scoring.weighted(terms, index.estimates(terms, p), index.coll, p.kq)
     chosen = cut(scoring.select_terms(guess, p))
     wanted = signature.term_bits(chosen.filter("selected").select("term"), index.code, index.layout)
@@ -89,50 +93,62 @@ def weigh_terms(index: Index, terms: DataFrame, p: SearchParams) -> tuple[DataFr
     if p.df_policy == "estimate":
         return chosen, hits
     counted = docfreq.df_signature(hits).select("term", F.col("df").cast("double").alias("seen"))
-    known = chosen.join(F.broadcast(counted), "term", "left").filter("not selected or seen is not null")
+    known = chosen.join(hinted(counted), "term", "left").filter("not selected or seen is not null")
     rows = known.select("query_id", "term", "qf", F.when(F.col("selected"), F.col("seen")).otherwise(F.col("df")).alias("df"), "selected")
     rows = rows.crossJoin(F.broadcast(index.coll.select("n_docs"))).withColumn("idf", scoring.idf(F.col("df"), F.col("n_docs")))
     return cut(rows.select("query_id", "term", "qf", "df", "idf", (F.col("idf") * scoring.query_weight(F.col("qf"), p.kq)).alias("w"), "selected")), hits
 
 
-def search(requests: DataFrame, index: Index, p: SearchParams = BASELINE, terms: DataFrame | None = None) -> SearchResult:
-    """Ranks documents for a set of requests (query_id, request), or for terms (query_id, term, qf) made elsewhere."""
+@dataclass(frozen=True)
+class Signal:
+    """Something that only phase 2 knows of a document and adds to its score. rows: ord and signal, in nano-units, for documents that have
+    any; most: the greatest value there is, which goes to every bound, so that the answer stays that of brute force."""
+
+    rows: DataFrame
+    most: int
+
+
+def search(requests: DataFrame, index: Index, p: SearchParams = BASELINE, terms: DataFrame | None = None, scorer: Signal | None = None) -> SearchResult:
+    """Ranks documents for a set of requests (query_id, request), or for terms (query_id, term, qf) made elsewhere. scorer: adds another
+    signal to the scores of opened documents."""
     terms = cut(querygen.query_terms(requests, index.edges, p.threshold)) if terms is None else terms
     weights, hits = weigh_terms(index, terms, p)
-    cands = cut(scoring.prerank(scoring.upper_bounds(hits, weights, p)))
-    opened = cut(evaluate(index, cands, weights, p))
-    all_ = cands.join(opened.select("query_id", "ord", "rel"), ["query_id", "ord"], "left")
-    stop = cut(scoring.stop_step(all_, p))
-    answer = opened.join(F.broadcast(stop), "query_id").filter("pos <= l_star")
+    bounds = cut(scoring.upper_bounds(hits, weights, p, scorer.most if scorer else 0))
+    counts = cut(scoring.bound_counts(bounds))
+    totals = cut(counts.groupBy("query_id").agg(F.sum("n").alias("n_candidates")))
+    opened, stop = evaluate(index, bounds, counts, totals, weights, p, scorer)
+    answer = opened.join(hinted(stop), "query_id").filter("pos <= l_star")
     per_query = weights.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_terms"), F.count_if("selected").alias("n_selected"))
-    counted = cands.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_candidates"))
     read = opened.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_opened"))
-    counters = per_query.join(counted, "query_id", "left").join(stop, "query_id", "left").join(read, "query_id", "left").na.fill(0)
-    return SearchResult(scoring.ranking(answer, p.k), counters, cands, opened, weights)
-
-
-def evaluate(index: Index, cands: DataFrame, weights: DataFrame, p: SearchParams) -> DataFrame:
-    """Opens at least the documents up to the stop step, by one of three strategies.
-
-    exhaustive: all. two_shot: the first of each ranking; the k-th best score among them then says which others can still matter,
-    and these are opened at once. rounds: more and more of the rankings until each has its k final documents."""
-    open_ = lambda rows: scoring.open_documents(rows, index.corpus, weights, index.coll, p)
-    if p.strategy == "exhaustive" or p.k == 0:
-        return open_(cands) if p.k else open_(cands.filter("pos <= 0"))
-    first = max(p.growth * p.k, 1)
-    if p.strategy == "two_shot":
-        head = cut(open_(cands.filter(F.col("pos") <= first)))
-        place = F.row_number().over(scoring.Window.partitionBy("query_id").orderBy(F.desc("rel"), "ord"))
-        kth = head.withColumn("nth", place).filter(F.col("nth") == p.k).select("query_id", F.col("rel").alias("theta"))
-        tail = cands.filter(F.col("pos") > first).join(F.broadcast(kth), "query_id", "left")
-        bound = F.lit(float(p.alpha)) * F.col("ub")
-        still = bound >= F.col("theta") if p.ties == "total" else bound > F.col("theta")
-        return head.unionByName(open_(tail.filter(F.col("theta").isNull() | still).drop("theta")))
-    opened, low, high = None, 0, first
-    while True:  # a ranking of n candidates takes log(n / first) rounds
-        step = cut(open_(cands.filter((F.col("pos") > low) & (F.col("pos") <= high))))
+    counters = per_query.join(totals, "query_id", "left").join(stop, "query_id", "left").join(read, "query_id", "left").na.fill(0)
+    return SearchResult(scoring.ranking(answer, p.k), counters, bounds, opened, weights)
+
+
+def evaluate(index: Index, bounds: DataFrame, counts: DataFrame, totals: DataFrame, weights: DataFrame, p: SearchParams, scorer: Signal | None = None) -> tuple[DataFrame, DataFrame]:
+    """Opens at least the documents up to the stop step, by one of three strategies; the opened documents, and query_id and l_star.
+
+    exhaustive: all. rounds: `growth` times as many of each ranking in every round, until it has its k final documents; a ranking of n
+    candidates takes log(n / k) rounds, and only rankings that are not done go on. two_shot: the first round's k-th best score says
+    which others can still matter, and these are opened at once. No strategy ranks more candidates than it opens."""
+    wanted = totals.select("query_id", F.lit(0).cast("bigint").alias("low"), "n_candidates")
+    open_ = lambda rows: cut(scoring.open_documents(rows, index.corpus, weights, index.coll, p, scorer.rows if scorer else None))
+    if p.k == 0:
+        none = scoring.heads(bounds, counts, wanted.select("query_id", "low", F.lit(0).cast("bigint").alias("high")))
+        return open_(none), totals.select("query_id", F.lit(0).cast("bigint").alias("l_star"))
+    high = max(p.growth * p.k, 1)
+    reach = F.col("n_candidates") if p.strategy == "exhaustive" else F.least(F.lit(high).cast("bigint"), F.col("n_candidates"))
+    wanted = wanted.select("query_id", "low", reach.alias("high"))
+    opened, done = None, None
+    while True:
+        step = open_(scoring.heads(bounds, counts, wanted))
         opened = step if opened is None else opened.unionByName(step)
-        all_ = cands.join(opened.select("query_id", "ord", "rel"), ["query_id", "ord"], "left")
-        if scoring.stop_step(all_, p).filter(F.col("l_star") > high).isEmpty():
-            return opened
-        low, high = high, high * p.growth
+        stop = scoring.opened_stop(opened.join(hinted(wanted.select("query_id")), "query_id", "left_semi"), counts, p)
+        state = cut(wanted.join(totals, "query_id").join(stop, "query_id", "left"))
+        ended = state.filter("l_star <= high OR high >= n_candidates").select("query_id", F.least(F.coalesce("l_star", "n_candidates"), "n_candidates").alias("l_star"))
+        done = ended if done is None else done.unionByName(ended)
+        more = state.filter("NOT (coalesce(l_star <= high, false) OR high >= n_candidates)")
+        if more.isEmpty():
+            return opened, done
+        # a stop step that the documents opened so far allow is no later than it; two shots go there at once
+        further = F.coalesce("l_star", "n_candidates") if p.strategy == "two_shot" else F.least(F.coalesce("l_star", "n_candidates"), F.col("high") * p.growth)
+        wanted = cut(more.select("query_id", F.col("high").alias("low"), further.alias("high")))

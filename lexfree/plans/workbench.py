@@ -11,7 +11,7 @@ from ..operators import docfreq, querygen, scoring, signature, stats
 from ..sources import tables
 from .lineage import cut
 from .params import BASELINE, DEFAULT_LAYOUT, SearchParams, SignatureLayout
-from .search import Index, SearchResult, search, weigh_terms
+from .search import Index, SearchResult, Signal, search, weigh_terms
 
 _BENCHES: dict[tuple[str, str], Workbench] = {}
 
@@ -46,10 +46,10 @@ class Workbench:
     def benchmark(self) -> DataFrame:
         return self.table("benchmark")
 
-    def index(self, layout: SignatureLayout = DEFAULT_LAYOUT) -> Index:
-        if ("index", layout) not in self._kept:
-            self._kept["index", layout] = Index.build(self.table("documents"), layout)
-        return self._kept["index", layout]
+    def index(self, layout: SignatureLayout = DEFAULT_LAYOUT, spaced: bool = False) -> Index:
+        if ("index", layout, spaced) not in self._kept:
+            self._kept["index", layout, spaced] = Index.build(self.table("documents"), layout, spaced)
+        return self._kept["index", layout, spaced]
 
     @property
     def corpus(self) -> DataFrame:
@@ -128,8 +128,12 @@ class Workbench:
         rows = self.evaluated(p).join(self.stops(p), "query_id").filter("pos <= l_star")
         return scoring.ranking(rows, p.k)
 
-    def search(self, p: SearchParams = BASELINE) -> SearchResult:
-        return search(self.requests, self.index(), p, terms=self.terms(p.threshold))
+    def search(self, p: SearchParams = BASELINE, scorer: Signal | None = None) -> SearchResult:
+        return search(self.requests, self.index(spaced=p.tf_mode == "token"), p, terms=self.terms(p.threshold), scorer=scorer)
+
+    def calibrated(self) -> float:
+        """The threshold that suits the collection's alphabet and these requests."""
+        return querygen.calibrated_threshold(self.compounds, self.probs).first()["threshold"]
 
     def edge_counts(self, docs: DataFrame) -> DataFrame:
         return stats.edge_counts(tables.spaced_words(docs))

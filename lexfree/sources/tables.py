@@ -18,15 +18,30 @@ def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def dealt(df: DataFrame) -> DataFrame:
     """Rows of a small file of one row group over all cores; a scan with enough splits stays as it is."""
-    n = df.sparkSession.sparkContext.defaultParallelism
-    return df if df.rdd.getNumPartitions() >= n else df.repartition(n)
+    n, plan = df.sparkSession.sparkContext.defaultParallelism, df._jdf.queryExecution().executedPlan()
+    # a plan with a shuffle is dealt out already, and asking for its partitions would run it
+    return df if "Exchange" in plan.toString() or plan.execute().getNumPartitions() >= n else df.repartition(n)
 
 
-def corpus(docs: DataFrame, view: str = "runon") -> DataFrame:
-    """doc_id, ord (from 1), body, len, lang, source of docs. view: runon (no separators) or spaced (lower case only)."""
+def corpus(docs: DataFrame, view: str = "runon", keep_spaced: bool = False) -> DataFrame:
+    """doc_id, ord (from 1), body, len, lang, source of docs. view: runon (no separators) or spaced (lower case only); keep_spaced: and
+    spaced, the separated view beside the body. doc_id must be unique, not null, and from 0; `numbered` makes it so."""
     body = run_on("text") if view == "runon" else F.lower(text_of("text"))
-    rows = docs.select("doc_id", (F.col("doc_id") + 1).alias("ord"), body.alias("body"), "lang", "source")
-    return rows.select("doc_id", "ord", "body", F.length("body").alias("len"), "lang", "source")
+    own = [F.lower(text_of("text")).alias("spaced")] * keep_spaced
+    rows = docs.select("doc_id", (F.col("doc_id") + 1).alias("ord"), body.alias("body"), "lang", "source", *own)
+    return rows.select("doc_id", "ord", "body", F.length("body").alias("len"), "lang", "source", *["spaced"] * keep_spaced)
+
+
+def numbered(docs: DataFrame, key: str = "doc_id", buckets: int = 4096) -> DataFrame:
+    """docs under dense ids from 0, for collections whose ids are sparse, null, repeated or no numbers: key becomes given_id, and doc_id
+    the row's number by (hash bucket of id and text; id, text). Counts of the buckets, a table of that size, are all that is broadcast."""
+    text = text_of("text")
+    rows = docs.withColumnRenamed(key, "given_id").drop("doc_id").withColumn("_bucket", F.pmod(F.xxhash64("given_id", text), F.lit(buckets)))
+    counts = rows.groupBy("_bucket").agg(F.count(F.lit(1)).alias("_n"))
+    first = F.coalesce(F.sum("_n").over(Window.orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    own = F.row_number().over(Window.partitionBy("_bucket").orderBy("given_id", F.xxhash64(text))) - 1
+    rows = rows.withColumn("_own", own).join(F.broadcast(counts.select("_bucket", first.alias("_first"))), "_bucket")
+    return rows.withColumn("doc_id", (F.col("_first") + F.col("_own")).cast("bigint")).drop("_bucket", "_own", "_first")
 
 
 def spaced_words(docs: DataFrame) -> DataFrame:

@@ -1,5 +1,7 @@
 """The engine on the smallest tables: invariants, strategies, persistence, plans and streams."""
 
+import re
+
 import pytest
 from conftest import SMALL
 from pyspark.sql import functions as F
@@ -63,7 +65,8 @@ def test_index_survives_saving(spark, bench, tmp_path):
     again = Index.load(spark, f"file://{tmp_path}/ix")
     assert rows(search(bench.requests, again, BASELINE).ranking) == rows(bench.search(BASELINE).ranking)
     plan = signature.probe_bitmaps(again.slices, signature.term_bits(bench.terms(), again.code))._jdf.queryExecution().toString()
-    assert "PushedFilters: [In(bit" in plan and "SortMergeJoin" not in plan.split("== Physical Plan ==")[1]
+    assert re.search(r"PushedFilters: \[[^\n]*In\(bit", plan) and "SortMergeJoin" not in plan.split("== Physical Plan ==")[1]
+    assert set(again.slices.columns) == {"bucket", "bit", "n", "kind", "payload"} and again.slices.filter("kind = 'eg'").count() > 0  # slices are stored coded
 
 
 def test_registration_stream_equals_a_rebuild(spark, bench, tmp_path):
@@ -80,6 +83,56 @@ def test_stateful_stream_counts_classes(spark, bench, tmp_path):
     assert {r["m"]: r["n"] for r in spark.table("totals").collect()} == want
 
 
+def test_no_window_ranks_all_candidates(bench):
+    """Places come from counts of bounds; rows are only sorted inside one bound, or cut off at the places wanted."""
+    bounds = scoring.upper_bounds(bench.hits(), bench.weights().withColumn("selected", F.lit(True)), BASELINE)
+    counts = scoring.bound_counts(bounds)
+    assert counts.count() < bounds.count()
+    wanted = counts.select("query_id").distinct().selectExpr("query_id", "3L AS low", "9L AS high")
+    got = rows(scoring.heads(bounds, counts, wanted))
+    assert got == rows(scoring.prerank(bounds).filter("pos > 3 AND pos <= 9").select("query_id", "ord", "ub", "pos"))
+    plan = scoring.heads(bounds, counts, wanted)._jdf.queryExecution().executedPlan().toString()
+    assert "WindowGroupLimit" in plan
+
+
+def test_signals_lift_documents_within_their_bound(spark, bench):
+    from lexfree.plans.search import Signal
+
+    best = {r["query_id"]: r["doc_id"] for r in bench.search(BASELINE.but(k=1)).ranking.collect()}
+    lifted = spark.createDataFrame([(8, 9_000_000_000)], "ord bigint, signal bigint")
+    got = {(r["query_id"], r["rank"]): r["doc_id"] for r in bench.search(BASELINE, Signal(lifted, 9_000_000_000)).ranking.collect()}
+    held = {r["query_id"] for r in bench.evaluated().filter("ord = 8").collect()}
+    assert held and all(got[q, 1] == (7 if q in held else best[q]) for q in best)
+
+
+def test_parameters_that_cannot_be_carried_out(bench):
+    for bad in ({"growth": 1}, {"tf_mode": "words"}, {"alpha": 1.5}):
+        with pytest.raises(ValueError):
+            BASELINE.but(**bad)
+    with pytest.raises(ValueError, match="spaced"):
+        search(bench.requests, bench.index(), BASELINE.but(tf_mode="token")).ranking.collect()
+
+
+def test_sparse_and_repeated_ids_are_numbered(spark):
+    docs = spark.createDataFrame([(10**12, "b", "en", "s"), (None, "a", "en", "s"), (7, "c", "en", "s"), (7, "d", "en", "s"), (7, "d", "en", "s")], "doc_id bigint, text string, lang string, source string")
+    got = tables.numbered(docs).collect()
+    assert sorted(r["doc_id"] for r in got) == list(range(5)) and sorted(r["text"] for r in got) == list("abcdd")
+    assert {r["given_id"] for r in got} == {10**12, None, 7}
+    names = docs.selectExpr("concat('k', doc_id) AS doc_id", "text", "lang", "source")
+    index = Index.build(tables.numbered(names))
+    assert index.corpus.count() == 5
+
+
+def test_particles_are_no_words(spark):
+    from lexfree.operators import querygen
+
+    asked = spark.createDataFrame([(1, "半導体からの生産です"), (2, "はがき")], "query_id bigint, request string")
+    got = {r["query_id"]: [] for r in asked.collect()}
+    for r in querygen.compounds(asked).orderBy("pos").collect():
+        got[r["query_id"]].append(r["compound"])
+    assert got == {1: ["半導体", "生産"], 2: ["はがき"]}
+
+
 def test_odd_requests(spark, bench):
     asked = spark.createDataFrame([(1, ""), (2, "x"), (3, "the of"), (4, "zzqqzz"), (5, None)], "query_id long, request string")
     got = {r["query_id"] for r in search(asked, bench.index(), BASELINE).ranking.collect()}
