@@ -12,6 +12,8 @@ from ..plans.lineage import hinted
 from ..plans.params import SearchParams
 
 NANO = 1_000_000_000
+#: Opened documents (of all requests) whose lists of terms may be broadcast to the scan of the collection.
+MOST_LISTS = 50_000
 
 
 def idf(df: Column, n_docs: Column) -> Column:
@@ -87,20 +89,22 @@ def heads(bounds: DataFrame, counts: DataFrame, wanted: DataFrame) -> DataFrame:
     The counts say which bounds reach so far; only candidates with these are ranked, and a task keeps no more of them than the highest
     place wanted."""
     limits = _before(counts).join(hinted(wanted), "query_id").filter("before < high").groupBy("query_id").agg(F.min("ub").alias("least"), F.first("low").alias("low"), F.first("high").alias("high"))
-    most = limits.agg(F.max("high")).first()[0] or 0
+    n, most = wanted.agg(F.count(F.lit(1)), F.max("high")).first()
+    limits = F.broadcast(limits) if n <= MOST_LISTS else limits
     place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("ub"), "ord"))
-    rows = bounds.join(hinted(limits), "query_id").filter("ub >= least").withColumn("pos", place.cast("bigint"))
-    return rows.filter(F.col("pos") <= int(most)).filter("pos > low AND pos <= high").select("query_id", "ord", "ub", "pos")
+    rows = bounds.join(limits, "query_id").filter("ub >= least").withColumn("pos", place.cast("bigint"))
+    return rows.filter(F.col("pos") <= int(most or 0)).filter("pos > low AND pos <= high").select("query_id", "ord", "ub", "pos")
 
 
 def open_documents(cands: DataFrame, corpus: DataFrame, terms: DataFrame, coll: DataFrame, p: SearchParams, signal: DataFrame | None = None) -> DataFrame:
-    """cands with rel: the score by the frequencies counted in the opened documents, with the length correction and the other signal (ord,
-    signal in nano-units) where there are any.
+    """cands (a written table) with rel: the score by the frequencies counted in the opened documents, with the length correction and the
+    other signal (ord, signal in nano-units) where there are any.
 
     The terms of all requests that open a document come to it as one list, so its body is read once and each term is counted in it once."""
     weights = terms.select("query_id", "term", "w")
     lists = cands.select("query_id", "ord").join(hinted(weights.select("query_id", "term")), "query_id").groupBy("ord").agg(F.collect_set("term").alias("terms"))
-    tfs = _counted(lists, corpus, p.tf_mode).filter("tf > 0").select("term", "ord", "tf", "len")
+    few = cands.limit(MOST_LISTS + 1).count() <= MOST_LISTS
+    tfs = _counted(F.broadcast(lists) if few else lists, corpus, p.tf_mode).filter("tf > 0").select("term", "ord", "tf", "len")
     rows = cands.join(scores(tfs, terms, coll, p), ["query_id", "ord"], "left").withColumn("rel", F.coalesce("rel", F.lit(0).cast("bigint")))
     if p.len_corr:
         rows = length_corrected(rows, terms, corpus, coll, p.len_corr, bounds=False)
@@ -117,7 +121,7 @@ def _counted(lists: DataFrame, corpus: DataFrame, tf_mode: str = "substring") ->
         body, count = "spaced", lambda t: F.size(F.filter(words_of("spaced"), lambda x: x == t)).cast("bigint")
     else:
         body, count = "body", lambda t: occurrences(F.col("body"), t)
-    rows = corpus.select("ord", body, "len").join(hinted(lists), "ord")
+    rows = corpus.select("ord", body, "len").join(lists, "ord")
     return rows.select("ord", "len", F.explode(F.transform("terms", lambda t: F.struct(t.alias("term"), count(t).alias("tf")))).alias("x")).select("ord", "len", "x.term", "x.tf")
 
 

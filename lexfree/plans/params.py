@@ -30,7 +30,7 @@ class SearchParams:
     beta_mode: str = "keep"
     len_corr: float = 0.0
     strategy: str = "rounds"
-    growth: int = 4
+    growth: int = 8
 
     def __post_init__(self):
         for name in ("lam", "alpha", "beta", "gamma"):

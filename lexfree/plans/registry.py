@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..functions.chars import char_class, class_runs
 from ..operators import baselines, docfreq, measures, querygen, scoring, signature, stats
 from ..operators.relational import RELATIONAL
-from ..sources import tables
+from ..sources import files, tables
 from ..streaming.queries import STREAMING
 from .lineage import hinted
 from .oracle import Library
@@ -441,6 +441,18 @@ def _(b: Workbench) -> DataFrame:
     return search(asked, Index.build(docs), BASELINE).ranking
 
 
+for _kind in ("csv", "json", "text", "orc"):
+    query(f"io_{_kind}", "SELECT doc_id, lang, n_chars, md5(text) AS digest FROM documents")(lambda b, kind=_kind: files.round_trip(b.spark, b.sf_dir, kind))
+
+
+@query("stream_search", lambda: f"SELECT * FROM {L.search(RELAXED)}")
+def _(b: Workbench) -> DataFrame:
+    """A stream of requests against the index: each batch is one search."""
+    from ..streaming.queries import answered
+
+    return answered(b.spark, b.sf_dir, b.index(), RELAXED)
+
+
 for _name, (_f, _sql) in {**RELATIONAL, **STREAMING}.items():
     query(_name, _sql)(lambda b, f=_f: f(b.spark, b.sf_dir))
 

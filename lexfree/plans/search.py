@@ -130,8 +130,8 @@ def evaluate(index: Index, bounds: DataFrame, counts: DataFrame, totals: DataFra
     exhaustive: all. rounds: `growth` times as many of each ranking in every round, until it has its k final documents; a ranking of n
     candidates takes log(n / k) rounds, and only rankings that are not done go on. two_shot: the first round's k-th best score says
     which others can still matter, and these are opened at once. No strategy ranks more candidates than it opens."""
-    wanted = totals.select("query_id", F.lit(0).cast("bigint").alias("low"), "n_candidates")
-    open_ = lambda rows: cut(scoring.open_documents(rows, index.corpus, weights, index.coll, p, scorer.rows if scorer else None))
+    wanted = totals.select("query_id", F.lit(0).cast("bigint").alias("low"), "n_candidates")  # totals: a written table, as are bounds and counts
+    open_ = lambda rows: cut(scoring.open_documents(cut(rows), index.corpus, weights, index.coll, p, scorer.rows if scorer else None))
     if p.k == 0:
         none = scoring.heads(bounds, counts, wanted.select("query_id", "low", F.lit(0).cast("bigint").alias("high")))
         return open_(none), totals.select("query_id", F.lit(0).cast("bigint").alias("l_star"))
@@ -148,7 +148,7 @@ def evaluate(index: Index, bounds: DataFrame, counts: DataFrame, totals: DataFra
         done = ended if done is None else done.unionByName(ended)
         more = state.filter("NOT (coalesce(l_star <= high, false) OR high >= n_candidates)")
         if more.isEmpty():
-            return opened, done
+            return opened, cut(done)
         # a stop step that the documents opened so far allow is no later than it; two shots go there at once
         further = F.coalesce("l_star", "n_candidates") if p.strategy == "two_shot" else F.least(F.coalesce("l_star", "n_candidates"), F.col("high") * p.growth)
         wanted = cut(more.select("query_id", F.col("high").alias("low"), further.alias("high")))

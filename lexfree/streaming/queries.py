@@ -4,6 +4,7 @@ The registered queries drain the given table as a stream once and return what th
 
 from __future__ import annotations
 
+import atexit
 import uuid
 from collections.abc import Callable
 
@@ -12,7 +13,7 @@ from pyspark.sql import functions as F
 
 from ..functions.chars import char_array, char_class, run_on
 from ..operators import signature, stats
-from ..plans.lineage import shared_root
+from ..plans.lineage import delete, hinted, shared_root
 from ..plans.params import DEFAULT_LAYOUT
 from ..sources import tables
 
@@ -46,11 +47,19 @@ def checkpoint_path(spark: SparkSession, name: str) -> str:
 
 
 def drained(df: DataFrame, mode: str = "complete") -> DataFrame:
-    """All that a stream gives once its input is read, from a memory sink."""
-    name = f"sink_{uuid.uuid4().hex[:12]}"
-    q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint_path(df.sparkSession, name)).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return df.sparkSession.table(name)
+    """All that a stream gives once its input is read, from files: a batch that runs again writes its own files again. In mode complete each
+    batch holds the whole result and takes the place of the one before it."""
+    spark, path = df.sparkSession, checkpoint_path(df.sparkSession, "sink")
+    atexit.register(delete, spark, path)
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/rows/{0 if mode == 'complete' else number}")
+
+    df.writeStream.foreachBatch(put).outputMode(mode).option("checkpointLocation", f"{path}/log").trigger(availableNow=True).start().awaitTermination()
+    where = spark._jvm.org.apache.hadoop.fs.Path(f"{path}/rows")
+    if not where.getFileSystem(spark._jsc.hadoopConfiguration()).exists(where):  # there was no batch
+        return spark.createDataFrame([], df.schema)
+    return spark.read.schema(df.schema).option("recursiveFileLookup", "true").parquet(f"{path}/rows")
 
 
 class Registration:
@@ -96,7 +105,7 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     """New documents against fixed requests: a stream joined with a static table of bounded size."""
     asked = tables.read(spark, sf_dir, "benchmark").select(F.col("item_id").alias("query_id"), run_on("text").alias("wanted"))
     docs = stream_of(spark, sf_dir, "documents").select("doc_id", run_on("text").alias("body"))
-    return drained(docs.join(F.broadcast(asked), F.contains("body", "wanted")).select("query_id", "doc_id"), "append")
+    return drained(docs.join(hinted(asked), F.contains("body", "wanted")).select("query_id", "doc_id"), "append")
 
 
 @_op("stream_tumbling", "SELECT time_bucket(INTERVAL 1 HOUR, ts)::TIMESTAMP AS start, event_type, count(*) AS n FROM events GROUP BY ALL")
@@ -125,6 +134,32 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drained(e.dropDuplicatesWithinWatermark(["user_id", "event_type"]).select("user_id", "event_type"), "append")
 
 
+@_op("stream_late_rows", "SELECT time_bucket(INTERVAL 1 HOUR, ts)::TIMESTAMP AS start, count(*) AS n FROM events WHERE time_bucket(INTERVAL 1 HOUR, ts) + INTERVAL 1 HOUR > (SELECT max(ts) FROM events) - INTERVAL 2 DAY GROUP BY ALL")
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of windows that ended before the watermark are dropped: the table's newest rows come first, and all older ones after them."""
+    e = tables.read(spark, sf_dir, "events").select(F.col("ts").cast("timestamp").alias("ts"))
+    edge = e.agg((F.max("ts") - F.expr("INTERVAL 2 DAYS")).alias("edge"))  # one row
+    marked = e.crossJoin(F.broadcast(edge))
+    folder = checkpoint_path(spark, "late")
+    atexit.register(delete, spark, folder)
+    for number, rows in enumerate((marked.filter("ts >= edge"), marked.filter("ts < edge"))):
+        rows.select("ts").coalesce(1).write.parquet(f"{folder}/{number}")
+    stream = spark.readStream.schema(e.schema).option("recursiveFileLookup", "true").option("maxFilesPerTrigger", 1).parquet(folder)
+    counted = stream.withWatermark("ts", "2 days").groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count(F.lit(1)).alias("n"))
+    rows = drained(counted.select(F.col("w.start").alias("start"), "n"), "update")
+    return rows.groupBy("start").agg(F.max("n").alias("n"))  # a window that a later batch added to comes again
+
+
+@_op("stream_joined", "SELECT a.event_type, count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 30 MINUTE GROUP BY a.event_type")
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two streams within a stretch of time: each side's state goes once the other's watermark has passed it."""
+    e = stream_of(spark, sf_dir, "events", files=None).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour")
+    a, b = e.select("user_id", "event_type", "ts"), e.select(F.col("user_id").alias("other"), F.col("ts").alias("later"))
+    near = (F.col("user_id") == F.col("other")) & (F.col("later") > F.col("ts")) & (F.col("later") <= F.col("ts") + F.expr("INTERVAL 30 MINUTES"))
+    rows = drained(a.join(b, near).select("event_type"), "append")
+    return rows.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
 @_op("stream_class_counts", "SELECT m, sum(n)::BIGINT AS n FROM t_charcounts GROUP BY m")
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Running character statistics by class."""
@@ -144,3 +179,17 @@ def class_totals(stream: DataFrame) -> DataFrame:
 
     rows = stream.select(F.explode(char_array(run_on("text"))).alias("ch")).select(char_class("ch").alias("m"), F.lit(1).cast("bigint").alias("n"))
     return rows.groupBy("m").applyInPandasWithState(step, "m string, n bigint", "n bigint", "update", "NoTimeout")
+
+
+def answered(spark: SparkSession, sf_dir: str, index, p) -> DataFrame:
+    """Rankings for a stream of requests, batch by batch: query_id, doc_id, score, rank."""
+    from ..plans.search import search
+
+    path = checkpoint_path(spark, "answers")
+    atexit.register(delete, spark, path)
+
+    def answer(batch: DataFrame, number: int) -> None:
+        search(tables.requests(batch), index, p).ranking.write.mode("overwrite").parquet(f"{path}/rows/{number}")
+
+    stream_of(spark, sf_dir, "benchmark").writeStream.foreachBatch(answer).option("checkpointLocation", f"{path}/log").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.option("recursiveFileLookup", "true").parquet(f"{path}/rows")

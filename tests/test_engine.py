@@ -99,8 +99,8 @@ def test_signals_lift_documents_within_their_bound(spark, bench):
     from lexfree.plans.search import Signal
 
     best = {r["query_id"]: r["doc_id"] for r in bench.search(BASELINE.but(k=1)).ranking.collect()}
-    lifted = spark.createDataFrame([(8, 9_000_000_000)], "ord bigint, signal bigint")
-    got = {(r["query_id"], r["rank"]): r["doc_id"] for r in bench.search(BASELINE, Signal(lifted, 9_000_000_000)).ranking.collect()}
+    lifted = spark.createDataFrame([(8, 900_000_000_000)], "ord bigint, signal bigint")
+    got = {(r["query_id"], r["rank"]): r["doc_id"] for r in bench.search(BASELINE, Signal(lifted, 900_000_000_000)).ranking.collect()}
     held = {r["query_id"] for r in bench.evaluated().filter("ord = 8").collect()}
     assert held and all(got[q, 1] == (7 if q in held else best[q]) for q in best)
 
