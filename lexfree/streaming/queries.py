@@ -136,13 +136,14 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @_op("stream_late_rows", "SELECT time_bucket(INTERVAL 1 HOUR, ts)::TIMESTAMP AS start, count(*) AS n FROM events WHERE time_bucket(INTERVAL 1 HOUR, ts) + INTERVAL 1 HOUR > (SELECT max(ts) FROM events) - INTERVAL 2 DAY GROUP BY ALL")
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rows of windows that ended before the watermark are dropped: the table's newest rows come first, and all older ones after them."""
+    """Rows of windows that ended before the watermark are dropped: the table's newest row comes first and all old ones last. What a batch
+    counts as late is up to the watermark of the batch before it, so one batch lies between."""
     e = tables.read(spark, sf_dir, "events").select(F.col("ts").cast("timestamp").alias("ts"))
-    edge = e.agg((F.max("ts") - F.expr("INTERVAL 2 DAYS")).alias("edge"))  # one row
+    edge = e.agg(F.max("ts").alias("newest"), (F.max("ts") - F.expr("INTERVAL 2 DAYS")).alias("edge"))  # one row
     marked = e.crossJoin(F.broadcast(edge))
     folder = checkpoint_path(spark, "late")
     atexit.register(delete, spark, folder)
-    for number, rows in enumerate((marked.filter("ts >= edge"), marked.filter("ts < edge"))):
+    for number, rows in enumerate((marked.filter("ts = newest"), marked.filter("ts >= edge AND ts < newest"), marked.filter("ts < edge"))):
         rows.select("ts").coalesce(1).write.parquet(f"{folder}/{number}")
     stream = spark.readStream.schema(e.schema).option("recursiveFileLookup", "true").option("maxFilesPerTrigger", 1).parquet(folder)
     counted = stream.withWatermark("ts", "2 days").groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count(F.lit(1)).alias("n"))
