@@ -166,8 +166,9 @@ def page_of(text: str, ref: str, doc_id) -> str:
     return f'{first}<figure><img src="{ref}" alt="payload"><figcaption>document {doc_id}</figcaption></figure>{second}'
 
 
-def store(docs: DataFrame, scratch: Scratch) -> DataFrame:
-    """Writes the payload of every text as an image: doc_id, items (the parsed page that refers to it by digest), ref, n_bytes, media."""
+def store(docs: DataFrame, scratch: Scratch, keep_text: bool = True) -> DataFrame:
+    """Writes the payload of every text as an image: doc_id, items (the parsed page that refers to it by digest; without keep_text, their
+    texts are not written a second time), ref, n_bytes, media."""
     import pyarrow as pa
 
     kinds = [("pos", pa.int32()), ("kind", pa.string()), ("text", pa.string()), ("ref", pa.string()), ("caption", pa.string())]
@@ -180,6 +181,7 @@ def store(docs: DataFrame, scratch: Scratch) -> DataFrame:
                 images = [encode_image(p) for _, p in filled]
                 refs = [f"sha256:{hashlib.sha256(m).hexdigest()}" for m in images]
                 items = [parse_sequence(page_of(t or "", r, d)) for t, r, d in zip(texts, refs, ids, strict=True)]
+                items = items if keep_text else [[x | {"text": None} for x in page] for page in items]
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.array(items, pa.list_(pa.struct(kinds))), pa.array(refs), pa.array([n for n, _ in filled], pa.int64()), pa.array(images, pa.binary())], names=["doc_id", "items", "ref", "n_bytes", "media"])
 
     rows = spread(docs.select(F.col("doc_id").cast("bigint"), "text"))
@@ -218,17 +220,17 @@ def resolve(items: DataFrame, resolved: DataFrame, scratch: Scratch) -> DataFram
     return join_groups(items, scratch.save(groups, "resolved"), "ref", "_n", F.col(items.columns[0]))
 
 
-def document_media(docs: DataFrame) -> DataFrame:
+def document_media(docs: DataFrame, keep_text: bool = True) -> DataFrame:
     """Every row of docs (doc_id, text) as a page of text runs with its text's payload as an image among them: stored, read back, joined by digest.
 
     Returns doc_id, n_bytes, payload_bytes, payload_sha256, tail_crc32, media_bytes, media_sha256, feature, pos (of the image among the page's
-    items), caption, n_items and text_before and text_after (of the items beside it). A null text is empty and has a payload of filling alone;
+    items), caption, n_items and, with keep_text, text_before and text_after (of the items beside it). A null text is empty and has a payload of filling alone;
     a page of an empty or blank text is its image; a null id stays null; repeated rows come back repeated; an empty table gives no rows;
     other columns are left out."""
     scratch = Scratch(docs.sparkSession, "media")
-    stored = store(docs, scratch)
+    stored = store(docs, scratch, keep_text)
     beside = lambda step: F.element_at(F.col("items.text"), F.nullif(F.col("i.pos") + 1 + step, F.lit(0))) if step < 0 else F.get(F.col("items.text"), F.col("i.pos") + step)
     items = stored.select("doc_id", "items", F.explode("items").alias("i")).filter("i.kind = 'media'")
     items = items.select("doc_id", "i.pos", "i.ref", "i.caption", F.size("items").alias("n_items"), beside(-1).alias("text_before"), beside(1).alias("text_after"))
     out = resolve(items, read_back(stored), scratch)
-    return out.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "pos", "caption", "n_items", "text_before", "text_after")
+    return out.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "pos", "caption", "n_items", *["text_before", "text_after"] * keep_text)

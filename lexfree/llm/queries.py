@@ -54,7 +54,7 @@ def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_media(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return media.document_media(table(spark, sf_dir, "documents")).drop("text_before", "text_after")
+    return media.document_media(table(spark, sf_dir, "documents"), keep_text=False)
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_warc, op2_sharding, op3_mixing, op4_toxicity, op5_near_dedup, op6_topk, op7_secrets, op8_packing, op9_quality, op10_media)}
