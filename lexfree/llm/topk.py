@@ -79,9 +79,10 @@ def top_k(vectors: DataFrame, k: int = 20, every: int = 20, lists: int = LISTS,
     rows, and blocks of QUERY_BLOCK queries visit the cells of each list.
     1. Each list sends a query its local head, the k best partial scores. The rows in the heads are scored in full; the k-th best of these
        scores is a safe cutoff, which k rows reach.
-    2. The cutoff goes back. A row that reaches it has a list in which it reaches an equal share of it, so each list collects the rows over
-       that share, and visits only cells whose head is over it.
-    3. Rows seen in every list have their score. Of the others, those whose unseen parts (under the share, and at most the list's best) could
+    2. The cutoff goes back. What the lists' k-th best scores together have over it is shared out equally: a row that reaches the cutoff has a
+       list in which it lacks no more than that share of the list's k-th best score. So each list collects the rows over its threshold, and
+       visits only cells whose head is over it.
+    3. Rows seen in every list have their score. Of the others, those whose unseen parts (under the threshold, and at most the list's best) could
        still lift them to the cutoff are resolved from their vectors. The k best, by score and then smaller vec_id, are the answer.
     Of rows with one vector, only the k + 1 smallest vec_ids can be in an answer, and repeated rows count by their number; so a vector that very
     many rows share is a few rows. Merging takes FAN_IN cells' heads at a time.
@@ -122,13 +123,18 @@ def top_k(vectors: DataFrame, k: int = 20, every: int = 20, lists: int = LISTS,
     seen = best.select("query_id", F.explode("head.no").alias("no")).distinct()
     place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score")))
     kth = _resolved(seen, rows, asked).withColumn("nth", place).filter(F.col("nth") == k).select("query_id", F.col("score").alias("cutoff"))
-    tops = best.groupBy("query_id").agg(F.map_from_entries(F.collect_list(F.struct("list", F.array_max("head.score").alias("top")))).alias("tops"))
-    cutoffs = scratch.save(tops.join(kth, "query_id", "left"), "cutoffs")
-    live = local.join(kth, "query_id", "left").filter(F.col("cutoff").isNull() | (F.array_max("head.score") * lists >= F.col("cutoff")))
+    # what a row must have in a list: the list's k-th best score less an equal share of what these scores together have over the cutoff
+    heads_of = best.select("query_id", "list", F.array_max("head.score").alias("top"), F.array_min("head.score").alias("base"))
+    over = heads_of.groupBy("query_id").agg(F.sum("base").alias("bases")).join(kth, "query_id", "left")
+    need = (F.col("base") * lists - (F.col("bases") - F.col("cutoff"))).alias("need")  # times the number of lists, to stay whole; null without a cutoff
+    needs = scratch.save(heads_of.join(over, "query_id").select("query_id", "list", "top", "cutoff", need), "needs")
+    cutoffs = needs.groupBy("query_id").agg(F.first("cutoff").alias("cutoff"), F.collect_list(F.struct("list", F.least("top", F.floor(F.col("need") / lists)).alias("most"))).alias("mosts"))
+    cutoffs = scratch.save(cutoffs, "cutoffs")
+    live = local.join(needs.select("query_id", "list", "need"), ["query_id", "list"]).filter(F.col("need").isNull() | (F.array_max("head.score") * lists >= F.col("need")))
     live = live.groupBy(F.col("query_block").alias("block"), "list").agg(F.collect_set("block").alias("live"))  # numbers of blocks alone
-    cuts = cutoffs.join(asked.select(F.col("vec_id").alias("query_id"), F.floor(F.col("no") / QUERY_BLOCK).cast("int").alias("block"), "dims"), "query_id")
-    cuts = cuts.groupBy("dims", "block").agg(F.map_from_entries(F.collect_list(F.struct("query_id", "cutoff"))).alias("cut"))
-    sharp = scratch.save(query_cells.join(cuts, ["dims", "block"]).join(live, ["block", "list"]), "sharp")
+    cuts = needs.join(asked.select(F.col("vec_id").alias("query_id"), F.floor(F.col("no") / QUERY_BLOCK).cast("int").alias("block"), "dims"), "query_id")
+    cuts = cuts.groupBy("dims", "block", "list").agg(F.map_from_entries(F.collect_list(F.struct("query_id", "need"))).alias("cut"))
+    sharp = scratch.save(query_cells.join(cuts, ["dims", "block", "list"]).join(live, ["block", "list"]), "sharp")
 
     def over_share(batches):
         for batch in batches:
@@ -139,8 +145,8 @@ def top_k(vectors: DataFrame, k: int = 20, every: int = 20, lists: int = LISTS,
                 cut = dict(x.query_cut)
                 found = []
                 for q, qid in enumerate(qids.tolist()):
-                    tau = cut.get(qid)
-                    reach = ~own[q] if tau is None else ~own[q] & np.asarray(scores[q] * lists >= tau, bool)
+                    need = cut.get(qid)
+                    reach = ~own[q] if need is None else ~own[q] & np.asarray(scores[q] * lists >= need, bool)
                     found.append(np.flatnonzero(reach))
                 at = np.concatenate(found)
                 of = np.repeat(np.arange(len(found)), [len(f) for f in found])
@@ -149,7 +155,7 @@ def top_k(vectors: DataFrame, k: int = 20, every: int = 20, lists: int = LISTS,
     entries = scratch.save(_pairs(sharp, cells, lists).mapInPandas(over_share, "query_id bigint, no bigint, list int, part bigint"), "entries")
     sums = entries.groupBy("query_id", "no").agg(F.sum("part").alias("score"), F.collect_list("list").alias("lists"))  # as many as there are lists
     sums = sums.join(cutoffs, "query_id")
-    unseen = F.aggregate(F.map_entries(F.map_filter("tops", lambda i, _: ~F.array_contains("lists", i))), F.lit(0).cast("bigint"), lambda acc, e: acc + F.least(e["value"], F.floor(F.col("cutoff") / lists)))
+    unseen = F.aggregate(F.filter("mosts", lambda x: ~F.array_contains("lists", x["list"])), F.lit(0).cast("bigint"), lambda acc, x: acc + x["most"])
     sums = scratch.save(sums.filter(F.col("cutoff").isNull() | (F.col("score") + unseen >= F.col("cutoff"))).select("query_id", "no", "score", (F.size("lists") == lists).alias("whole"), "cutoff"), "sums")
     rest = _resolved(sums.filter("not whole").select("query_id", "no", "cutoff"), rows, asked)
     if report is not None:
