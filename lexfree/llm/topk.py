@@ -46,13 +46,14 @@ def _same_kind(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _cells(rows: DataFrame, size: int, lists: int) -> DataFrame:
-    """list, dims, block, nos, ids and q (all components of the list in one array) of the rows, `size` of one dimension count in a block."""
+    """list, dims, block, nos, ids, q (all components of the list in one array) and whole (all components of all lists, which are only
+    looked at for rows over the threshold) of the rows, `size` of one dimension count in a block."""
     rows = rows.withColumn("block", F.floor(F.col("no") / size).cast("int"))
     packed = rows.groupBy("dims", "block").agg(F.sort_array(F.collect_list(F.struct("no", "vec_id", "q"))).alias("rows"))  # at most `size` rows in a group
     edge = lambda i: F.floor(F.col("dims") * i / lists).cast("int")
     one = lambda i: F.struct(F.lit(i).alias("list"), F.flatten(F.transform("rows.q", lambda q: F.slice(q, edge(i) + 1, edge(i + 1) - edge(i)))).alias("q"))
-    split = packed.select("dims", "block", F.col("rows.no").alias("nos"), F.col("rows.vec_id").alias("ids"), F.explode(F.array(*[one(i) for i in range(lists)])).alias("part"))
-    return split.select("part.list", "dims", "block", "nos", "ids", "part.q")
+    split = packed.select("dims", "block", F.col("rows.no").alias("nos"), F.col("rows.vec_id").alias("ids"), F.flatten("rows.q").alias("whole"), F.explode(F.array(*[one(i) for i in range(lists)])).alias("part"))
+    return split.select("part.list", "dims", "block", "nos", "ids", "part.q", "whole")
 
 
 def _pairs(asked: DataFrame, cells: DataFrame, lists: int) -> DataFrame:
@@ -82,15 +83,15 @@ def top_k(vectors: DataFrame, k: int = 20, every: int = 20, lists: int = LISTS,
     2. The cutoff goes back. What the lists' k-th best scores together have over it is shared out equally: a row that reaches the cutoff has a
        list in which it lacks no more than that share of the list's k-th best score. So each list collects the rows over its threshold, and
        visits only cells whose head is over it.
-    3. Rows seen in every list have their score. Of the others, those whose unseen parts (under the threshold, and at most the list's best) could
-       still lift them to the cutoff are resolved from their vectors. The k best, by score and then smaller vec_id, are the answer.
+    3. The remaining parts of the rows so collected, and of no others, are resolved where their vectors lie, and only rows that reach the
+       cutoff are sent on. The k best of them, by score and then smaller vec_id, are the answer.
     Of rows with one vector, only the k + 1 smallest vec_ids can be in an answer, and repeated rows count by their number; so a vector that very
     many rows share is a few rows. Merging takes FAN_IN cells' heads at a time.
 
     Vectors that are null, have a null id, or hold null or non-finite components take no part. A query meets vectors of as many
     dimensions only. Rows that share a vec_id: each is a candidate; as a query the least vector counts, and no row of its own id is a
     candidate. Fewer than k candidates: all. Ties go to the smaller vec_id. An empty table gives no rows. report: gets the numbers of rows,
-    queries, entries collected in phase 2 and rows resolved in phase 3."""
+    queries, entries collected in phase 2 (and resolved in 3) and those that reach the cutoff."""
     spark = vectors.sparkSession
     scratch = Scratch(spark, "topk")
     kept = scratch.save(quantise(spread(vectors)).withColumn("dims", F.size("q")), "vectors")
@@ -118,22 +119,20 @@ def top_k(vectors: DataFrame, k: int = 20, every: int = 20, lists: int = LISTS,
                 yield pd.DataFrame({"query_id": qids, "list": x.list, "block": x.block, "query_block": x.query_block, "head": found})
 
     kinds = "query_id bigint, list int, block int, query_block int, head array<struct<score:bigint,no:bigint>>"
-    local = scratch.save(_pairs(query_cells, cells, lists).mapInPandas(heads, kinds), "heads")
+    local = scratch.save(_pairs(query_cells.drop("whole"), cells.drop("whole"), lists).mapInPandas(heads, kinds), "heads")
     best = scratch.save(_merge(local.select("query_id", "list", "block", "head"), k, cells), "best")
     seen = best.select("query_id", F.explode("head.no").alias("no")).distinct()
     place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score")))
     kth = _resolved(seen, rows, asked).withColumn("nth", place).filter(F.col("nth") == k).select("query_id", F.col("score").alias("cutoff"))
     # what a row must have in a list: the list's k-th best score less an equal share of what these scores together have over the cutoff
-    heads_of = best.select("query_id", "list", F.array_max("head.score").alias("top"), F.array_min("head.score").alias("base"))
+    heads_of = best.select("query_id", "list", F.array_min("head.score").alias("base"))
     over = heads_of.groupBy("query_id").agg(F.sum("base").alias("bases")).join(kth, "query_id", "left")
     need = (F.col("base") * lists - (F.col("bases") - F.col("cutoff"))).alias("need")  # times the number of lists, to stay whole; null without a cutoff
-    needs = scratch.save(heads_of.join(over, "query_id").select("query_id", "list", "top", "cutoff", need), "needs")
-    cutoffs = needs.groupBy("query_id").agg(F.first("cutoff").alias("cutoff"), F.collect_list(F.struct("list", F.least("top", F.floor(F.col("need") / lists)).alias("most"))).alias("mosts"))
-    cutoffs = scratch.save(cutoffs, "cutoffs")
+    needs = scratch.save(heads_of.join(over, "query_id").select("query_id", "list", "cutoff", need), "needs")
     live = local.join(needs.select("query_id", "list", "need"), ["query_id", "list"]).filter(F.col("need").isNull() | (F.array_max("head.score") * lists >= F.col("need")))
     live = live.groupBy(F.col("query_block").alias("block"), "list").agg(F.collect_set("block").alias("live"))  # numbers of blocks alone
     cuts = needs.join(asked.select(F.col("vec_id").alias("query_id"), F.floor(F.col("no") / QUERY_BLOCK).cast("int").alias("block"), "dims"), "query_id")
-    cuts = cuts.groupBy("dims", "block", "list").agg(F.map_from_entries(F.collect_list(F.struct("query_id", "need"))).alias("cut"))
+    cuts = cuts.groupBy("dims", "block", "list").agg(F.map_from_entries(F.collect_list(F.struct("query_id", F.struct("need", "cutoff")))).alias("cut"))
     sharp = scratch.save(query_cells.join(cuts, ["dims", "block", "list"]).join(live, ["block", "list"]), "sharp")
 
     def over_share(batches):
@@ -143,25 +142,24 @@ def top_k(vectors: DataFrame, k: int = 20, every: int = 20, lists: int = LISTS,
                     continue
                 qids, nos, scores, own = partial_scores(x)
                 cut = dict(x.query_cut)
-                found = []
+                queries, rows_ = _same_kind(_matrix(x.query_whole, len(qids), x.dims), _matrix(x.whole, len(nos), x.dims))
+                out_q, out_no, out_score, met = [], [], [], 0
                 for q, qid in enumerate(qids.tolist()):
-                    need = cut.get(qid)
-                    reach = ~own[q] if need is None else ~own[q] & np.asarray(scores[q] * lists >= need, bool)
-                    found.append(np.flatnonzero(reach))
-                at = np.concatenate(found)
-                of = np.repeat(np.arange(len(found)), [len(f) for f in found])
-                yield pd.DataFrame({"query_id": qids[of], "no": nos[at], "list": x.list, "part": scores[of, at].astype(np.int64)})
-
-    entries = scratch.save(_pairs(sharp, cells, lists).mapInPandas(over_share, "query_id bigint, no bigint, list int, part bigint"), "entries")
-    sums = entries.groupBy("query_id", "no").agg(F.sum("part").alias("score"), F.collect_list("list").alias("lists"))  # as many as there are lists
-    sums = sums.join(cutoffs, "query_id")
-    unseen = F.aggregate(F.filter("mosts", lambda x: ~F.array_contains("lists", x["list"])), F.lit(0).cast("bigint"), lambda acc, x: acc + x["most"])
-    sums = scratch.save(sums.filter(F.col("cutoff").isNull() | (F.col("score") + unseen >= F.col("cutoff"))).select("query_id", "no", "score", (F.size("lists") == lists).alias("whole"), "cutoff"), "sums")
-    rest = _resolved(sums.filter("not whole").select("query_id", "no", "cutoff"), rows, asked)
+                    need, cutoff = (cut[qid]["need"], cut[qid]["cutoff"]) if isinstance(cut[qid], dict) else tuple(cut[qid])
+                    at = np.flatnonzero(~own[q] if need is None else ~own[q] & np.asarray(scores[q] * lists >= need, bool))
+                    met += len(at)
+                    total = rows_[at] @ queries[q]
+                    if cutoff is not None:
+                        at, total = at[total >= cutoff], total[total >= cutoff]
+                    out_q += [qid] * len(at)
+                    out_no += nos[at].tolist()
+                    out_score += [int(t) for t in total]
+                yield pd.DataFrame({"query_id": [*out_q, None], "no": [*out_no, None], "score": [*out_score, met]}).astype("Int64")
+
+    found = scratch.save(_pairs(sharp, cells, lists).mapInPandas(over_share, "query_id bigint, no bigint, score bigint"), "found")
     if report is not None:
-        report |= {"rows": rows.count(), "queries": asked.count(), "entries": entries.count(), "resolved": sums.filter("not whole").count()}
-    known = sums.filter("whole").join(rows.select("no", "vec_id", "times"), "no").select("query_id", "vec_id", "times", "score", "cutoff")
-    every_one = known.union(rest.select("query_id", "vec_id", "times", "score", "cutoff")).filter("cutoff IS NULL OR score >= cutoff")
+        report |= {"rows": rows.count(), "queries": asked.count(), "entries": found.filter("no IS NULL").agg(F.sum("score")).first()[0], "reached": found.filter("no IS NOT NULL").count()}
+    every_one = found.filter("no IS NOT NULL").dropDuplicates(["query_id", "no"]).join(rows.select("no", "vec_id", "times"), "no")
     every_one = every_one.withColumn("again", F.explode(F.sequence(F.lit(1), F.col("times"))))
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return every_one.withColumn("rank", rank).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

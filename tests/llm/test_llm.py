@@ -346,7 +346,7 @@ def test_top_k_over_many_blocks_touches_few_pairs(spark, monkeypatch):
     report: dict = {}
     check_top_k(spark, rows, 5, report)
     pairs = report["rows"] * report["queries"]
-    assert report["rows"] == 906 and report["entries"] < 0.15 * topk.LISTS * pairs and report["resolved"] < 0.2 * pairs
+    assert report["rows"] == 906 and report["entries"] < 0.15 * topk.LISTS * pairs and report["reached"] < 0.03 * pairs
 
 
 # ---- secrets ----
