@@ -180,19 +180,26 @@ def opened_stop(opened: DataFrame, counts: DataFrame, p: SearchParams) -> DataFr
     return _kth(final_steps(opened, counts, p), p.k)
 
 
-def stop_step(evaluated: DataFrame, p: SearchParams, k: int | None = None) -> DataFrame:
-    """query_id, l_star: documents opened one by one until k are final; all, where there are fewer than k.
-
-    The k best by score are final at some step, and so the stop is no later: only places up to there are looked at again."""
-    k = p.k if k is None else k
-    if k == 0:
-        return evaluated.groupBy("query_id").agg(F.lit(0).cast("bigint").alias("l_star"))
-    counts = bound_counts(evaluated)
-    best = evaluated.filter("rel is not null").withColumn("nth", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("rel"), "pos"))).filter(F.col("nth") <= k)
-    latest = final_steps(best, counts, p).groupBy("query_id").agg(F.max("f").alias("latest"), F.count(F.lit(1)).alias("n")).filter(F.col("n") == k).select("query_id", "latest")
+def stop_steps(evaluated: DataFrame, p: SearchParams, ks: list[int]) -> DataFrame:
+    """query_id, k, l_star for each k of ks: documents opened one by one until k are final; all, where there are fewer than k.
+
+    The best by score are final at some step, and so every stop is no later: only places up to there are looked at again."""
+    counts, most = bound_counts(evaluated), max(ks)
+    asked = counts.groupBy("query_id").agg(F.sum("n").alias("total")).withColumn("k", F.explode(F.array(*[F.lit(k) for k in ks])))
+    stop = F.when(F.col("k") == 0, 0).otherwise(F.col("total"))
+    if not most:
+        return asked.select("query_id", "k", stop.cast("bigint").alias("l_star"))
+    best = evaluated.filter("rel is not null").withColumn("nth", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("rel"), "pos"))).filter(F.col("nth") <= most)
+    latest = final_steps(best, counts, p).groupBy("query_id").agg(F.max("f").alias("latest"))
     near = evaluated.join(hinted(latest), "query_id").filter("pos <= latest")
-    total = counts.groupBy("query_id").agg(F.sum("n").alias("total"))
-    return total.join(_kth(final_steps(near, counts, p), k), "query_id", "left").select("query_id", F.coalesce("l_star", "total").cast("bigint").alias("l_star"))
+    nth = F.row_number().over(Window.partitionBy("query_id").orderBy("f"))
+    steps = final_steps(near, counts, p).select("query_id", "f", nth.alias("k")).filter(F.col("k") <= most).filter(F.col("k").isin(ks))
+    return asked.join(steps, ["query_id", "k"], "left").select("query_id", "k", F.coalesce("f", stop).cast("bigint").alias("l_star"))
+
+
+def stop_step(evaluated: DataFrame, p: SearchParams, k: int | None = None) -> DataFrame:
+    """query_id, l_star of one k."""
+    return stop_steps(evaluated, p, [p.k if k is None else k]).select("query_id", "l_star")
 
 
 def stop_trace(evaluated: DataFrame, p: SearchParams) -> DataFrame:

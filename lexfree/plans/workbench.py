@@ -9,13 +9,17 @@ from pyspark.sql import functions as F
 
 from ..operators import docfreq, querygen, scoring, signature, stats
 from ..sources import tables
-from .lineage import cut
+from .lineage import cut, delete
 from .params import BASELINE, DEFAULT_LAYOUT, SearchParams, SignatureLayout
 from .search import Index, SearchResult, Signal, search, weigh_terms
 
 _BENCHES: dict[tuple[str, str], Workbench] = {}
 
 
+def _of_evaluated(p: SearchParams) -> tuple:
+    return ("evaluated", p.threshold, p.kd, p.lam, p.beta, p.beta_mode, p.gamma)
+
+
 def workbench(spark: SparkSession, sf_dir: str) -> Workbench:
     key = (spark.sparkContext.applicationId, sf_dir)
     if key not in _BENCHES:
@@ -107,7 +111,6 @@ class Workbench:
 
     def evaluated(self, p: SearchParams = BASELINE) -> DataFrame:
         """query_id, ord, ub, pos, rel of all candidates: what the cost of every stop test is read from."""
-        key = ("evaluated", p.threshold, p.kd, p.lam, p.beta, p.beta_mode, p.gamma)
 
         def make() -> DataFrame:
             if p.beta == 1.0 and p.beta_mode != "printed":
@@ -118,7 +121,13 @@ class Workbench:
             rel = scoring.scores(self.tfs(p.threshold), weights, self.index().coll, p)
             return cands.join(rel, ["query_id", "ord"], "left").select("query_id", "ord", "ub", "pos", F.coalesce("rel", F.lit(0).cast("bigint")).alias("rel"))
 
-        return self.kept(key, make)
+        return self.kept(_of_evaluated(p), make)
+
+    def forget(self, p: SearchParams) -> None:
+        """Drops the table of evaluated candidates of p, for sweeps over many settings."""
+        df = self._kept.pop(_of_evaluated(p), None)
+        for folder in {f.rsplit("/", 1)[0] for f in df.inputFiles()} if df is not None else ():
+            delete(self.spark, folder)
 
     def stops(self, p: SearchParams) -> DataFrame:
         return scoring.stop_step(self.evaluated(p), p)

@@ -167,3 +167,25 @@ def test_streams_of_folders_are_whole(spark, tmp_path):
         f = STREAMING[name][0]
         got = sorted(f(spark, str(tmp_path)).collect())
         assert got and got == sorted(f(spark, SMALL).collect())
+
+
+def test_grid_measures_what_the_queries_do(bench):
+    """Two settings of the grid against the stop test and ranking of single queries, at several k; settings at hand are not run again."""
+    from lexfree.plans import grid
+
+    ks, p = (0, 10, 20), BASELINE.but(beta=0.5, gamma=0.1)
+    got = list(grid.lines(bench, [(p, (1.0, 0.5))], set(), ks))
+    assert len(got) == 6
+    relevant = {(r["query_id"], r["doc_id"]) for r in bench.qrels.collect()}
+    judged = {q for q, _ in relevant}
+    for row in got:
+        one = p.but(alpha=row["alpha"], k=row["k"])
+        stops = {r["query_id"]: r["l_star"] for r in bench.stops(one).collect()}
+        assert row["l_star"] == pytest.approx(sum(stops.values()) / len(stops), abs=1e-6)
+        shown = {(r["query_id"], r["doc_id"]) for r in bench.answer(one).collect()}
+        want = [sum((q, d) in shown for a, d in relevant if a == q) / sum(a == q for a, _ in relevant) for q in judged & stops.keys()]
+        assert row["recall"] == pytest.approx(sum(want) / len(want), abs=1e-6)
+    known = {(r["threshold"], r["kd"], r["lam"], r["beta"], r["gamma"], r["alpha"], r["k"]) for r in got}
+    assert not list(grid.lines(bench, [(p, (1.0, 0.5))], known, ks))
+    bench.forget(p)
+    assert len({(q.threshold, q.kd, q.lam) for q, _ in grid.SCORING}) == 96 and len(grid.SAVING) == 13
