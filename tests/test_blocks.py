@@ -12,6 +12,7 @@ from lexfree.plans.workbench import Workbench
 ROWWISE = {"hits", "tfs", "evaluated", "words", "wordbits", "chosen"}
 NAMES = [
     "block_tf_rank",
+    "w_lambda_tightness",
 ]
 
 
