@@ -13,6 +13,7 @@ ROWWISE = {"hits", "tfs", "evaluated", "words", "wordbits", "chosen"}
 NAMES = [
     "block_tf_rank",
     "w_lambda_tightness",
+    "w_p_candidates",
 ]
 
 
