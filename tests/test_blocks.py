@@ -14,6 +14,7 @@ NAMES = [
     "block_tf_rank",
     "w_lambda_tightness",
     "w_p_candidates",
+    "w_p_opened",
 ]
 
 
