@@ -15,6 +15,7 @@ NAMES = [
     "w_lambda_tightness",
     "w_p_candidates",
     "w_p_opened",
+    "w_p_recall_precision",
 ]
 
 
