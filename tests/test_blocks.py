@@ -16,6 +16,7 @@ NAMES = [
     "w_p_candidates",
     "w_p_opened",
     "w_p_recall_precision",
+    "w_p_gain",
 ]
 
 
