@@ -17,6 +17,7 @@ NAMES = [
     "w_p_opened",
     "w_p_recall_precision",
     "w_p_gain",
+    "leveled_rank",
 ]
 
 
