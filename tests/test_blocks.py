@@ -18,6 +18,7 @@ NAMES = [
     "w_p_recall_precision",
     "w_p_gain",
     "leveled_rank",
+    "description_rank",
 ]
 
 
