@@ -19,6 +19,7 @@ NAMES = [
     "w_p_gain",
     "leveled_rank",
     "description_rank",
+    "trigram_rank",
 ]
 
 
