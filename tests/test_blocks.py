@@ -20,6 +20,7 @@ NAMES = [
     "leveled_rank",
     "description_rank",
     "trigram_rank",
+    "w_method_comparison",
 ]
 
 
