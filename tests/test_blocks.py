@@ -21,6 +21,7 @@ NAMES = [
     "description_rank",
     "trigram_rank",
     "w_method_comparison",
+    "prerank",
 ]
 
 
