@@ -22,6 +22,7 @@ NAMES = [
     "trigram_rank",
     "w_method_comparison",
     "prerank",
+    "boolean_and",
 ]
 
 
