@@ -23,6 +23,7 @@ NAMES = [
     "w_method_comparison",
     "prerank",
     "boolean_and",
+    "false_drops_balanced",
 ]
 
 
