@@ -24,6 +24,7 @@ NAMES = [
     "prerank",
     "boolean_and",
     "false_drops_balanced",
+    "false_drops_trigrams",
 ]
 
 
