@@ -25,6 +25,7 @@ NAMES = [
     "boolean_and",
     "false_drops_balanced",
     "false_drops_trigrams",
+    "false_drops_wide",
 ]
 
 
