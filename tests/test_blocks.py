@@ -26,6 +26,7 @@ NAMES = [
     "false_drops_balanced",
     "false_drops_trigrams",
     "false_drops_wide",
+    "interpolated_rp",
 ]
 
 
