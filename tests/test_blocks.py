@@ -27,6 +27,7 @@ NAMES = [
     "false_drops_trigrams",
     "false_drops_wide",
     "interpolated_rp",
+    "overlap_at_k",
 ]
 
 
