@@ -28,6 +28,7 @@ NAMES = [
     "false_drops_wide",
     "interpolated_rp",
     "overlap_at_k",
+    "search_counters",
 ]
 
 
