@@ -29,6 +29,7 @@ NAMES = [
     "interpolated_rp",
     "overlap_at_k",
     "search_counters",
+    "search_exhaustive",
 ]
 
 
