@@ -30,6 +30,7 @@ NAMES = [
     "overlap_at_k",
     "search_counters",
     "search_exhaustive",
+    "search_length_corrected",
 ]
 
 
