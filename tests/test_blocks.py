@@ -31,6 +31,7 @@ NAMES = [
     "search_counters",
     "search_exhaustive",
     "search_length_corrected",
+    "search_tokens",
 ]
 
 
