@@ -32,6 +32,7 @@ NAMES = [
     "search_exhaustive",
     "search_length_corrected",
     "search_tokens",
+    "w_beta_candidates",
 ]
 
 
