@@ -33,6 +33,7 @@ NAMES = [
     "search_length_corrected",
     "search_tokens",
     "w_beta_candidates",
+    "w_combined_candidates",
 ]
 
 
