@@ -34,6 +34,7 @@ NAMES = [
     "search_tokens",
     "w_beta_candidates",
     "w_combined_candidates",
+    "w_gamma_opened",
 ]
 
 
