@@ -9,7 +9,7 @@ from lexfree.plans.params import BASELINE, COMBINED
 from lexfree.plans.registry import _QUERIES
 from lexfree.plans.workbench import Workbench
 
-ROWWISE = {"hits", "tfs", "evaluated", "words", "wordbits", "chosen"}
+ROWWISE = {"hits", "tfs", "evaluated", "wordbits"}
 NAMES = [
     "block_tf_rank",
     "w_lambda_tightness",
