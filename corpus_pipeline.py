@@ -22,6 +22,9 @@ COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 #: Per cent of similarity, on shingles of five words, from which the near-dedup stage links documents; op5_near_dedup has its own 85.
 LINK_AT = 80
 
+#: Rows of an Arrow batch between an executor and its Python workers: either side holds a batch or two for each task, outside of the heap.
+ARROW_ROWS = 1000
+
 _PAST: list[Scratch] = []  # of the last stage that was called
 
 
@@ -32,6 +35,7 @@ def stage(f):
     def run_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
         while _PAST:
             _PAST.pop().close()
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", ARROW_ROWS)
         with collected(_PAST):
             return f(spark, docs, sf_dir)
 

@@ -7,7 +7,7 @@ import math
 import re
 import uuid
 from collections.abc import Iterator
-from contextlib import contextmanager
+from contextlib import contextmanager, suppress
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -138,6 +138,17 @@ def join_groups(rows: DataFrame, groups: DataFrame, key: str, size: str, spread_
     return rows.withColumns({f: found[f] for f in fields}).drop("_hot", "_cold", "_ck", "_ck2")
 
 
+def release() -> None:
+    """Gives memory that a finished task has freed back to the system: Python workers live on, idle beside the executor's own memory."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    with suppress(OSError, AttributeError):  # other C libraries than glibc
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def slices(batch, text_at: int, most_rows: int = 256, most_bytes: int = 4 << 20):
     """Row ranges (from, to) of an Arrow batch with bounded text in each; a longer text has a range of its own."""
     import pyarrow.compute as pc

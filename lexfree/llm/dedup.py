@@ -11,7 +11,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, join_groups, slices, spread
+from .common import Scratch, join_groups, release, slices, spread
 
 WIDTH = 5
 #: Places of the permutations.
@@ -156,6 +156,7 @@ def sketches(docs: DataFrame) -> DataFrame:
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, BANDS), pa.int32()), flat)
                 own = [b.column(c).slice(i, j - i) for c in (0, 2)]
                 yield pa.RecordBatch.from_arrays([*own, pa.array([len(s) for s in sets], pa.int64()), pa.array(fingers, pa.binary()), lists], names=["doc_id", "key", "n_shingles", "finger", "bands"])
+        release()
 
     rows = docs.select(F.col("doc_id").cast("bigint"), "text", row_key().alias("key"))
     return spread(rows).mapInArrow(sketch, "doc_id bigint, key bigint, n_shingles bigint, finger binary, bands array<bigint>")
@@ -171,6 +172,7 @@ def shingle_sets(docs: DataFrame) -> DataFrame:
             for i, j in slices(b, 0, most_rows=128, most_bytes=1 << 20):
                 found = hasher.shingles([x or "" for x in b.column(0).slice(i, j - i).to_pylist()])
                 yield pa.RecordBatch.from_arrays([pa.array([finger(s) for s in found], pa.binary()), pa.array([s.astype(np.int64) for s in found], pa.list_(pa.int64()))], names=["id", "shingles"])
+        release()
 
     return docs.mapInArrow(sets, "id binary, shingles array<bigint>")
 

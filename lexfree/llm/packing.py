@@ -10,11 +10,11 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, number_rows, slices, spread
+from .common import Scratch, number_rows, release, slices, spread
 
 END_ID = 1
-#: Word forms kept with their ids by each Python worker.
-CACHED_WORDS = 600_000
+#: Word forms kept with their ids by each Python worker, during a task and from one task to the next.
+CACHED_WORDS, KEPT_WORDS = 600_000, 50_000
 
 # Characters for which lower-casing and splitting by the pattern below equal the tokenizer's own steps; other texts take its own path.
 _PLAIN = re.compile(r"[\t\n\r\x20-\x7e\xa1-\xa9\xab-\xb1\xb4\xb6-\xb8\xbb\xbf-\xff]*")
@@ -70,6 +70,12 @@ class WordTokenizer:
         self.known.update(out)
         return out
 
+    def rest(self) -> None:
+        """After a task: an idle worker keeps few word forms, for it stays while stages without it run."""
+        if len(self.known) > KEPT_WORDS:
+            self.known = {}
+        release()
+
     def encode(self, texts: list[str]) -> list[bytes]:
         plain = [_PLAIN.fullmatch(t) is not None and "<|" not in t for t in texts]
         words = [_WORDS.findall(t.lower()) if p else None for t, p in zip(texts, plain, strict=True)]
@@ -118,6 +124,7 @@ def tokens(docs: DataFrame, tokenizer: str, capacity: int = 2048, with_ids: bool
                         cut = length < capacity and (pick < PICKS // 2 or length * (CLASSES + 1) <= capacity)
                         rows.append((doc_id, start, length, crc, n, pick, own if cut or with_ids else None))
                 yield pa.RecordBatch.from_arrays([pa.array(c, f[1]) for c, f in zip(zip(*rows, strict=True), fields, strict=True)], schema=schema)
+        coder.rest()
 
     kinds = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, pick bigint, ids binary"
     return spread(docs.select(F.col("doc_id").cast("bigint"), "text")).mapInArrow(tokenise, kinds)

@@ -10,7 +10,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, held_out, slices, spread
+from .common import Scratch, held_out, release, slices, spread
 
 #: Labelled rows that the classifier is fitted on, at most (about; drawn by a hash of the id).
 FIT_ROWS = 20_000
@@ -198,5 +198,6 @@ def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, fit_ro
             for i, j in slices(b, at):
                 part = b.slice(i, j - i)
                 yield part.filter(pa.array(model.score(statistics_of(part, at)) >= threshold))
+        release()
 
     return spread(docs).mapInArrow(keep, docs.schema)
