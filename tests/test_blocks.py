@@ -1,13 +1,20 @@
 """Queries over larger tables keep no row for each (term, document) or (request, document), and give what the row-wise operators give."""
 
+import re
+from collections import Counter
+from operator import add
+
+import numpy as np
 import pytest
 from conftest import SMALL
 from pyspark.sql import functions as F
 
-from lexfree.operators import blocks, measures, scoring
+from lexfree.functions import chars
+from lexfree.operators import blocks, measures, scoring, signature, stats
 from lexfree.plans.params import BASELINE, COMBINED
 from lexfree.plans.registry import _QUERIES
 from lexfree.plans.workbench import Workbench
+from lexfree.sources import tables
 
 ROWWISE = {"hits", "tfs", "evaluated", "wordbits"}
 NAMES = [
@@ -77,3 +84,22 @@ def test_blocks_split_and_join(spark, monkeypatch):
     found = blocks.Places(file, blocks.asked(weights, file.terms, 3.0, BASELINE)).rows().orderBy("pos").collect()
     assert [r["pos"] for r in found] == list(range(1, 1301)) and [r["ord"] for r in found] == [*range(1, 700), *range(701, 1301), 700]
     assert {r["rel"] for r in found if r["ord"] == 700} == {int(1e9 * (70000 / (0.5 * (0.2 * 3 / 3.0 + 0.8) + 70000)))}
+
+
+def test_statistics_of_texts_in_pieces(spark, monkeypatch):
+    """The census and the edges of words, counted by tables, are those of the characters and words one by one."""
+    texts = ["", None, "Ab, ab1c d", "éa 漢字 漢", "x" * 50, "a1b2", "\U00010400x y", " ", "no end"]
+    docs = spark.createDataFrame(list(enumerate(texts * 30)), "doc_id bigint, text string").repartition(2)
+    monkeypatch.setattr(stats, "PIECE", 40)
+    assert rows(stats.text_edge_counts(docs), "ch", "n", "n_head", "n_tail") == rows(stats.edge_counts(tables.spaced_words(docs)), "ch", "n", "n_head", "n_tail")
+    corpus = docs.select((F.col("doc_id") + 1).alias("ord"), chars.run_on("text").alias("body"))
+    bodies = [r["body"] for r in corpus.collect()]
+    grams = [[*x, *map(add, x, x[1:])] for x in bodies]
+    n, seen = Counter(g for x in grams for g in x), Counter(g for x in grams for g in set(x))
+    assert {r["feature"]: (r["n"], r["docs"]) for r in signature.census(corpus).collect()} == {g: (n[g], seen[g]) for g in n}
+    for cells in (signature.CELLS, 10):
+        monkeypatch.setattr(signature, "CELLS", cells)
+        n2, seen2, at, known = Counter(), Counter(), np.full(0x110000, -1, np.int32), []
+        for i in range(0, len(bodies), 7):
+            signature._count_pieces(bodies[i : i + 7], at, known, n2, seen2)
+        assert (n2, seen2) == (n, seen)
