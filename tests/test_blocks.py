@@ -86,6 +86,33 @@ def test_blocks_split_and_join(spark, monkeypatch):
     assert {r["rel"] for r in found if r["ord"] == 700} == {int(1e9 * (70000 / (0.5 * (0.2 * 3 / 3.0 + 0.8) + 70000)))}
 
 
+def letters(text):
+    table = np.zeros(0x110000, bool)
+    table[list(map(ord, text))] = True
+    return np.packbits(table)
+
+
+def test_all_terms_counted_at_once():
+    """Frequencies are those of str.count, with terms that overlap themselves, texts that end inside a term, and terms too long for a number."""
+    terms = ["a", "aa", "aba", "b", "bc", "cab", "é漢", "abcabcabcabcabcabcabcabcabcabcabcabcabcabcabcabcabcabcabc", "zz" * 20]
+    texts = ["", "aaaa", "abababa", "a", "bcab", "cab", "xé漢é漢", "abc" * 40, "aaxaa aaa", "z" * 130, "qqq"]
+    every = np.ones((len(texts), len(terms)), bool)
+    assert (blocks._counting(terms)(texts, every) == [[x.count(t) for t in terms] for x in texts]).all()
+    apart = ["", "aaaa aa,aa", "aba.a b b1b", "aa", "aba aba", "é漢 é漢x", "abc" * 19 + " " + "abc" * 19, "zz" * 20 + "z"]
+    words = [re.findall("[a-zé漢]+", x) for x in apart]
+    assert (blocks._counting(terms, letters("abcdefghijklmnopqrstuvwxyzé漢"))(apart, every) == [[w.count(t) for t in terms] for w in words]).all()
+
+
+def test_words_counted_as_made(spark, monkeypatch):
+    """Mode token does not make words, and counts what they would be."""
+    made = Workbench(spark, SMALL)
+    words = made.docs.select((F.col("doc_id") + 1).alias("ord"), F.explode(chars.words_of("text")).alias("term")).groupBy("term").agg(F.countDistinct("ord").alias("n_true"))
+    monkeypatch.setattr(chars, "words_of", None)
+    monkeypatch.setattr(blocks, "words_of", None, raising=False)
+    found = made.file_of(0.05, made.terms(), tf_mode="token").counts().filter("n_true > 0")
+    assert rows(found, "term", "n_true") == rows(words.join(made.terms().select("term").distinct(), "term"), "term", "n_true")
+
+
 def test_statistics_of_texts_in_pieces(spark, monkeypatch):
     """The census and the edges of words, counted by tables, are those of the characters and words one by one."""
     texts = ["", None, "Ab, ab1c d", "éa 漢字 漢", "x" * 50, "a1b2", "\U00010400x y", " ", "no end"]
