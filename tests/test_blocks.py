@@ -113,6 +113,16 @@ def test_words_counted_as_made(spark, monkeypatch):
     assert rows(found, "term", "n_true") == rows(words.join(made.terms().select("term").distinct(), "term"), "term", "n_true")
 
 
+def test_one_pass_for_all_gammas(spark):
+    """Gamma moves all bounds of a request alike: places are made once, and stop steps are those of each setting alone."""
+    a, b = Workbench(spark, SMALL), Workbench(spark, SMALL)
+    assert not _QUERIES["w_gamma_opened"](a).isEmpty()
+    assert sum(k[0] == "places" for k in a._kept) == 1
+    settings = [BASELINE.but(beta=0.5, gamma=1.0), BASELINE.but(beta=0.5, gamma=0.1, alpha=0.5, k=5), BASELINE.but(beta=0.5, gamma=0.01, ties="first", k=0)]
+    for p, found in zip(settings, a.stops_of(settings)):
+        assert rows(found, "query_id", "l_star") == rows(scoring.stop_step(b.evaluated(p), p), "query_id", "l_star")
+
+
 def test_statistics_of_texts_in_pieces(spark, monkeypatch):
     """The census and the edges of words, counted by tables, are those of the characters and words one by one."""
     texts = ["", None, "Ab, ab1c d", "éa 漢字 漢", "x" * 50, "a1b2", "\U00010400x y", " ", "no end"]
