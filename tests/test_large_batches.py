@@ -25,3 +25,13 @@ def test_length_component_in_large_batches(spark, bench, monkeypatch, limit):
     large = Workbench(spark, SMALL)
     assert large.places(p) is None
     assert answer(large, p) == small
+
+
+@pytest.mark.parametrize("limit", ["MOST_TERMS", "MOST_PAIRS", "MOST_COUNTS"])
+def test_words_counted_in_large_batches(spark, bench, monkeypatch, limit):
+    p = BASELINE.but(tf_mode="token")
+    small = answer(bench, p)
+    monkeypatch.setattr(blocks, limit, 0)
+    large = Workbench(spark, SMALL)
+    assert large.places(p) is None
+    assert answer(large, p) == small != answer(large, BASELINE)
