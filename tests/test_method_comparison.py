@@ -37,6 +37,15 @@ def test_cosine_of_common_and_rare_words(spark, bench, monkeypatch, most):
     assert rows(made.cosine_rank()) == rows(want)
 
 
+def test_census_of_one_pass(spark, bench):
+    """The weights of all words are alike from the pass over the files and from a pass of their own."""
+    a, b = Workbench(spark, SMALL), Workbench(spark, SMALL)
+    a.make_word_files(["exact", "leveled"])
+    assert rows(a.word_weights, "term", "df", "idf") == rows(b.word_weights, "term", "df", "idf")
+    df = bench.words.select("doc_id", "word").distinct().groupBy("word").count()
+    assert rows(a.word_weights, "term", "df") == rows(df)
+
+
 def test_searches_by_blocks(bench):
     for p in (BASELINE, BASELINE.but(threshold=1.0)):
         assert rows(bench.answer(p), "query_id", "doc_id", "score", "rank") == rows(bench.search(p).ranking, "query_id", "doc_id", "score", "rank")
